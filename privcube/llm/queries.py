@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe
+from privcube.llm import bpe, chat
 
-QUERIES = {"op3_byte_bpe": bpe.op3_byte_bpe}
-ORACLES: dict[str, str] = {}
+QUERIES = {"op3_byte_bpe": bpe.op3_byte_bpe, "op10_chat_formatting": chat.op10_chat_formatting}
+ORACLES: dict[str, str] = {"op10_chat_formatting": chat.OP10_SQL}
