@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat
+from privcube.llm import bpe, chat, secret_scan
 
-QUERIES = {"op3_byte_bpe": bpe.op3_byte_bpe, "op10_chat_formatting": chat.op10_chat_formatting}
-ORACLES: dict[str, str] = {"op10_chat_formatting": chat.OP10_SQL}
+QUERIES = {
+    "op3_byte_bpe": bpe.op3_byte_bpe,
+    "op4_secret_scan": secret_scan.op4_secret_scan,
+    "op10_chat_formatting": chat.op10_chat_formatting,
+}
+ORACLES: dict[str, str] = {"op4_secret_scan": secret_scan.OP4_SQL, "op10_chat_formatting": chat.OP10_SQL}
