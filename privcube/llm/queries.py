@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat, pii, secret_scan
+from privcube.llm import bpe, chat, decontamination, pii, secret_scan
 
 QUERIES = {
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_secret_scan": secret_scan.op4_secret_scan,
     "op8_pii": pii.op8_pii,
+    "op9_decontamination": decontamination.op9_decontamination,
     "op10_chat_formatting": chat.op10_chat_formatting,
 }
 ORACLES: dict[str, str] = {"op4_secret_scan": secret_scan.OP4_SQL, "op10_chat_formatting": chat.OP10_SQL}
