@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat, decontamination, pii, secret_scan
+from privcube.llm import bpe, chat, decontamination, pii, secret_scan, toxicity
 
 QUERIES = {
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_secret_scan": secret_scan.op4_secret_scan,
+    "op7_toxicity": toxicity.op7_toxicity,
     "op8_pii": pii.op8_pii,
     "op9_decontamination": decontamination.op9_decontamination,
     "op10_chat_formatting": chat.op10_chat_formatting,
