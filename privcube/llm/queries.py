@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat, decontamination, pii, secret_scan, toxicity
+from privcube.llm import bpe, chat, decontamination, pii, secret_scan, token_counts, toxicity
 
 QUERIES = {
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_secret_scan": secret_scan.op4_secret_scan,
+    "op5_token_counts": token_counts.op5_token_counts,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_pii": pii.op8_pii,
     "op9_decontamination": decontamination.op9_decontamination,
     "op10_chat_formatting": chat.op10_chat_formatting,
 }
-ORACLES: dict[str, str] = {"op4_secret_scan": secret_scan.OP4_SQL, "op10_chat_formatting": chat.OP10_SQL}
+ORACLES: dict[str, str] = {"op4_secret_scan": secret_scan.OP4_SQL, "op5_token_counts": token_counts.OP5_SQL, "op10_chat_formatting": chat.OP10_SQL}
