@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat, decontamination, pii, secret_scan, token_counts, toxicity
+from privcube.llm import bpe, chat, decontamination, pii, quality_rules, secret_scan, token_counts, toxicity
 
 QUERIES = {
+    "op1_quality_rules": quality_rules.op1_quality_rules,
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_secret_scan": secret_scan.op4_secret_scan,
     "op5_token_counts": token_counts.op5_token_counts,
@@ -13,4 +14,4 @@ QUERIES = {
     "op9_decontamination": decontamination.op9_decontamination,
     "op10_chat_formatting": chat.op10_chat_formatting,
 }
-ORACLES: dict[str, str] = {"op4_secret_scan": secret_scan.OP4_SQL, "op5_token_counts": token_counts.OP5_SQL, "op10_chat_formatting": chat.OP10_SQL}
+ORACLES: dict[str, str] = {"op1_quality_rules": quality_rules.OP1_SQL, "op4_secret_scan": secret_scan.OP4_SQL, "op5_token_counts": token_counts.OP5_SQL, "op10_chat_formatting": chat.OP10_SQL}
