@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from privcube.llm import bpe, chat, decontamination, pii, quality_rules, secret_scan, token_counts, toxicity
+from privcube.llm import bpe, chat, decontamination, pii, quality_model, quality_rules, secret_scan, token_counts, toxicity
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
+    "op2_quality_model": quality_model.op2_quality_model,
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_secret_scan": secret_scan.op4_secret_scan,
     "op5_token_counts": token_counts.op5_token_counts,
