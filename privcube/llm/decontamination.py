@@ -36,6 +36,8 @@ MASKS = ("110110111", "101111011", "111011101")
 MIN_WORDS, STRETCH, SHARE = 5, 13, 0.8
 #: Words of a block of the benchmark: what a broadcast holds is a few times this.
 BLOCK_WORDS = 2_000_000
+#: Contaminated documents up to which their ids are broadcast.
+BROADCAST_ROWS = 1_000_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 FOUND = "doc_id long, item_id long, doc_start int, doc_end int, item_start int, n_equal int, n_words int"
 
@@ -173,9 +175,10 @@ def _against(text: DataFrame, block) -> DataFrame:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs without the contaminated ones. Their ids are few, but no bound is known: the join is Spark's choice."""
-    bad = common.written(contaminated(docs, benchmark).select(F.col("doc_id").alias("bad_id")).distinct(), "contaminated")
-    return docs.join(bad, docs["doc_id"] == bad["bad_id"], "left_anti")
+    """docs, all columns, without the contaminated ones; their ids are broadcast only if few."""
+    bad = common.written(contaminated(docs, benchmark).select("doc_id").distinct().toDF("bad_id"), "contaminated")
+    few = bad.count() <= BROADCAST_ROWS
+    return docs.join(F.broadcast(bad) if few else bad, docs["doc_id"] == bad["bad_id"], "left_anti")
 
 
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -346,5 +346,24 @@ def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     return out.join(groups, F.col("own") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "own").alias("component_id"))
 
 
+def deduplicated(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
+    """docs, all columns, with one document of each group: that of the least doc_id. Of rows with one
+    doc_id one stays. Documents without words stay."""
+    groups = common.written(joined(docs, n, percent).select(F.col("doc_id").alias("id_"), "component_id"), "join-groups")
+    out = without(docs, groups.where("id_ != component_id").select("id_").distinct())
+    several = common.written(groups.where("id_ = component_id").groupBy("id_").count().where("count > 1").select("id_"), "join-repeats")
+    if several.isEmpty():
+        return out
+    repeats = out.join(several, out["doc_id"] == several["id_"]).drop("id_").dropDuplicates(["doc_id"])
+    return without(out, several).unionByName(repeats)
+
+
+def without(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """docs whose doc_id is not in the one column of ids; ids are broadcast only if their number, counted, is small."""
+    ids = common.written(ids.toDF("id_"), "ids")
+    few = ids.count() <= BROADCAST_ROWS
+    return docs.join(F.broadcast(ids) if few else ids, docs["doc_id"] == ids["id_"], "left_anti")
+
+
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined(common.table(spark, sf_dir, "documents"), n=4, percent=85)

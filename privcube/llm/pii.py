@@ -62,9 +62,9 @@ FEATURES["digits"] = FEATURES["digits"].removeprefix("array_position(array(true)
 ROUNDS, RATE, PRECISION = 24, 0.3, 0.98
 
 
-def found(docs: DataFrame) -> DataFrame:
-    """doc_id, text, the base spans by kind, and proposals: (kind, start, end, text, known)."""
-    out = common.doc_text(docs)
+def found(docs: DataFrame, *more: str) -> DataFrame:
+    """doc_id, text, the columns of `more`, the base spans by kind, and proposals: (kind, start, end, text, known)."""
+    out = common.doc_text(docs, *more)
     for kind, (pattern, valid, test) in BASE.items():
         out = out.withColumn("s_", spans.matches("text", pattern, 0, test)).withColumn(kind, F.expr(f"filter(s_, s -> {valid})")).drop("s_")
     parts = [F.transform(spans.matches("text", pattern, 0, test), _named(kind)) for kind, (pattern, test) in WIDE.items()]
@@ -183,7 +183,7 @@ def detect(docs: DataFrame) -> DataFrame:
     return selected(proposals, fit(proposals)).drop("proposals")
 
 
-def redacted(detected: DataFrame) -> Column:
+def redacted_column() -> Column:
     """text with each span as its kind in brackets; overlapping spans become one."""
     base = [F.transform(k, _place(k)) for k in BASE]
     every = F.array_sort(F.concat(*base, F.transform("added", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))))
@@ -203,6 +203,15 @@ def _place(kind: str):
     return lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lit(kind).alias("kind"))
 
 
+def redact(docs: DataFrame) -> DataFrame:
+    """docs, all columns, with spans in text replaced and n_chars, if there is one, counted anew; null text stays null."""
+    whole = docs.select("doc_id", "text", F.struct(*[docs[c] for c in docs.columns]).alias("row_"))
+    proposals = found(whole, "row_")
+    out = selected(proposals, fit(proposals)).withColumn("clean_", F.when(F.col("row_.text").isNotNull(), redacted_column()))
+    new = {"text": F.col("clean_"), "n_chars": F.coalesce(F.length("clean_"), F.lit(0)).cast("long")}
+    return out.select(*[new.get(c, F.col("row_")[c]).alias(c) for c in docs.columns])
+
+
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = detect(common.table(spark, sf_dir, "documents"))
     for k in WIDE:

@@ -304,6 +304,20 @@ def score(docs: DataFrame, net: Network | None) -> DataFrame:
     return common.map_arrow(common.doc_text(docs), run, "doc_id long, score double")
 
 
+def filtered(docs: DataFrame, net: Network | None, cut: float = CUT) -> DataFrame:
+    """docs, all columns, without the texts that score `cut` or more; nothing is shuffled."""
+    model = docs.sparkSession.sparkContext.broadcast(net)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = model.value
+        known = Inputs(own) if own else None
+        for batch in batches:
+            for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 2):
+                yield batch.slice(a, b - a).filter(pa.array(score_texts(own, common.values(batch, "text", a, b), known) < cut))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def judged(docs: DataFrame, labels: DataFrame, cut: float = CUT) -> DataFrame:
     """doc_id, held_out, score, predicted"""
     return score(docs, fit(docs, labels)).select("doc_id", common.held_out_column().alias("held_out"), "score", (F.col("score") >= cut).cast("int").alias("predicted"))

@@ -41,8 +41,10 @@ def test_base_against_brute_force(spark):
 def test_redaction(spark):
     docs = spark.createDataFrame([(1, "é me@x.com 1.2.3.4 end"), (2, None), (3, "clean text")], "doc_id long, text string")
     out = pii.detect(docs)
-    got = dict(out.select("doc_id", pii.redacted(out)).collect())
+    got = dict(out.select("doc_id", pii.redacted_column()).collect())
     assert got == {1: "é [EMAIL] [IP] end", 2: "", 3: "clean text"}
+    more = docs.selectExpr("doc_id", "text", "'x' as email", "bigint(0) as n_chars")
+    assert sorted(map(tuple, pii.redact(more).collect())) == [(1, "é [EMAIL] [IP] end", "x", 18), (2, None, "x", 0), (3, "clean text", "x", 10)]
 
 
 def test_trees_learn():
