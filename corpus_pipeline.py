@@ -1,18 +1,42 @@
-"""The corpus pipeline: STAGES in order, each a function (spark, docs, sf_dir) -> DataFrame."""
+"""The corpus pipeline: STAGES in order, each a function (spark, docs, sf_dir) -> DataFrame.
+
+All but the last return the columns of documents. Each stage sees all that its predecessor kept.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from privcube.llm import bpe, common, decontamination, ngram_join, pii, toxicity
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the network does not reject."""
+    return toxicity.filtered(docs, toxicity.fit(docs, common.table(spark, sf_dir, "labels")))
+
+
+def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies (five-word shingles, similarity of 0.8 or more)."""
+    return ngram_join.deduplicated(docs, n=5, percent=80)
+
+
+def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without passages of the benchmark."""
+    return decontamination.clean(docs, common.table(spark, sf_dir, "benchmark"))
+
 
-from privcube.llm import bpe, common
+def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with personal data replaced by its kind."""
+    return pii.redact(docs)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Stage 5: every kept text as ids of the byte-level vocabulary."""
-    return bpe.encode(docs, bpe.vocabulary_path())
+    """doc_id, n_tokens, and the ids with their byte offsets, packed."""
+    return bpe.encode(docs, bpe.vocabulary_path()).select("doc_id", F.expr("bigint(octet_length(ids) div 4)").alias("n_tokens"), "ids", "ends")
 
 
-STAGES = [("byte_bpe", encode)]
+STAGES = [("toxicity", drop_toxic), ("ngram_join", drop_copies), ("decontamination", drop_leaks), ("pii", redact), ("byte_bpe", encode)]
 
 #: No SQL: the stages are models, an iterative join and an encoder; tests hold them against brute force.
 ORACLE_SQL = None
