@@ -12,6 +12,10 @@ count as often as they come; an empty table commits an empty batch; other column
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,10 +28,22 @@ TOKENIZERS = {"words-1": r"[^\x20\x09-\x0D]+", "pieces-2": r"[A-Za-z]+|[0-9]|[^\
 
 
 def counts(docs: DataFrame, tokenizers: dict[str, str] = TOKENIZERS) -> DataFrame:
-    """doc_id, source, lang, tokenizer, n_tokens: a row per document and tokenizer version."""
-    own = F.array(*[F.struct(F.lit(k).alias("tokenizer"), F.regexp_count("text", F.lit(p)).cast("long").alias("n_tokens")) for k, p in tokenizers.items()])
-    text = common.doc_text(docs, "source", "lang")
-    return text.select("doc_id", "source", "lang", F.explode(own).alias("t")).select("doc_id", "source", "lang", "t.tokenizer", "t.n_tokens")
+    """doc_id, source, lang, text_key (half a SHA-256 of the text), n_chars, tokenizer, n_tokens: a
+    row per document and tokenizer version. Matches are counted on Arrow's own buffers; no string
+    becomes an object."""
+    text = common.doc_text(docs, "source", "lang").select(
+        "doc_id", F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang"), F.unhex(F.substring(F.sha2("text", 256), 1, 32)).alias("text_key"), F.length("text").cast("long").alias("n_chars"), "text"
+    )
+    kept = text.columns[:-1]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own = batch.column(batch.schema.get_field_index("text"))
+            for name, pattern in tokenizers.items():
+                n = pc.count_substring_regex(own, pattern=pattern).cast(pa.int64())
+                yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(c)) for c in kept], pa.array([name] * len(own), pa.string()), n], [*kept, "tokenizer", "n_tokens"])
+
+    return common.map_arrow(text, run, "doc_id long, source string, lang string, text_key binary, n_chars long, tokenizer string, n_tokens long")
 
 
 def inserts(rows: DataFrame) -> DataFrame:
@@ -93,7 +109,7 @@ def maintained(docs: DataFrame, path: str) -> Rollup:
         "source", "lang", F.explode(F.array(*map(F.lit, TOKENIZERS))).alias("tokenizer"), F.expr("bigint(length(text) div 5)").alias("n_tokens")
     )
     rollup.commit("0001-insert", inserts(provisional))
-    exact = common.written(_recounted(docs), "token-counts")
+    exact = common.written(counts(docs).withColumn("provisional", F.expr("n_chars div 5")), "token-counts")
     rollup.commit("0002-recount", revisions(exact, "provisional", "n_tokens"))
     kept = exact.groupBy("text_key", "tokenizer").agg(F.min("doc_id").alias("kept"), F.count("*").alias("n")).where("n > 1").select(F.col("text_key").alias("k2"), F.col("tokenizer").alias("t2"), "kept")
     copies = exact.join(kept, (F.col("text_key") == F.col("k2")) & (F.col("tokenizer") == F.col("t2")) & (F.col("doc_id") > F.col("kept")))
@@ -102,15 +118,6 @@ def maintained(docs: DataFrame, path: str) -> Rollup:
     return rollup
 
 
-def _recounted(docs: DataFrame) -> DataFrame:
-    """counts with text_key and the provisional count, in one pass over the texts."""
-    own = F.array(*[F.struct(F.lit(k).alias("tokenizer"), F.regexp_count("text", F.lit(p)).cast("long").alias("n_tokens")) for k, p in TOKENIZERS.items()])
-    text = common.doc_text(docs, "source", "lang")
-    return text.select("doc_id", "source", "lang", F.unhex(F.substring(F.sha2("text", 256), 1, 32)).alias("text_key"), F.expr("bigint(length(text) div 5)").alias("provisional"), F.explode(own).alias("t")).select(
-        "doc_id", "source", "lang", "text_key", "provisional", "t.tokenizer", "t.n_tokens"
-    )
-
-
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return maintained(common.table(spark, sf_dir, "documents"), common.scratch(spark, "token-rollup")).totals()
 
