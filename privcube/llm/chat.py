@@ -39,12 +39,12 @@ def unescape(c: Column, pairs=TEXT_ESCAPES) -> Column:
     return c
 
 
-def _joined(nodes: DataFrame, which: Column, merge: dict[str, Column], keep: list[str]) -> DataFrame:
-    """nodes with those of `which` merged with the node their `anc` names, as columns prefixed up_."""
-    up = nodes.select("tree", *[F.col(c).alias(f"up_{c}") for c in nodes.columns if c != "tree"])
-    return nodes.join(up.withColumnRenamed("tree", "up_tree"), on=(nodes["tree"] == F.col("up_tree")) & which & (nodes["anc"] == F.col("up_id")), how="left").select(
-        *[F.when(F.col("up_id").isNull(), nodes[c]).otherwise(merge[c]).alias(c) if c in merge else nodes[c] for c in keep]
-    )
+def _extended(nodes: DataFrame, which: Column, merge: dict[str, Column]) -> DataFrame:
+    """nodes, where those of `which` are merged with the node that their `anc` names (columns up_...).
+    Only they are joined; the others pass by."""
+    up = nodes.select(*[F.col(c).alias(f"up_{c}") for c in nodes.columns])
+    joined = nodes.where(which & F.col("anc").isNotNull()).join(up, (F.col("tree") == F.col("up_tree")) & (F.col("anc") == F.col("up_id")))
+    return nodes.where(~which | F.col("anc").isNull()).unionByName(joined.select(*[merge.get(c, F.col(c)).alias(c) for c in nodes.columns]))
 
 
 def reply_paths(messages: DataFrame) -> DataFrame:
@@ -70,7 +70,7 @@ def reply_paths(messages: DataFrame) -> DataFrame:
     for _ in range(rounds):
         if depth.where("anc is not null").isEmpty():
             break
-        depth = _joined(depth, depth["anc"].isNotNull(), {"anc": F.col("up_anc"), "depth": depth["depth"] + F.col("up_depth")}, ["tree", "id", "anc", "depth"]).checkpoint()
+        depth = _extended(depth, F.lit(True), {"anc": F.col("up_anc"), "depth": F.col("depth") + F.col("up_depth")}).checkpoint()
     rooted = depth.where("anc is null").select(F.col("tree").alias("t4"), F.col("id").alias("i4"), "depth")
     blocks = (
         nodes.join(rooted, (F.col("tree") == F.col("t4")) & (F.col("id") == F.col("i4")))
@@ -81,7 +81,7 @@ def reply_paths(messages: DataFrame) -> DataFrame:
         if blocks.where("leaf and anc is not null").isEmpty():
             break
         upper = F.expr(f"(depth div {1 << k}) % 2 = 1")
-        merged = _joined(blocks.withColumn("upper", upper), F.col("upper"), {"anc": F.col("up_anc"), "path": F.concat("up_path", "path")}, ["tree", "id", "anc", "leaf", "depth", "path"])
+        merged = _extended(blocks, upper, {"anc": F.col("up_anc"), "path": F.concat("up_path", "path")})
         blocks = merged.where(F.col("leaf") | (F.col("depth") % (2 << k) == (2 << k) - 1)).checkpoint()
     return blocks.where("leaf").select("tree", F.col("id").alias("leaf"), "path")
 
