@@ -87,7 +87,27 @@ def values(batch: pa.RecordBatch, column: str, a: int, b: int) -> list:
     return batch.column(batch.schema.get_field_index(column)).slice(a, b - a).to_pylist()
 
 
+#: Rows of an Arrow batch. Texts are long, and the JVM's and Python's buffers hold whole batches.
+BATCH_ROWS = "2000"
+
+
+def gathered(batches: Iterator[pa.RecordBatch], rows: int = 50_000) -> Iterator[pa.RecordBatch]:
+    """Small batches of narrow rows put together."""
+    held, n = [], 0
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n >= rows:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held, n = [], 0
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
 def map_arrow(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    spark = df.sparkSession
+    if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":  # the default; any other is the user's choice
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
     return df.mapInArrow(fn, schema)
 
 

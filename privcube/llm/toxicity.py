@@ -315,7 +315,7 @@ def filtered(docs: DataFrame, net: Network | None, cut: float = CUT) -> DataFram
             for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 2):
                 yield batch.slice(a, b - a).filter(pa.array(score_texts(own, common.values(batch, "text", a, b), known) < cut))
 
-    return docs.mapInArrow(run, docs.schema)
+    return common.map_arrow(docs, run, docs.schema)
 
 
 def judged(docs: DataFrame, labels: DataFrame, cut: float = CUT) -> DataFrame:
