@@ -6,9 +6,9 @@ Set relations keep the work below all pairs:
   (any order is right; frequencies only make lists short). Lists of up to LIGHT sets are walked in
   blocks by size: sets out of reach in size are skipped as a block, and so are pairs whose places
   in the prefix leave too little to share;
-- in longer lists sets are compared with a few pivots. A set linked with a pivot takes over the
+- in longer lists sets are compared with a few pivots, if what they can share there is enough. A set linked with a pivot takes over the
   pivot's group, so that only sets outside a list's largest group are still open; they become
-  pivots in turn, twice as many each round, until none is open. So of any two sets of different
+  pivots in turn, eight times as many each round, until none is open. So of any two sets of different
   groups in a list at least one has been compared with all others: no link between groups is lost.
 Candidates are verified on the texts. Links go through alternating star contractions to groups.
 
@@ -35,13 +35,15 @@ from privcube.llm import common
 #: Sets up to which a list is compared pair by pair; pivots of a longer list in the first round.
 LIGHT, PIVOTS = 96, 3
 #: Frequent n-grams that the executors are sent for the global order (16 bytes each).
-FREQUENT = 300_000
+FREQUENT = 1_000_000
 #: N-grams that a task counts together.
-BLOCK_GRAMS = 4_000_000
-CACHE_WORDS = 300_000
+BLOCK_GRAMS = 2_000_000
+CACHE_WORDS = 150_000
 #: Representatives up to which their ids are broadcast to the texts; beyond it both are shuffled.
 BROADCAST_ROWS = 1_000_000
 SALTS = 16
+#: Rows of links or entries that are worth a task of their own.
+ROWS_PER_TASK = 250_000
 _K = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)]
 
 
@@ -62,10 +64,10 @@ def gram_set(text: str | None, n: int, known: Words) -> np.ndarray:
         return np.empty(0, np.uint64)
     h = np.fromiter(map(known.__getitem__, ws), np.uint64, len(ws))
     if len(ws) < n:
-        whole = np.uint64(len(ws))
-        for x in h:
-            whole = (whole ^ (whole >> np.uint64(29))) * _K[1] + x
-        return np.array([whole * _K[2]], np.uint64)
+        whole = np.array([len(ws)], np.uint64)
+        for k in range(len(ws)):
+            whole = (whole ^ (whole >> np.uint64(29))) * _K[1] + h[k : k + 1]
+        return whole * _K[2]
     out = np.zeros(len(h) - n + 1, np.uint64)
     for k in range(n):
         out = (out ^ (out >> np.uint64(29))) * _K[1] + h[k : len(h) - n + 1 + k]
@@ -107,7 +109,7 @@ def keyed(docs: DataFrame, n: int) -> DataFrame:
 
         def frequent():
             u, c = np.unique(np.concatenate(waiting), return_counts=True)
-            often = c >= max(3, len(waiting) // 2000)
+            often = c >= 2
             return out(None, None, None, None, u[often].view(np.int64), c[often])
 
         for batch in batches:
@@ -171,8 +173,8 @@ def postings(docs: DataFrame, n: int, percent: int, frequent: tuple[np.ndarray,
     return common.map_arrow(common.doc_text(docs), run, "gram long, salt int, id long, size int, place int")
 
 
-def block_pairs(ids: np.ndarray, size: np.ndarray, place: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of a list within reach of each other: for each set the block of sets of its size and
+def block_pairs(ids: np.ndarray, size: np.ndarray, place: np.ndarray, percent: int) -> tuple[np.ndarray, ...]:
+    """Pairs and their sizes of a list within reach of each other: for each set the block of sets of its size and
     more ends at the first one too large; pairs whose places leave too little are left out."""
     order = np.argsort(size, kind="stable")
     ids, size, place = ids[order], size[order].astype(np.int64), place[order].astype(np.int64)
@@ -183,25 +185,27 @@ def block_pairs(ids: np.ndarray, size: np.ndarray, place: np.ndarray, percent: i
     most = np.minimum(place[i], place[j]) + 1 + np.minimum(size[i] - place[i], size[j] - place[j]) - 1
     ok = (most >= least_common(size[i] + size[j], percent)) & (ids[i] != ids[j])
     i, j = i[ok], j[ok]
-    return np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])
+    swap = ids[i] > ids[j]
+    i, j = np.where(swap, j, i), np.where(swap, i, j)
+    return ids[i], ids[j], size[i], size[j]
 
 
 def listed(entries: DataFrame, percent: int) -> DataFrame:
-    """Pairs a < b of the light lists (gram null), and the entries of the others: a is the set, size its size."""
+    """Pairs a < b of the light lists with their sizes (gram null), a row for each n-gram that they
+    share there, and the entries of the other lists: a is the set, size_a its size."""
+    names, types = ["a", "b", "gram", "size_a", "size_b"], (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["a", "b", "gram", "size"]
-        types = (pa.int64(), pa.int64(), pa.int64(), pa.int32())
-
         def pairs(found):
-            a, b = (np.concatenate([x[k] for x in found]) for k in (0, 1))
-            return pa.RecordBatch.from_arrays([pa.array(a, types[0]), pa.array(b, types[1]), pa.nulls(len(a), types[2]), pa.nulls(len(a), types[3])], names)
+            a, b, x, y = (np.concatenate([f[k] for f in found]) for k in range(4))
+            return pa.RecordBatch.from_arrays([pa.array(c, t) if c is not None else pa.nulls(len(a), t) for c, t in zip((a, b, None, x, y), types, strict=True)], names)
 
         def heavy(gram, ids, size):
-            return pa.RecordBatch.from_arrays([pa.array(ids, types[0]), pa.nulls(len(ids), types[1]), pa.array(np.full(len(ids), gram), types[2]), pa.array(size, types[3])], names)
+            columns = (ids, None, np.full(len(ids), gram), size, None)
+            return pa.RecordBatch.from_arrays([pa.array(c, t) if c is not None else pa.nulls(len(ids), t) for c, t in zip(columns, types, strict=True)], names)
 
         held, long_list = None, None  # the last, unfinished list; the list that has turned out long
-        for batch in batches:
+        for batch in common.gathered(batches):
             gram, salt, ids, size, place = (batch.column(k).to_numpy() for k in range(5))
             if held is not None:
                 gram, salt, ids, size, place = (np.concatenate(x) for x in zip(held, (gram, salt, ids, size, place), strict=True))
@@ -234,11 +238,24 @@ def listed(entries: DataFrame, percent: int) -> DataFrame:
             yield pairs([block_pairs(u, held[3][first], held[4][first], percent)])
 
     sorted_ = entries.repartition("gram", "salt").sortWithinPartitions("gram", "salt")
-    return common.map_arrow(sorted_.select("gram", "salt", "id", "size", "place"), run, "a long, b long, gram long, size int")
+    return common.map_arrow(sorted_.select("gram", "salt", "id", "size", "place"), run, "a long, b long, gram long, size_a int, size_b int")
+
+
+def promising(found: DataFrame, heavy: DataFrame, percent: int) -> DataFrame:
+    """a, b of the light lists' pairs that may be linked by how many n-grams of their prefixes they
+    share. Up to where the shorter-reaching prefix ends all common n-grams are among the shared ones,
+    or in long lists; behind it there is the rest of that set."""
+    shared = found.where("gram is null").groupBy("a", "b").agg(F.count("*").alias("shared"), F.first("size_a").alias("size_a"), F.first("size_b").alias("size_b"))
+    long_ = heavy.groupBy("id").agg(F.count("*").alias("n"))
+    for c in ("a", "b"):
+        shared = shared.join(long_.select(F.col("id").alias(f"id_{c}"), F.col("n").alias(f"n_{c}")), F.col(c) == F.col(f"id_{c}"), "left")
+    most = F.col("shared") + F.least(F.coalesce("n_a", F.lit(0)), F.coalesce("n_b", F.lit(0))) + F.expr(_rest_sql(percent)("greatest(size_a, size_b)"))
+    return shared.where(most >= F.expr(_need_sql(percent)("size_a + size_b"))).select("a", "b")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
     """u, v (doc_ids of representatives, u > v) of the pairs that are linked, judged on the texts."""
+    spark = docs.sparkSession
     pairs = common.written(pairs, "join-pairs")
     needed = common.written(
         pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct().join(representatives.select("k1", "rep"), F.col("k") == F.col("k1")).select("k", "rep"), "join-needed"
@@ -267,59 +284,105 @@ def verified(docs: DataFrame, pairs: DataFrame, representatives: DataFrame, n: i
             yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["u", "v"])
 
     both = pairs.join(left, "a").join(right, "b").select("rep_a", "rep_b", "text_a", "text_b")
-    return common.map_arrow(both, run, "u long, v long").distinct()
+    links = common.map_arrow(both, run, "u long, v long").distinct().checkpoint()
+    for used in (pairs, needed, texts):
+        common.removed(spark, used)
+    return links
+
+
+def tasks_for(rows: int) -> int:
+    """Tasks that a small relation is worth; each stage of many tasks leaves as many files."""
+    return max(1, -(-rows // ROWS_PER_TASK))
 
 
 def components(links: DataFrame) -> DataFrame:
     """node, component (least node that links reach) of all nodes of links u > v, by alternating
     large and small stars: every node turns its larger neighbours, then its smaller ones, to the least."""
     edges = links.select("u", "v").distinct().checkpoint()
-    before = None
+    before, rows = None, edges.count()
     while True:
-        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), F.least("u", "m").alias("m"))
-        large = both.join(least, F.col("u") == F.col("n")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), "m")
-        small = large.join(least, F.col("u") == F.col("n")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
-        edges = small.unionByName(least.select(F.col("n").alias("u"), F.col("m").alias("v"))).distinct().checkpoint()
+        few, n = rows <= BROADCAST_ROWS, tasks_for(2 * rows)
+        near = F.broadcast if few else (lambda d: d)
+        edges = edges.coalesce(n)
+        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).coalesce(n)
+        least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), F.least("u", "m").alias("m")).coalesce(n)
+        large = both.join(near(least), F.col("u") == F.col("n")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct().coalesce(n).checkpoint()
+        least = large.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), "m").coalesce(n)
+        small = large.join(near(least), F.col("u") == F.col("n")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
+        edges = small.unionByName(least.select(F.col("n").alias("u"), F.col("m").alias("v"))).coalesce(n).distinct().coalesce(n).checkpoint()
         now = tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if now == before:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("component"))).distinct()
-        before = now
+        before, rows = now, now[0]
+
+
+def hopeful(heavy: DataFrame, percent: int) -> DataFrame:
+    """heavy (gram, id, size) with `held`, a set's number of long lists, without entries that no
+    other set of the list can be linked with through long lists alone. (Sets that share a light list
+    have been judged there.) What two sets share is at most their common long lists and the rest
+    behind the prefix; what they need grows with their sizes."""
+    rest, need = _rest_sql(percent), _need_sql(percent)
+    held = heavy.groupBy("id").agg(F.count("*").alias("held"))
+    sizes = heavy.groupBy("gram").agg(F.min("size").alias("low"), F.max("size").alias("high"))
+    out = heavy.join(held, "id").join(sizes, "gram")
+    partner = f"greatest(low, ({percent} * size + 99) div 100)"
+    return out.where(f"held + {rest('greatest(size, high)')} >= {need(f'size + {partner}')}").drop("low", "high")
+
+
+def _rest_sql(percent: int):
+    """SQL: how many n-grams a set of a size has behind its prefix."""
+    return lambda size: f"(({percent} * ({size}) + 99) div 100 - 1)"
+
+
+def _need_sql(percent: int):
+    """SQL: what two sets of a total size must share."""
+    return lambda total: f"(({percent} * ({total}) + {99 + percent}) div {100 + percent})"
 
 
 def by_pivots(docs: DataFrame, heavy: DataFrame, links: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
-    """links and those that the heavy lists (gram, id, size) hold between different groups."""
-    nodes = representatives.select(F.col("k1").alias("id"), F.col("rep").alias("node"))
-    done = None
+    """links and those that the heavy lists (gram, id, size) hold between different groups. Pivots
+    are first the sets in most long lists: copies differ from their source by rare n-grams, so the
+    set with fewest of its own is the one that most are near to."""
+    rest, need = _rest_sql(percent), _need_sql(percent)
+    heavy, done = hopeful(heavy, percent).checkpoint(), None
+    k = tasks_for(heavy.count())
+    heavy = heavy.coalesce(k)
+    ids = heavy.select("id").distinct().coalesce(k)
+    nodes = representatives.select(F.col("k1").alias("id"), F.col("rep").alias("node")).join(ids, "id", "left_semi").coalesce(k).checkpoint()
     for r in range(64):
         groups = components(links).withColumnRenamed("node", "n2")
-        at = heavy.join(nodes, "id").join(groups, F.col("node") == F.col("n2"), "left").select("gram", "id", "size", F.coalesce("component", "node").alias("group"))
-        largest = at.groupBy("gram", "group").count().groupBy("gram").agg(F.max_by("group", F.struct("count", "group")).alias("main"))
-        open_ = at.join(largest, "gram").where("group != main").select("gram", "id")
+        named = nodes.join(groups, F.col("node") == F.col("n2"), "left").select("id", F.coalesce("component", "node").alias("group")).coalesce(k)
+        at = heavy.join(named, "id").select("gram", "id", "held", "group").coalesce(k).checkpoint()
+        largest = at.groupBy("gram", "group").count().coalesce(k).groupBy("gram").agg(F.max_by("group", F.struct("count", "group")).alias("main")).coalesce(k)
+        open_ = at.join(largest, "gram").where("group != main").select("gram", "id", "held").coalesce(k)
         if done is not None:
-            open_ = open_.join(done, ["gram", "id"], "left_anti")
+            open_ = open_.join(done, ["gram", "id"], "left_anti").coalesce(k)
         open_ = open_.checkpoint()
         if open_.isEmpty():
             return links
         if r == 0:  # one list of each set first: after it most sets of the other lists are in one group
-            open_ = open_.join(open_.groupBy("id").agg(F.min("gram").alias("gram")).select("gram").distinct(), "gram", "left_semi")
-        picks = [F.min(F.struct(F.xxhash64("id", F.lit(1000 * r + k)).alias("h"), F.col("id").alias("id")))["id"] for k in range(PIVOTS << r)]
-        pivots = open_.groupBy("gram").agg(F.array_distinct(F.array(*picks)).alias("pivots")).checkpoint()
-        chosen = pivots.select("gram", F.explode("pivots").alias("id"))
-        done = chosen if done is None else done.unionByName(chosen).distinct()
-        done = done.checkpoint()
-        salted = pivots.select("gram", "pivots", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+            open_ = open_.join(open_.groupBy("id").agg(F.min("gram").alias("gram")).select("gram").distinct().coalesce(k), "gram", "left_semi").coalesce(k)
+            picks = [F.min(F.struct((-F.col("held")).alias("o"), F.xxhash64("id", F.lit(j)).alias("h"), F.col("id").alias("id")))["id"] for j in range(PIVOTS)]
+            chosen = open_.groupBy("gram").agg(F.array_distinct(F.array(*picks)).alias("pivots")).select("gram", F.explode("pivots").alias("id"))
+        else:  # eight times as many each round, about, and one at least
+            counts = open_.groupBy("gram").agg(F.count("*").alias("n"), F.min(F.struct(-F.col("held"), F.xxhash64("id"), F.col("id").alias("id")))["id"].alias("top")).coalesce(k)
+            chosen = open_.join(counts, "gram").where((F.col("id") == F.col("top")) | (F.pmod(F.xxhash64("id", F.lit(r)), F.col("n")) < PIVOTS << (3 * r))).select("gram", "id")
+        chosen = chosen.coalesce(k).checkpoint()
+        done = chosen if done is None else done.unionByName(chosen).coalesce(k).checkpoint()
+        own = heavy.select("id", F.col("size").alias("size_p"), F.col("held").alias("held_p")).distinct().coalesce(k)
+        salted = chosen.join(own, "id").select("gram", F.col("id").alias("pivot"), "size_p", "held_p", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")).coalesce(k)
+        reach = f"least(held, held_p) + {rest('greatest(size, size_p)')} >= {need('size + size_p')}"
         pairs = (
             heavy.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int"))
             .join(salted, ["gram", "salt"])
-            .select("id", F.explode("pivots").alias("pivot"))
-            .where("id != pivot")
+            .where(f"id != pivot and {reach}")
             .select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b"))
+            .coalesce(k)
             .distinct()
+            .coalesce(k)
         )
-        links = links.unionByName(verified(docs, pairs, representatives, n, percent)).distinct().checkpoint()
-    raise RuntimeError("pivot rounds double and cannot go on that long")
+        links = links.unionByName(verified(docs, pairs, representatives, n, percent)).coalesce(max(k, 8)).distinct().checkpoint()
+    raise RuntimeError("pivot rounds grow and cannot go on that long")
 
 
 def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
@@ -331,9 +394,9 @@ def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     classes = sets.where("k1 is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     entries = postings(docs, n, percent, frequencies(rows))
     found = common.written(listed(entries, percent), "join-lists")
-    pairs = found.where("gram is null").select("a", "b").distinct()
-    heavy = found.where("gram is not null").select("gram", F.col("a").alias("id"), "size").distinct()
-    links = verified(docs, pairs, classes, n, percent).checkpoint()
+    heavy = found.where("gram is not null").select("gram", F.col("a").alias("id"), F.col("size_a").alias("size")).distinct()
+    pairs = promising(found, heavy, percent)
+    links = verified(docs, pairs, classes, n, percent)
     if not found.where("gram is not null").isEmpty():
         links = by_pivots(docs, heavy.checkpoint(), links, classes, n, percent)
     groups = components(links)
