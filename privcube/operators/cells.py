@@ -16,11 +16,14 @@ from pyspark.sql import functions as F
 
 from privcube.plans.lattice import submasks, total_cells
 from privcube.plans.schema import CubeSchema
+from privcube.sources.sinks import frozen
 
 #: Cells that one row of a dense domain's first stage stands for.
 CHUNK = 1 << 16
 #: Edges up to which the edge table is broadcast: 3^13 rows of a few dozen bytes.
 BROADCAST_EDGES = 1_600_000
+#: Cells to be moved from which strategies are weighed, and levels become tables.
+LARGE_ROWS = 20_000_000
 CELLS = "cuboid int, cell long"
 
 
@@ -93,36 +96,58 @@ def moved(cells: DataFrame, schema: CubeSchema, pairs: list[tuple[int, int]]) ->
     return out.select("frm", F.col("to").alias("cuboid"), F.expr(moved_sql(schema)).cast("long").alias("cell"), *[c for c in cells.columns if c not in ("cuboid", "cell")])
 
 
-def roll_up(cells: DataFrame, schema: CubeSchema, parents: dict[int, int], strategy: str = "direct") -> DataFrame:
+def roll_up(cells: DataFrame, schema: CubeSchema, parents: dict[int, int], strategy: str = "auto") -> DataFrame:
     """cuboid, cell, value of every child in parents, summed from its parent's cells.
 
     'direct' moves each parent cell to all its children in one job. 'levels' goes one dimension at a
     time inside the family of each parent: as many jobs as there are levels, each on the cells of the
-    level above, which is less work when families are large.
+    level above, which is less work when families are large. 'auto' goes by levels where the direct
+    way would move many more cells, by their public numbers.
     """
+    if strategy == "auto":
+        direct = direct_rows(schema, parents)
+        strategy = "levels" if direct > LARGE_ROWS and direct > 3 * level_rows(schema, parents) else "direct"
     if strategy == "direct":
         pairs = sorted((p, m) for m, p in parents.items())
         return moved(cells.select("cuboid", "cell", "value"), schema, pairs).groupBy("cuboid", "cell").agg(F.sum("value").alias("value"))
     if strategy != "levels":
         raise ValueError(f"unknown strategy {strategy}")
     steps, wanted = family_steps(schema, parents)
-    level = cells.select(F.col("cuboid").alias("family"), "cuboid", "cell", "value")
-    spark, out = cells.sparkSession, []
+    start = cells.select(F.col("cuboid").alias("family"), "cuboid", "cell", "value")
+    spark, out, level = cells.sparkSession, [], None
     keep = F.broadcast(spark.createDataFrame(sorted(wanted), "family int, cuboid int"))
-    for dims in sorted({m.bit_count() for _, m, _ in steps} | {p.bit_count() for p in set(parents.values())}, reverse=True):
-        out.append(level.where(F.bit_count("cuboid") == dims).join(keep, ["family", "cuboid"], "left_semi"))
-        own = [(f, p, m, *one_step(schema, p, m)) for f, m, p in steps if p.bit_count() == dims]
-        if not own:
+    large = level_rows(schema, parents) > LARGE_ROWS
+    sources = set(parents.values())
+    for dims in range(max(m.bit_count() for m in sources), -1, -1):
+        own = [m for m in sources if m.bit_count() == dims]
+        if own:
+            held = start.where(F.col("cuboid").isin(own))
+            level = held if level is None else level.unionByName(held)
+        if level is None:
             continue
-        edges = F.broadcast(spark.createDataFrame(own, "family int, cuboid int, to int, stride long, card long"))
-        next_ = level.join(edges, ["family", "cuboid"]).select(
-            "family", F.col("to").alias("cuboid"), F.expr("cell div (stride * card) * stride + cell % stride").alias("cell"), "value"
-        )
-        lower = next_.groupBy("family", "cuboid", "cell").agg(F.sum("value").alias("value"))
-        level = level.where(F.bit_count("cuboid") < dims).unionByName(lower)
+        if large:  # read by the next level and by the result
+            level = frozen(level, f"level-{dims}")
+        out.append(level.join(keep, ["family", "cuboid"], "left_semi"))
+        down = [(f, p, m, *one_step(schema, p, m)) for f, m, p in steps if p.bit_count() == dims]
+        if not down:
+            level = None
+            continue
+        edges = F.broadcast(spark.createDataFrame(down, "family int, cuboid int, to int, stride long, card long"))
+        moved_ = level.join(edges, ["family", "cuboid"]).select("family", F.col("to").alias("cuboid"), F.expr("cell div (stride * card) * stride + cell % stride").alias("cell"), "value")
+        level = moved_.groupBy("family", "cuboid", "cell").agg(F.sum("value").alias("value"))
     return reduce(DataFrame.unionByName, out).select("cuboid", "cell", "value")
 
 
+def direct_rows(schema: CubeSchema, parents: dict[int, int]) -> int:
+    """Cells that the direct strategy moves."""
+    return sum(schema.cell_count(p) for p in parents.values())
+
+
+def level_rows(schema: CubeSchema, parents: dict[int, int]) -> int:
+    """Cells that the level-wise strategy moves."""
+    return sum(schema.cell_count(p) for _, _, p in family_steps(schema, parents)[0])
+
+
 def one_step(schema: CubeSchema, parent: int, child: int) -> tuple[int, int]:
     """Stride and cardinality, in parent, of the one dimension that child lacks."""
     i = (parent & ~child).bit_length() - 1

@@ -38,12 +38,12 @@ def noisy_sources(exact: DataFrame, plan: ReleasePlan, noise: Noise, factor: flo
     return noise.attach(exact).select("cuboid", "cell", (F.col("value").cast(GRID) + on_grid(laplace(u, scale))).cast(GRID).alias("value"))
 
 
-def derived(noisy: DataFrame, plan: ReleasePlan, strategy: str = "direct") -> DataFrame:
+def derived(noisy: DataFrame, plan: ReleasePlan, strategy: str = "auto") -> DataFrame:
     """cuboid, cell, value of the published cuboids, each rolled up from its source's noisy cells."""
     return C.roll_up(noisy, plan.schema, plan.parents, strategy).select("cuboid", "cell", F.col("value").cast(GRID).alias("value"))
 
 
-def released(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str | None = None, factor: float = 1.0, strategy: str = "direct", freeze: bool = True) -> DataFrame:
+def released(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str | None = None, factor: float = 1.0, strategy: str = "auto", freeze: bool = True) -> DataFrame:
     """The hybrid release of a plan. freeze: noisy sources become a table before anything reads them."""
     noisy = noisy_sources(exact_sources(facts, plan.schema, plan.sources, value), plan, noise, factor)
     return derived(frozen(noisy, "noisy-sources") if freeze else noisy, plan, strategy)

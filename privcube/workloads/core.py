@@ -244,7 +244,7 @@ query("bound_contributions", "select user_id, least(count(*), 5) as kept from ev
 
 
 # releases
-def _released(cube, name, release, strategy="direct"):
+def _released(cube, name, release, strategy="auto"):
     return lambda spark, sf: as_double(L.released(cube.facts(spark, sf), plan(name), noise(release), strategy=strategy))
 
 
