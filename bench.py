@@ -15,7 +15,7 @@ from privcube.operators.dense import reconcile_in_one_task
 from privcube.operators.measures import StageTimer
 from privcube.plans import release_plan as P
 from privcube.sources.sinks import frozen
-from privcube.sources.tables import CUBES
+from privcube.sources.tables import CUBES, prefix
 from privcube.workloads.catalog import QUERIES
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -59,6 +59,18 @@ def scaling(spark: SparkSession, out: dict) -> None:
         out[f"ord4_reconcile_{s}_sources"] = time.perf_counter() - began
 
 
+def contenders(spark: SparkSession, out: dict) -> None:
+    """Six dimensions: reconciliation of the two planners' releases against the baseline with all 64 cuboids as sources."""
+    cube = prefix(CUBES["census8"], 6)
+    exact = frozen(L.exact_sources(cube.facts(spark, SF), cube.schema, cube.schema.masks), "bench")
+    for name in ("direct_all", "min_worst", "most_precise"):
+        p = L.plan_for(name, cube.schema, 1.0)
+        noisy = frozen(L.noisy_sources(exact.where(exact.cuboid.isin(p.sources)), p, Noise("bench", name)), "bench")
+        began = time.perf_counter()
+        StageTimer.force(reconcile_in_one_task(noisy, p))
+        out[f"census6_{name}_reconcile_{len(p.sources)}_sources"] = time.perf_counter() - began
+
+
 def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", "16").config("spark.ui.enabled", "false")
@@ -72,6 +84,7 @@ def main() -> None:
         StageTimer.force(QUERIES[k](spark, SF))
         out[k] = time.perf_counter() - began
     scaling(spark, out)
+    contenders(spark, out)
     census(spark, out)
     print(json.dumps({"metric": "total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in out.items()}, "sf": os.path.basename(SF)}))
 
