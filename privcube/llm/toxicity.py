@@ -49,7 +49,7 @@ def features(distinct: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]
     n = np.maximum(size, 1)
     at = np.repeat(first - np.cumsum(n) + n, n) + np.arange(n.sum())
     tri = (block[at] * 65_599 + block[at + 1]) * 65_599 + block[at + 2]
-    return bucket, (tri * 2_654_435_761 >> 7) % LETTERS, n
+    return bucket.astype(np.int32), ((tri * 2_654_435_761 >> 7) % LETTERS).astype(np.int16), n
 
 
 def windows(n_words: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -64,9 +64,10 @@ def windows(n_words: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             texts += [i] * len(own)
             ends += [at + n] * len(own)
         at += n
-    place = np.array(starts, np.int64)[:, None] + np.arange(WINDOW)
-    real = place < np.array(ends, np.int64)[:, None]
-    return np.where(real, place, -1), real, np.array(texts, np.int64)
+    place = np.array(starts, np.int32)[:, None] + np.arange(WINDOW, dtype=np.int32)
+    real = place < np.array(ends, np.int32)[:, None]
+    place[~real] = -1
+    return place, real, np.array(texts, np.int32)
 
 
 def sigmoid(x):
@@ -90,8 +91,12 @@ class Network:
         """Input vectors of distinct words."""
         if not len(bucket):
             return np.zeros((0, DIM), np.float32)
-        letters = np.add.reduceat(self.p["letter"][tri], np.cumsum(n) - n, axis=0) / n[:, None].astype(np.float32)
-        return self.p["word"][bucket] + letters
+        out, first = self.p["word"][bucket], np.cumsum(n) - n
+        for i in range(0, len(n), 10_000):  # trigrams of so many words at a time
+            own = slice(first[i], first[i + 10_000] if i + 10_000 < len(n) else None)
+            letters = np.add.reduceat(self.p["letter"][tri[own]], first[i : i + 10_000] - first[i], axis=0)
+            out[i : i + 10_000] += letters / n[i : i + 10_000, None].astype(np.float32)
+        return out
 
     def projected(self, x: np.ndarray) -> np.ndarray:
         """Input's share of the gates, both directions: (2, words + 1, 3 HIDDEN), the last row for padding."""
@@ -163,20 +168,22 @@ def train(texts: list[str], labels: list[int], share: float | None = None, epoch
         return None
     share = float(y.mean()) if share is None else min(max(share, 1e-3), 1 - 1e-3)
     net = Network()
-    split = [words(t) for t in texts]
+    # words become numbers text by text: the words themselves are kept once
     seen: dict[bytes, int] = {}
-    flat = np.fromiter((seen.setdefault(w, len(seen)) for ws in split for w in ws), np.int64)
+    numbers = [np.fromiter((seen.setdefault(w, len(seen)) for w in words(t)), np.int32) for t in texts]
+    del texts
     bucket, tri, n_tri = features(list(seen))
+    n_words = len(seen)
+    del seen
     # log-odds of the buckets: texts of each label that hold one
     counts = np.zeros((2, WORDS))
-    at = 0
-    for ws, k in zip(split, labels, strict=True):
-        counts[k, np.unique(bucket[flat[at : at + len(ws)]])] += 1
-        at += len(ws)
+    for own, k in zip(numbers, labels, strict=True):
+        counts[k, np.unique(bucket[own])] += 1
     odds = np.log((counts[1] + 0.5) / (y.sum() + 1)) - np.log((counts[0] + 0.5) / ((1 - y).sum() + 1))
     net.p["word"][:, 0] = np.clip(odds, -3, 3) * np.minimum(1, counts.sum(0) / 5)
-    place, real, text = windows(list(map(len, split)))
-    ids = np.where(real, flat[place], len(seen))
+    place, real, text = windows(list(map(len, numbers)))
+    ids = np.where(real, np.append(np.concatenate(numbers), np.int32(0))[place], np.int32(n_words))
+    del numbers, place
     moment = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in net.p.items()}
     rng, steps = np.random.default_rng(11), 0
     weight = np.where(y == 1, 0.5 / y.mean(), 0.5 / (1 - y.mean()))
@@ -186,7 +193,7 @@ def train(texts: list[str], labels: list[int], share: float | None = None, epoch
         chosen = rng.permutation(np.flatnonzero(top >= 0))
         for part in np.array_split(chosen, max(1, len(chosen) // 256)):
             own = ids[top[part]]
-            used, back = np.unique(np.append(own.ravel(), len(seen)), return_inverse=True)
+            used, back = np.unique(np.append(own.ravel(), n_words), return_inverse=True)
             used, local = used[:-1], back[:-1].reshape(own.shape)
             own_bucket, own_n = bucket[used], n_tri[used]
             first = (np.cumsum(n_tri) - n_tri)[used]
@@ -285,8 +292,9 @@ def fit(docs: DataFrame, labels: DataFrame) -> Network | None:
     n = {r.label: r["count"] for r in said.groupBy("label").count().collect()}
     order = F.xxhash64("labelled")
     few = said.where("label = 0").orderBy(order).limit(2 * SAMPLE).unionByName(said.where("label = 1").orderBy(order).limit(SAMPLE))
-    rows = sorted(tuple(r) for r in common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("labelled")).select("doc_id", "text", "label").collect())
-    return train([r[1] for r in rows], [r[2] for r in rows], n.get(1, 0) / max(1, sum(n.values())))
+    got = common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("labelled")).select("doc_id", "text", "label").toArrow()
+    got = got.sort_by([("doc_id", "ascending"), ("text", "ascending")])
+    return train(got["text"].to_pylist(), got["label"].to_pylist(), n.get(1, 0) / max(1, sum(n.values())))
 
 
 def score(docs: DataFrame, net: Network | None) -> DataFrame:
