@@ -134,8 +134,19 @@ def keyed(docs: DataFrame, n: int) -> DataFrame:
 
 
 def frequencies(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """The most frequent n-grams, sorted, and how often they were counted."""
-    top = rows.where("gram is not null").groupBy("gram").agg(F.sum("df").alias("df")).orderBy(F.desc("df"), "gram").limit(FREQUENT).toArrow()
+    """The most frequent n-grams, sorted, and how often they were counted: those from the least count
+    on that leaves FREQUENT at most. The counts' histogram says which; nothing is sorted in one task."""
+    counts = common.written(rows.where("gram is not null").groupBy("gram").agg(F.sum("df").alias("df")), "gram-counts")
+    # classes of counts: each below 1024, powers of two from there
+    size = F.when(F.col("df") < 1024, F.col("df")).otherwise(F.pow(F.lit(2), F.floor(F.log2("df"))).cast("long"))
+    histogram = counts.groupBy(size.alias("df")).count().collect()
+    total, cut = 0, None
+    for r in sorted(histogram, key=lambda r: -r.df):
+        if total + r["count"] > FREQUENT:
+            break
+        total, cut = total + r["count"], r.df
+    top = counts.where(F.lit(False) if cut is None else F.col("df") >= cut).toArrow()
+    common.removed(rows.sparkSession, counts)
     gram, df = top["gram"].to_numpy().view(np.uint64), top["df"].to_numpy()
     order = np.argsort(gram)
     return gram[order], df[order].astype(np.int64)
