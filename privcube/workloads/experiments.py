@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,7 +17,7 @@ from privcube.operators import cells as C
 from privcube.operators import measures as M
 from privcube.operators import reconcile as R
 from privcube.operators import release as L
-from privcube.operators.dense import reconcile_in_one_task
+from privcube.operators.dense import TENSOR_CELLS, reconcile_in_one_task, release_errors
 from privcube.plans import release_plan as P
 from privcube.sources import tables as T
 from privcube.sources.sinks import frozen
@@ -53,6 +55,28 @@ def measured(facts: DataFrame, schema, entries: dict[str, tuple[P.ReleasePlan, b
     return reduce(DataFrame.unionByName, parts)
 
 
+def measured_whole(spark, facts: DataFrame, schema, entries: dict[str, tuple[P.ReleasePlan, bool, str]]) -> DataFrame:
+    """measured() for cubes of any size: the facts are counted in Spark, and a task releases all
+    cuboids of a contender as arrays. Cubes above TENSOR_CELLS hold 8 bytes a cell, so their
+    contenders take turns."""
+    cells = C.exact_finest(facts, schema).select("cell", F.col("value").cast("long").alias("value")).toArrow()
+    held = spark.sparkContext.broadcast((cells.column("cell").to_numpy(), cells.column("value").to_numpy(), dict(entries)))
+
+    def run(batches):
+        cell, value, own = held.value
+        fine = np.zeros(schema.cell_count(schema.finest))
+        fine[cell] = value
+        for batch in batches:
+            for name in batch.column("contender").to_pylist():
+                plan, again, release = own[name]
+                e = release_errors(fine, plan, again, noise(release))
+                yield pa.RecordBatch.from_pydict({"contender": [name] * len(e), "cuboid": pa.array(e, pa.int32()), "dim_count": pa.array([m.bit_count() for m in e], pa.int32()), "cuboid_error": list(e.values())})
+
+    tasks = 1 if schema.n_cells > TENSOR_CELLS else len(entries)
+    names = spark.sparkContext.parallelize([(n,) for n in entries], tasks).toDF("contender string")
+    return frozen(names.mapInArrow(run, "contender string, cuboid int, dim_count int, cuboid_error double"), "errors")
+
+
 def measured_sql(cube, entries) -> list[tuple[str, str]]:
     """CTEs up to all_err: contender, cuboid, dim_count, cuboid_error."""
     ctes, parts = S.facts(cube), []
@@ -109,6 +133,32 @@ def _sweep(name: str, cube, entries) -> None:
     query(name, sql)(lambda spark, sf: _swept(measured(cube.facts(spark, sf), cube.schema, entries)))
 
 
+@query("exp1_epsilon_census8")
+def exp1_epsilon_census8(spark, sf):
+    """Exp-I on the eight-dimensional cube: all seven contenders, measured."""
+    cube = CUBES["census8"]
+    return _swept(measured_whole(spark, cube.facts(spark, sf), cube.schema, _entries(cube.schema, (0.25, 0.5, 1.0, 2.0), lambda v: (v, 0.5), "exp1-census8")))
+
+
+@query("exp2_threshold_errors_census8")
+def exp2_threshold_errors_census8(spark, sf):
+    """The measured part of Exp-II on the eight-dimensional cube."""
+    cube = CUBES["census8"]
+    entries = _entries(cube.schema, tuple(k / 10 for k in range(1, 11)), lambda v: (1.0, v), "exp2-census8")
+    return _swept(measured_whole(spark, cube.facts(spark, sf), cube.schema, {k: e for k, e in entries.items() if k.startswith("most")}))
+
+
+@query("exp3_by_dimensionality_whole")
+def exp3_by_dimensionality_whole(spark, sf):
+    """Exp-III on both eight-dimensional cubes: all seven contenders, measured."""
+    parts = []
+    for name in ("census8", "mixed8"):
+        cube = CUBES[name]
+        entries = {n: (p, again, f"exp3-{name}-{n.removesuffix('_c')}") for n, (p, again) in contenders(cube.schema, 1.0).items()}
+        parts.append(M.error_by_dim_count(measured_whole(spark, cube.facts(spark, sf), cube.schema, entries), "contender").select(F.lit(name).alias("cube"), "contender", "dim_count", F.round("max_error", 3).alias("max_error")))
+    return reduce(DataFrame.unionByName, parts)
+
+
 _sweep("exp1_epsilon", LI3, _entries(LI3.schema, (0.25, 0.5, 1.0, 2.0), lambda v: (v, 0.5), "exp1"))
 _sweep("exp2_threshold_errors", LI3, {k: e for k, e in _entries(LI3.schema, (0.1, 0.5, 0.9, 1.0), lambda v: (1.0, v), "exp2").items() if k.startswith("most")})
 
@@ -134,33 +184,35 @@ def exp3_by_dimensionality(spark, sf):
     return M.error_by_dim_count(e, "contender").withColumn("max_error", F.round("max_error", 3))
 
 
+def _sized(spark, release: str, cases) -> DataFrame:
+    """Planned variances and measured errors of all contenders. cases: (parameter, schema, facts)."""
+    rows, parts = [], []
+    for v, schema, facts in cases:
+        own = contenders(schema, 1.0)
+        for n, (p, again) in own.items():
+            var = P.predicted_variance_l2(p) if again else {m: p.variance(m) for m in p.published}
+            rows.append((n, v, len(p.sources), float(max(var.values())), float(sum(var.values()) / len(var))))
+        entries = {n: (p, again, f"{release}-{v}-{n.removesuffix('_c')}") for n, (p, again) in own.items()}
+        parts.append(M.summarised(measured_whole(spark, facts, schema, entries), "contender").withColumn("parameter", F.lit(v)))
+    planned = spark.createDataFrame(rows, "contender string, parameter int, n_sources int, worst_variance double, mean_variance double")
+    return planned.join(reduce(DataFrame.unionByName, parts), ["contender", "parameter"], "left")
+
+
 @query("exp4_dimensions")
 def exp4_dimensions(spark, sf):
-    """Planned and reconciled variances of the contenders for the first 6 to 10 dimensions."""
-    rows = []
-    for d in range(6, 11):
-        s = T.prefix(CUBES["census10"], d).schema
-        for n, (p, again) in contenders(s, 1.0, methods=METHODS if d < 10 else METHODS[:3]).items():
-            if again and len(p.sources) == 1 << d:  # sources by components would be 4^d terms
-                continue
-            v = P.predicted_variance_l2(p) if again else {m: p.variance(m) for m in p.published}
-            rows.append((n, d, len(p.sources), float(max(v.values())), float(sum(v.values()) / len(v))))
-    return spark.createDataFrame(rows, "contender string, parameter int, n_sources int, worst_variance double, mean_variance double")
+    """Planned variances and measured errors of all seven contenders for the first 6 to 10 dimensions."""
+    cubes = [(d, T.prefix(CUBES["census10"], d)) for d in range(6, 11)]
+    return _sized(spark, "exp4", [(d, c.schema, c.facts(spark, sf)) for d, c in cubes])
+
+
+#: Rows of the uniform tables; errors do not depend on them.
+UNIFORM_ROWS = 100_000
 
 
 @query("exp5_cardinality")
 def exp5_cardinality(spark, sf):
-    """Errors over seven uniform dimensions of cardinality 2 to 4 on generated rows, and planned variances up to 10."""
-    rows = []
-    for k in range(2, 11):
-        for n, (p, again) in contenders(T.uniform_schema(k), 1.0).items():
-            v = P.predicted_variance_l2(p) if again else {m: p.variance(m) for m in p.published}
-            rows.append((n, k, len(p.sources), float(max(v.values())), float(sum(v.values()) / len(v))))
-    planned = spark.createDataFrame(rows, "contender string, parameter int, n_sources int, worst_variance double, mean_variance double")
-    s = T.uniform_schema(2)
-    entries = {n: (p, again, f"exp5-{n.removesuffix('_c')}") for n, (p, again) in contenders(s, 1.0).items() if n not in ("direct_all_c",)}
-    errors = M.summarised(measured(T.uniform_facts(spark, 2, 100_000), s, entries), "contender").withColumn("parameter", F.lit(2))
-    return planned.join(errors, ["contender", "parameter"], "left")
+    """Planned variances and measured errors of all seven contenders over seven uniform dimensions of cardinality 2 to 10, on generated rows."""
+    return _sized(spark, "exp5", [(k, T.uniform_schema(k), T.uniform_facts(spark, k, UNIFORM_ROWS)) for k in range(2, 11)])
 
 
 @query("exp6_timing")
@@ -185,6 +237,24 @@ def exp6_timing(spark, sf):
 _PAIR = {n: (P.equal_noise(LI3.schema, [7, 3], 1.0), n == "reconciled", "rows") for n in ("raw", "reconciled")}
 
 
+@query("exp6_publishing")
+def exp6_publishing(spark, sf):
+    """Seconds to plan and to publish (count, add noise, derive or reconcile, and hold against the
+    exact cells) for every contender and the first 5 to 10 dimensions."""
+    rows = []
+    for d in range(5, 11):
+        cube = T.prefix(CUBES["census10"], d)
+        for m in METHODS:
+            timer = M.StageTimer()
+            with timer.stage("planning"):
+                p = L.plan_for(m, cube.schema, 1.0)
+            for again in (False,) if m == "finest_only" else (False, True):
+                with timer.stage("publishing_c" if again else "publishing"):
+                    measured_whole(spark, cube.facts(spark, sf), cube.schema, {m: (p, again, f"exp6-{d}-{m}")})
+            rows += [(m + "_c" * (stage == "publishing_c"), d, len(p.sources), stage.removesuffix("_c"), float(sec)) for stage, sec in timer.rows]
+    return spark.createDataFrame(rows, "contender string, d int, n_sources int, stage string, seconds double")
+
+
 @query(
     "row_count_invariance",
     S.with_([*measured_sql(LI3, _PAIR), ("rel", "select avg(t.value) as mean_count from truth t where cuboid = 7")], "select contender, 48.0::double as planned_worst, round(avg(cuboid_error), 3) as avg_error, round(avg(cuboid_error) / any_value(mean_count), 6) as relative from all_err cross join rel group by contender"),

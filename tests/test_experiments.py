@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from privcube.operators import dense
 from privcube.operators import release as L
 from privcube.plans import release_plan as P
-from privcube.sources.tables import CUBES, uniform_schema
+from privcube.sources.tables import CUBES, prefix, uniform_schema
 from privcube.workloads import catalog, experiments as E
 
 CENSUS = CUBES["census8"].schema
@@ -69,3 +69,34 @@ def test_uniform_source(spark):
     assert read(1) == read(7) and len(read(1)) == 5000
     n = spark.createDataFrame(read(1), "x0 int, x1 int").groupBy("x0", "x1").count().agg(F.min("count"), F.max("count")).first()
     assert 200 < n[0] and n[1] < 470
+
+
+def test_sweeps_against_components():
+    r = np.random.default_rng(5)
+    schema = prefix(CUBES["census8"], 5).schema
+    for name in ("direct_all", "min_worst", "most_precise", "weighted"):
+        p = L.plan_for(name, schema, 1.0)
+        y = {c: r.laplace(scale=p.scales[c], size=schema.cell_count(c)) for c in p.sources}
+        for weighted in (False, True):
+            want = dense.reconcile_tensor(y, p, weighted)
+            shaped = {c: v.reshape([schema.cards[i] if c >> i & 1 else 1 for i in range(schema.d)]).copy() for c, v in y.items()}
+            got = dense.reconcile_sweeps(shaped, p, weighted)
+            assert set(got) == set(want) and all(np.allclose(got[m].ravel(), want[m]) for m in want)
+
+
+def test_errors_of_whole_cubes(spark, sf):
+    """All seven contenders on the eight-dimensional cube; errors follow the predictions, reconciled or not."""
+    facts = CUBES["census8"].facts(spark, sf)
+    entries = {n: (p, again, f"t-{n.removesuffix('_c')}") for n, (p, again) in E.contenders(CENSUS, 1.0).items()}
+    rows = E.measured_whole(spark, facts, CENSUS, entries).collect()
+    assert len(rows) == 7 * 256 and len({r.contender for r in rows}) == 7
+    for n, (p, again, _) in entries.items():
+        own = {r.cuboid: r.cuboid_error for r in rows if r.contender == n}
+        var = P.predicted_variance_l2(p) if again else {m: p.variance(m) for m in p.published}
+        ratio = [own[m] / np.sqrt(2 * var[m] / np.pi) for m in own if CENSUS.cell_count(m) > 2000]
+        assert 0.65 < np.median(ratio) < 1.25, n
+
+
+def test_no_contender_is_missing(spark, sf):
+    got = catalog.QUERIES["exp5_cardinality"](spark, sf).collect()
+    assert len(got) == 7 * 9 and all(r.max_error > 0 for r in got)
