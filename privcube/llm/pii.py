@@ -5,9 +5,11 @@ Base kinds (email, ip, card, phone) come from fixed patterns with validators and
 Broader generators propose further, overlapping spans. Each proposal is a row of bucketed features;
 the counts of feature rows over all documents are a table of bounded size (at most the product of
 the buckets) and all that boosting needs, so the model is fitted on every proposal of the corpus.
-A proposal counts as personal data if a validated base span overlaps it. The threshold is the
-least one with the wanted precision on documents that fitting left out. Trees become nested
-conditions inside the query.
+A proposal counts as personal data if a validated base span overlaps it, or if it meets its own
+generator's target in VALID: a check digit, a format or a range of numbers, for loose formats with
+a context word before it. Every generator has its own threshold: the least one with the wanted
+precision on documents that fitting left out, or on all where those hold no positive of its kind.
+Trees become nested conditions inside the query.
 
 Edge cases: null text counts as empty; repeated rows give repeated results; texts of any length
 are scanned whole; an empty table, or one without proposals, adds nothing; other columns are ignored.
@@ -15,7 +17,6 @@ are scanned whole; an empty table, or one without proposals, adds nothing; other
 
 from __future__ import annotations
 
-import math
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -43,7 +44,39 @@ WIDE = {
     "local_phone": (r"(?<![0-9])\(?[0-9]{3}\)?[-.\x20][0-9]{3}[-.\x20][0-9]{4}(?![0-9])", "true"),
     "id_number": (r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "contains(text, '-')"),
     "digit_run": (r"(?<![0-9])[0-9](?:[\x20.-]?[0-9]){8,}+", "true"),
-    "bank_account": (r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}(?![A-Za-z0-9])", "true"),
+    "bank_account": (r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:[A-Z0-9]{1,3}|\x20[0-9]{1,3})?(?![A-Za-z0-9])", "true"),
+}
+#: The more specific of two generators' proposals with the same start comes first.
+PREFERENCE = ("bank_account", "id_number", "local_phone", "mail_like", "digit_run")
+_WORDS = {
+    "phone": "tel|tels|telephone|telefon|tel[eé]fono|t[eé]l[eé]phone|t[eé]l|phone|mobile|mobil|m[oó]vil|handy|cell|fax|call|text|sms|whatsapp|number|nummer|n[uú]mero|num[eé]ro|appel|appelez|llame",
+    "number": "ssn|iban|account|acct|konto|kontonummer|cuenta|compte|passport|pass|ausweis|id|dni|nif|card|karte|tarjeta|carte|social security",
+}
+_NEAR = "lower(substring(text, greatest(1, s.start - 23), least(24, s.start)))"
+_ALONE = "not right(substring(text, 1, s.start), 1) rlike '[A-Za-z0-9]' and not substring(text, s.end + 1, 1) rlike '[A-Za-z0-9]'"
+
+
+def _context(*kinds: str) -> str:
+    """SQL: one of the words stands shortly before the proposal."""
+    return f"{_NEAR} rlike {spans.quoted('(?<![a-zà-ÿ])(?:' + '|'.join(_WORDS[k] for k in kinds) + ')(?![a-zà-ÿ])')}"
+
+
+def _mod97(t: str) -> str:
+    """SQL: the check digits of an account number are right."""
+    plain = f"replace({t}, ' ', '')"
+    step = "(a * if(c between '0' and '9', 10, 100) + if(c between '0' and '9', int(c), ascii(c) - 55)) % 97"
+    return f"(length({plain}) between 15 and 34 and aggregate(filter(split(concat(substring({plain}, 5), left({plain}, 4)), ''), c -> c <> ''), 0, (a, c) -> {step}) = 1)"
+
+
+_SHORTER = "regexp_replace(s.text, ' [A-Z0-9]{1,4}$', '')"
+#: Each generator's own target besides an overlapping base span.
+VALID = {
+    "mail_like": "s.text rlike '@[^@]*[\\\\p{L}0-9][.]\\\\p{L}{2,}'",
+    "local_phone": f"not s.text rlike '^[(]?000' and {_ALONE} and (s.text rlike '^[(][0-9]{{3}}[)]|^[0-9]{{3}}([-.])[0-9]{{3}}\\\\1' or {_context('phone')})",
+    "id_number": "not s.text rlike '^(000|666|9)|-00-|-0000$'",
+    "digit_run": f"{_ALONE} and (length({DIGITS}) between 9 and 15 and {_context('phone', 'number')} or length({DIGITS}) between 13 and 15 and {LUHN})",
+    # an upper-case word after the number may have been taken with it
+    "bank_account": f"({_mod97('s.text')} or {_mod97(_SHORTER)})",
 }
 #: Bucketed features of a proposal s in text; each value is a small integer.
 FEATURES = {
@@ -55,6 +88,7 @@ FEATURES = {
     "luhn": f"int(length({DIGITS}) > 12 and {LUHN})",
     "domain": "int(s.text rlike '@[A-Za-z0-9-]+[.][A-Za-z0-9-]')",
     "size": "least(4, (s.end - s.start) div 6)",
+    "valid": "int(s.valid)",
     "named": "int(lower(substring(text, greatest(1, s.start - 15), least(16, s.start))) rlike 'tel|phone|call|mail|card|account|iban|ssn')",
 }
 FEATURES["digits"] = FEATURES["digits"].removeprefix("array_position(array(true), true) * ")
@@ -63,14 +97,15 @@ ROUNDS, RATE, PRECISION = 24, 0.3, 0.98
 
 
 def found(docs: DataFrame, *more: str) -> DataFrame:
-    """doc_id, text, the columns of `more`, the base spans by kind, and proposals: (kind, start, end, text, known)."""
+    """doc_id, text, the columns of `more`, the base spans by kind, and proposals: (kind, start, end, text, known, valid)."""
     out = common.doc_text(docs, *more)
     for kind, (pattern, valid, test) in BASE.items():
         out = out.withColumn("s_", spans.matches("text", pattern, 0, test)).withColumn(kind, F.expr(f"filter(s_, s -> {valid})")).drop("s_")
     parts = [F.transform(spans.matches("text", pattern, 0, test), _named(kind)) for kind, (pattern, test) in WIDE.items()]
     base = f"concat({', '.join(BASE)})"
+    valid = f"coalesce(case s.kind {' '.join(f'when {spans.quoted(k)} then ({e})' for k, e in VALID.items())} end, false)"
     return out.withColumn("wide", F.concat(*parts)).withColumn(
-        "proposals", F.expr(f"if(size(wide) = 0, array(), transform(wide, s -> struct(s.kind, s.start, s.end, s.text, exists({base}, b -> b.start < s.end and s.start < b.end) as known)))")
+        "proposals", F.expr(f"if(size(wide) = 0, array(), transform(wide, s -> struct(s.kind, s.start, s.end, s.text, exists({base}, b -> b.start < s.end and s.start < b.end) as known, {valid} as valid)))")
     ).drop("wide")
 
 
@@ -80,11 +115,11 @@ def _named(kind: str):
 
 @dataclass
 class Trees:
-    """Sum of trees of depth two over the generator and FEATURES, and the threshold on it."""
+    """Sum of trees of depth two over the generator and FEATURES, and each kind's threshold on it."""
 
     bias: float = 0.0
     trees: list = field(default_factory=list)
-    threshold: float = math.inf
+    thresholds: dict[str, float] = field(default_factory=dict)
 
     def score(self, x: np.ndarray) -> np.ndarray:
         out = np.full(len(x), self.bias)
@@ -142,9 +177,9 @@ def fit(proposals: DataFrame, precision: float = PRECISION) -> Trees:
     rows = (
         proposals.where("size(proposals) > 0")
         .select("text", common.held_out_column().alias("held"), F.explode("proposals").alias("s"))
-        .select("held", F.expr(f"int(array_position(array({', '.join(map(spans.quoted, kinds))}), s.kind) - 1)").alias("kind"), *[F.expr(f"int({e})").alias(k) for k, e in FEATURES.items()], F.col("s.known").cast("int").alias("known"))
+        .select("held", F.expr(f"int(array_position(array({', '.join(map(spans.quoted, kinds))}), s.kind) - 1)").alias("kind"), *[F.expr(f"int({e})").alias(k) for k, e in FEATURES.items()], F.expr("int(s.known or s.valid)").alias("positive"))
         .groupBy("held", "kind", *FEATURES)
-        .agg(F.sum("known").alias("y"), F.count("*").alias("n"))
+        .agg(F.sum("positive").alias("y"), F.count("*").alias("n"))
         .collect()
     )
     if not rows:
@@ -152,24 +187,28 @@ def fit(proposals: DataFrame, precision: float = PRECISION) -> Trees:
     table = np.array(sorted(tuple(int(v) for v in r) for r in rows), float)
     held, x, y, n = table[:, 0] == 1, table[:, 1:-2], table[:, -2], table[:, -1]
     if held.all() or not y[~held].sum():
-        return Trees()
+        held[:] = False  # too few rows to leave some out
     model = boosted(x[~held], y[~held], n[~held])
     score = model.score(x)
-    judge = held if held.any() else ~held
-    for t in np.unique(score[judge])[::-1]:
-        at = judge & (score >= t)
-        if y[at].sum() < precision * n[at].sum():
-            break
-        model.threshold = float(t)
+    for k, kind in enumerate(kinds):
+        own = x[:, 0] == k
+        judge = own & held if y[own & held].sum() else own
+        for t in np.unique(score[judge])[::-1]:
+            at = judge & (score >= t)
+            if y[at].sum() < precision * n[at].sum():
+                break
+            model.thresholds[kind] = float(t)
     return model
 
 
 def selected(proposals: DataFrame, model: Trees) -> DataFrame:
-    """proposals with `added`: those above the threshold that no base span overlaps already, the
+    """proposals with `added`: those above their kind's threshold that no base span overlaps already, the
     first of overlapping ones."""
-    if math.isinf(model.threshold):
+    if not model.thresholds:
         return proposals.withColumn("added", F.expr("cast(array() as array<struct<kind:string,start:int,end:int>>)"))
-    chosen = f"array_sort(transform(filter(proposals, s -> not s.known and {model.sql(list(WIDE))} >= {model.threshold - 1e-9!r}D), s -> struct(s.start, s.end, s.kind)))"
+    least = f"case s.kind {' '.join(f'when {spans.quoted(k)} then {t - 1e-9!r}D' for k, t in model.thresholds.items())} end"
+    rank = f"array_position(array({', '.join(map(spans.quoted, PREFERENCE))}), s.kind)"
+    chosen = f"array_sort(transform(filter(proposals, s -> not s.known and {model.sql(list(WIDE))} >= {least}), s -> struct(s.start, {rank} as rank, s.end, s.kind)))"
     apart = (
         f"aggregate({chosen}, named_struct('at', 0, 'out', cast(array() as array<struct<kind:string,start:int,end:int>>)), "
         "(a, s) -> if(s.start >= a.at, named_struct('at', s.end, 'out', concat(a.out, array(struct(s.kind, s.start, s.end)))), a), a -> a.out)"

@@ -66,3 +66,27 @@ def test_query(spark, sf):
         assert [r.n_email, r.n_ip, r.n_card, r.n_phone] == [sum(k == x for k, _, _ in want) for x in pii.BASE]
         assert r.base_sha256 == hashlib.sha256(",".join(f"{k}:{a}:{b}" for k, a, b in want).encode()).hexdigest()
         assert all(f"{k}:{a}:{b}" in r.spans for k, a, b in want)
+
+
+def test_planted_without_a_base_span_are_redacted(spark):
+    """Id numbers, bank accounts and unprefixed phones, among many decoys and base spans, in both folds."""
+    decoys = ["order 000-12-3456 here", "code GB82 WEST 1234 5698 7654 33 was wrong", "sizes 100 200 3000 and", "ref 1234567890123456 end"]
+    bases = ["write to me@x.com now", "ring +1 (743) 555-3824 now", "card 4111 1111 1111 1111 now"]
+    texts = [(t + f" w{i}") for i in range(60) for t in decoys + bases]
+    planted = {
+        "is 123-45-6789 mine": "[ID_NUMBER]", "pay DE89 3704 0044 0532 0130 00 soon": "[BANK_ACCOUNT]", "pay DE89370400440532013000 soon": "[BANK_ACCOUNT]",
+        "an ES91 2100 0418 4502 0005 1332 OK": "[BANK_ACCOUNT]", "FR1420041010050500013M02606": "[BANK_ACCOUNT]", "ask 212-555-0187 or so": "[LOCAL_PHONE]", "ask (212) 555-0187 or so": "[LOCAL_PHONE]", "Tel: 212 555 0187": "[LOCAL_PHONE]",
+    }
+    for copies in (1, 12):
+        rows = list(enumerate(texts + [t for t in planted for _ in range(copies)]))
+        got = pii.redact(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+        seen = {rows[r.doc_id][1]: r.text for r in got}
+        for t, mark in planted.items():
+            assert mark in seen[t] and "0187" not in seen[t] and "6789" not in seen[t], (t, seen[t])
+        assert all(seen[t] == t for t in texts if t.startswith(tuple(d[:12] for d in decoys)))
+
+
+def test_alone_in_the_table(spark):
+    for i in range(6):  # any fold
+        docs = spark.createDataFrame([(i, "is 123-45-6789 mine")], "doc_id long, text string")
+        assert pii.redact(docs).first().text == "is [ID_NUMBER] mine"
