@@ -4,8 +4,9 @@ A mask reads some of the positions of a span of words and ignores the others, so
 whose words were changed at ignored places still gives an equal hash. Hashes of the benchmark's
 items (the test side) meet those of all documents; every hit names a diagonal, item word i against
 document word i + offset, and the overlap around the hit is verified there word by word: a stretch
-of at least the wanted length with at least the wanted share of equal words. Items shorter than a
-mask are held against the text as a whole.
+of at least the wanted length with at least the wanted share of equal words. The masks together
+miss no such stretch; false hits are left to the verification. Items of fewer than WHOLE words are
+held against the text as a whole.
 
 The benchmark goes to the executors in blocks of items of bounded size, whatever its own size; the
 documents are read as often as there are blocks, in one plan, and never shuffled.
@@ -30,8 +31,11 @@ from pyspark.sql import functions as F
 
 from privcube.llm import common
 
-#: Masks: 1 reads a word, 0 ignores it. Between them they read every place of the span.
-MASKS = ("110110111", "101111011", "111011101")
+#: Masks: 1 reads a word, 0 ignores it. Wherever the substitutions that STRETCH and SHARE allow may
+#: stand, one of them fits on equal words alone; a test enumerates that.
+MASKS = ("1111011", "110010111", "11011101", "111110001", "10101111", "110100111")
+#: Items of fewer words are held against the text whole, without substitutions.
+WHOLE = 9
 #: Words of the shortest item that counts; length and share of equal words of a verified stretch.
 MIN_WORDS, STRETCH, SHARE = 5, 13, 0.8
 #: Words of a block of the benchmark: what a broadcast holds is a few times this.
@@ -67,10 +71,9 @@ class Benchmark:
         split = [(i, w) for i, t in items if len(w := words(t)) >= MIN_WORDS]
         self.vocabulary = {w: k + 1 for k, w in enumerate(sorted({w for _, ws in split for w in ws}))}
         self.items = [(i, np.array([self.vocabulary[w] for w in ws], np.int64)) for i, ws in split]
-        span = len(MASKS[0])
         self.short = defaultdict(list)
         for k, (_, ids) in enumerate(self.items):
-            if len(ids) < span:
+            if len(ids) < WHOLE:
                 self.short[int(ids[0])].append(k)
         self.tables = []
         for mask in MASKS:
@@ -122,7 +125,7 @@ def stretch(equal: np.ndarray, item_words: int) -> tuple[int, int, int] | None:
     at = np.flatnonzero(equal)
     if len(at) < math.ceil(SHARE * least):
         return None
-    if item_words < len(MASKS[0]):
+    if item_words < WHOLE:
         return (0, len(equal), len(equal)) if len(equal) == item_words and equal.all() else None
     # a stretch from at[i] to at[j] is good if f(j) - g(i) >= 0; the farthest j for the least i by running extremes
     rank = np.arange(len(at))

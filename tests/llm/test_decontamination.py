@@ -1,3 +1,5 @@
+import itertools
+import math
 import random
 
 import numpy as np
@@ -46,3 +48,31 @@ def test_blocks_give_the_same(spark, sf, monkeypatch):
     one = sorted(map(tuple, d.op9_decontamination(spark, sf).collect()))
     monkeypatch.setattr(d, "BLOCK_WORDS", 300)
     assert sorted(map(tuple, d.op9_decontamination(spark, sf).collect())) == one and one
+
+
+def test_no_placement_of_substitutions_is_missed():
+    """Every placement has a hit, up to 25 words with substitutions anywhere. A longer stretch falls
+    into parts of 13 to 25 words, and one of them has the share of the whole."""
+    n = 0
+    for length in range(d.WHOLE, 26):
+        subs = length - math.ceil(d.SHARE * length - 1e-9)
+        # items below STRETCH are met whole, and a stretch begins and ends with an equal word
+        free = range(1, length - 1) if length < d.STRETCH else range(length)
+        masks = [sum(1 << i for i, c in enumerate(m) if c == "1") << at for m in d.MASKS for at in range(length - len(m) + 1)]
+        changed = np.array([sum(1 << i for i in c) for c in itertools.combinations(free, subs)], np.int64)
+        open_ = changed
+        for m in masks:
+            open_ = open_[(open_ & m) != 0]
+        n += len(changed)
+        assert not len(open_), (length, [f"{x:b}" for x in open_[:5]])
+    assert n > 90_000
+
+
+def test_finds_close_substitutions():
+    own = [f"w{i}" for i in range(15)]
+    for length, places in ((13, (6, 7)), (13, (5, 7)), (15, (3, 7, 11)), (10, (4, 5)), (9, (4,))):
+        item = own[:length]
+        block = d.Benchmark([(1, " ".join(item))])
+        text = ["x"] * 5 + [("y" if i in places else w) for i, w in enumerate(item)] + ["z"] * 5
+        got = block.verified(np.array([block.vocabulary.get(w.encode(), 0) for w in text], np.int64))
+        assert [g[:3] for g in got] == [(1, 5, 5 + length)], (length, places)
