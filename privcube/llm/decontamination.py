@@ -18,6 +18,7 @@ an empty table on either side gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import bisect
 import math
 from collections import defaultdict
 from collections.abc import Iterator
@@ -105,17 +106,40 @@ class Benchmark:
         return out
 
     def verified(self, ids: np.ndarray) -> list[tuple]:
-        """The best verified stretch of each item: item, doc start and end, item start, equal words, words."""
-        best: dict[int, tuple] = {}
+        """All verified stretches of each item that share no word of the document, the better ones
+        first: item, doc start and end, item start, equal words, words."""
+        found = defaultdict(list)
         for k, offset in sorted(self.hits(ids)):
             item, own = self.items[k]
             a, b = max(0, -offset), min(len(own), len(ids) - offset)
             equal = own[a:b] == ids[a + offset : b + offset]
-            found = stretch(equal, len(own))
-            if found and (k not in best or found[2] > best[k][4]):
-                s, e, n = found
-                best[k] = (item, a + offset + s, a + offset + e, a + s, n, e - s)
-        return list(best.values())
+            for s, e, n in stretches(equal, len(own)):
+                found[k].append((item, a + offset + s, a + offset + e, a + s, n, e - s))
+        out = []
+        for rows in found.values():
+            kept: list[tuple] = []
+            starts: list[int] = []  # of the kept stretches, in order, which are apart
+            ends: list[int] = []
+            for r in sorted(rows, key=lambda r: -r[4]):
+                at = bisect.bisect_left(starts, r[1])
+                if (at == 0 or ends[at - 1] <= r[1]) and (at == len(starts) or r[2] <= starts[at]):
+                    starts.insert(at, r[1])
+                    ends.insert(at, r[2])
+                    kept.append(r)
+            out += kept
+        return out
+
+
+def stretches(equal: np.ndarray, item_words: int) -> list[tuple[int, int, int]]:
+    """The longest stretch, and those on both sides of it."""
+    out, open_ = [], [(0, len(equal))]
+    while open_:
+        a, b = open_.pop()
+        if found := stretch(equal[a:b], item_words):
+            s, e, n = found
+            out.append((a + s, a + e, n))
+            open_ += [(a, a + s), (a + e, b)]
+    return out
 
 
 def stretch(equal: np.ndarray, item_words: int) -> tuple[int, int, int] | None:
@@ -148,7 +172,7 @@ def stretch(equal: np.ndarray, item_words: int) -> tuple[int, int, int] | None:
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """FOUND: a row for every document and item of which it holds a verified stretch."""
+    """FOUND: a row for every verified stretch of an item in a document; those of one item share no word."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
     total = items.agg(F.sum(F.coalesce(F.length("text"), F.lit(0)))).first()[0] or 0
     blocks = max(1, math.ceil(total / 5 / BLOCK_WORDS))

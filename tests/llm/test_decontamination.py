@@ -76,3 +76,14 @@ def test_finds_close_substitutions():
         text = ["x"] * 5 + [("y" if i in places else w) for i, w in enumerate(item)] + ["z"] * 5
         got = block.verified(np.array([block.vocabulary.get(w.encode(), 0) for w in text], np.int64))
         assert [g[:3] for g in got] == [(1, 5, 5 + length)], (length, places)
+
+
+def test_every_disjoint_stretch_is_reported():
+    block = d.Benchmark([(1, " ".join(f"w{i}" for i in range(30)))])
+    ids = lambda ws: np.array([block.vocabulary.get(w.encode(), 0) for w in ws], np.int64)
+    own = [f"w{i}" for i in range(30)]
+    text = ["x"] * 4 + own + ["y"] * 3 + own[:15] + ["z"] * 40 + own
+    assert sorted(r[1:3] for r in block.verified(ids(text))) == [(4, 34), (37, 52), (92, 122)]
+    parts = own[:13] + ["x"] * 4 + own[17:]  # 26 of 30 words are one stretch, two parts of 13 with more between are two
+    assert len(block.verified(ids(parts))) == 1
+    assert len(block.verified(ids(own[:13] + ["x"] * 40 + own[17:]))) == 2
