@@ -3,9 +3,11 @@ Arrow batches cut into pieces of bounded size."""
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 import zlib
+from collections import deque
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -22,8 +24,9 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors and the driver share: spark.checkpoint.dir. A local temporary
-    folder is set only where that setting is missing, as in tests on one machine."""
+    """The folder all executors and the driver share: spark.checkpoint.dir. A local temporary folder
+    is set only where that setting is missing and all of Spark is one process; a cluster without the
+    setting is an error."""
     sc = spark.sparkContext
     at = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if at:
@@ -31,6 +34,8 @@ def shared_dir(spark: SparkSession) -> str:
             sc.setCheckpointDir(at)
         return at.rstrip("/")
     if not sc.getCheckpointDir():
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="privcube-"))
     return sc.getCheckpointDir().rstrip("/")
 
@@ -87,8 +92,25 @@ def values(batch: pa.RecordBatch, column: str, a: int, b: int) -> list:
     return batch.column(batch.schema.get_field_index(column)).slice(a, b - a).to_pylist()
 
 
-#: Rows of an Arrow batch. Texts are long, and the JVM's and Python's buffers hold whole batches.
-BATCH_ROWS = "2000"
+#: Bytes of an Arrow batch. Texts are long, and the JVM's and Python's buffers hold whole batches.
+BATCH_BYTES = "4m"
+
+
+def bounded(spark: SparkSession) -> None:
+    """Bound the session's Arrow batches by bytes, if nobody has: the bound must be there when a plan
+    runs, so it stays. It changes no result, only memory."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(key) == "67108864b":  # the default
+        spark.conf.set(key, BATCH_BYTES)
+
+
+def give_back() -> None:
+    """Return free memory to the system: a worker lives on between tasks, and so would what it held."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # another C library
 
 
 def gathered(batches: Iterator[pa.RecordBatch], rows: int = 50_000) -> Iterator[pa.RecordBatch]:
@@ -105,10 +127,39 @@ def gathered(batches: Iterator[pa.RecordBatch], rows: int = 50_000) -> Iterator[
 
 
 def map_arrow(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    spark = df.sparkSession
-    if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":  # the default; any other is the user's choice
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
-    return df.mapInArrow(fn, schema)
+    bounded(df.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from fn(batches)
+        finally:
+            give_back()
+
+    return df.mapInArrow(run, schema)
+
+
+def where_text(docs: DataFrame, keep: Callable[[Iterator[list[str]]], Iterator[list[bool]]]) -> DataFrame:
+    """The rows of docs, all columns, whose text `keep` accepts (null as empty). Only the text goes to
+    Python, and one boolean comes back; each row is judged by itself, so ids may be null or repeated.
+    keep gets pieces of bounded size and yields their verdicts."""
+    bounded(docs.sparkSession)
+
+    def judged(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        waiting: deque[list[str]] = deque()
+        verdicts = keep(iter(waiting.popleft, None))
+        try:
+            for own in batches:
+                batch, out = pa.RecordBatch.from_arrays([own], ["text"]), []
+                for a, b in pieces(batch, limit=CHUNK_CHARS // 2):
+                    waiting.append(strings(batch, "text", a, b))
+                    out += next(verdicts)
+                yield pa.array(out, pa.bool_())
+        finally:
+            give_back()
+
+    judged.__annotations__ = {"batches": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    test = F.arrow_udf(judged, "boolean")
+    return docs.where(test(F.coalesce(docs["text"].cast("string"), F.lit(""))))
 
 
 def held_out(doc_id) -> bool:
@@ -118,8 +169,3 @@ def held_out(doc_id) -> bool:
 
 def held_out_column(c: str = "doc_id"):
     return F.crc32(F.col(c).cast("string").cast("binary")) % 4 == 2
-
-
-def join_spans(*arrays):
-    """Comma-joined strings of several arrays of strings."""
-    return F.array_join(F.concat(*arrays), ",")

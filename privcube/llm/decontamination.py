@@ -3,17 +3,21 @@
 A mask reads some of the positions of a span of words and ignores the others, so that a passage
 whose words were changed at ignored places still gives an equal hash. Hashes of the benchmark's
 items (the test side) meet those of all documents; every hit names a diagonal, item word i against
-document word i + offset, and the overlap around the hit is verified there word by word: a stretch
-of at least the wanted length with at least the wanted share of equal words. The masks together
-miss no such stretch; false hits are left to the verification. Items of fewer than WHOLE words are
-held against the text as a whole.
+document word i + offset, and the overlap around the hit is verified there word by word.
 
-The benchmark goes to the executors in blocks of items of bounded size, whatever its own size; the
-documents are read as often as there are blocks, in one plan, and never shuffled.
+A stretch of a diagonal counts if it begins and ends with an equal word and, widened within the
+overlap to `least` words if it is shorter, has SHARE of equal words; least is STRETCH, or all of a
+shorter item. Items of every length have masks of their own that miss no such stretch, wherever the
+substitutions stand; false hits are left to the verification.
 
-Edge cases: null texts have no words; repeated documents give repeated rows; repeated items are
-items of their own; items of fewer than MIN_WORDS words are too common to count and match nothing;
-an empty table on either side gives no rows; other columns are ignored.
+The benchmark goes to the executors in blocks of items of bounded size, whatever its own size: a
+block's matches are written and the block is dropped before the next one comes. The documents are
+read once per block and never shuffled.
+
+Edge cases: null or empty texts have no words, and match nothing on either side; null and repeated
+ids are carried as they are, so repeated documents give repeated rows; repeated items are items of
+their own; very short items match wherever their words stand; an empty table on either side gives no
+rows; texts of any length are read whole; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,17 +36,19 @@ from pyspark.sql import functions as F
 
 from privcube.llm import common
 
-#: Masks: 1 reads a word, 0 ignores it. Wherever the substitutions that STRETCH and SHARE allow may
-#: stand, one of them fits on equal words alone; a test enumerates that.
-MASKS = ("1111011", "110010111", "11011101", "111110001", "10101111", "110100111")
-#: Items of fewer words are held against the text whole, without substitutions.
-WHOLE = 9
-#: Words of the shortest item that counts; length and share of equal words of a verified stretch.
-MIN_WORDS, STRETCH, SHARE = 5, 13, 0.8
+#: Masks by the least number of an item's words: 1 reads a word, 0 ignores it. Wherever the
+#: substitutions that STRETCH and SHARE allow stand, one of them fits on equal words alone; a test
+#: enumerates that.
+MASKS = {
+    1: ("1",), 2: ("11",), 3: ("111",), 4: ("1111",),
+    5: ("1111", "11011", "10111", "11101"),
+    9: ("1110111", "110100111", "1111101", "10011111", "1101010011"),
+    13: ("1101111", "11010001011", "1101100011", "1011111"),
+}
+#: Length that a verified stretch needs, at most, and its share of equal words.
+STRETCH, SHARE = 13, 0.8
 #: Words of a block of the benchmark: what a broadcast holds is a few times this.
 BLOCK_WORDS = 2_000_000
-#: Contaminated documents up to which their ids are broadcast.
-BROADCAST_ROWS = 1_000_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 FOUND = "doc_id long, item_id long, doc_start int, doc_end int, item_start int, n_equal int, n_words int"
 
@@ -65,29 +71,33 @@ def seeds(ids: np.ndarray, mask: str) -> tuple[np.ndarray, np.ndarray]:
     return at, h ^ (h >> np.uint64(29))
 
 
+def masks_for(n_words: int) -> tuple[str, ...]:
+    """The masks of items of so many words."""
+    return MASKS[max(k for k in MASKS if k <= n_words)]
+
+
 class Benchmark:
     """A block of items: vocabulary, words of every item, and the hashes of its masks."""
 
-    def __init__(self, items: list[tuple[int, str | None]]):
-        split = [(i, w) for i, t in items if len(w := words(t)) >= MIN_WORDS]
+    def __init__(self, items: list[tuple[int | None, str | None]]):
+        split = [(i, w) for i, t in items if (w := words(t))]
         self.vocabulary = {w: k + 1 for k, w in enumerate(sorted({w for _, ws in split for w in ws}))}
         self.items = [(i, np.array([self.vocabulary[w] for w in ws], np.int64)) for i, ws in split]
-        self.short = defaultdict(list)
+        by_mask = defaultdict(list)
         for k, (_, ids) in enumerate(self.items):
-            if len(ids) < WHOLE:
-                self.short[int(ids[0])].append(k)
+            for mask in masks_for(len(ids)):
+                by_mask[mask].append(k)
         self.tables = []
-        for mask in MASKS:
-            parts = [(h, np.full(len(h), k), at) for k, (_, ids) in enumerate(self.items) for at, h in [seeds(ids, mask)]]
-            none = (np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64))
-            h, k, at = (np.concatenate(x) for x in zip(none, *parts, strict=True))
+        for mask, own in by_mask.items():
+            parts = [(h, np.full(len(h), k), at) for k in own for at, h in [seeds(self.items[k][1], mask)]]
+            h, k, at = (np.concatenate(x) for x in zip(*parts, strict=True))
             order = np.argsort(h, kind="stable")
             bits = np.zeros(1 << 20, bool)
             bits[(h & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
             self.tables.append((mask, h[order], k[order], at[order], bits))
 
     def hits(self, ids: np.ndarray) -> set[tuple[int, int]]:
-        """(item's place, offset) of every diagonal that a seed or a short item names."""
+        """(item's place, offset) of every diagonal that a seed names."""
         out = set()
         for mask, keys, item, place, bits in self.tables:
             at, h = seeds(ids, mask)
@@ -100,21 +110,25 @@ class Benchmark:
             n = high - low
             k = np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
             out.update(zip(item[k].tolist(), (np.repeat(at, n) - place[k]).tolist(), strict=True))
-        if self.short:
-            for p in np.flatnonzero(np.isin(ids, list(self.short))).tolist():
-                out.update((k, p) for k in self.short[int(ids[p])])
         return out
 
+    def diagonals(self, ids: np.ndarray) -> Iterator[tuple[int, int, int, list[tuple[int, int, int]]]]:
+        """item's place, its first word of the overlap, offset, and the stretches there."""
+        for k, offset in sorted(self.hits(ids)):
+            own = self.items[k][1]
+            a, b = max(0, -offset), min(len(own), len(ids) - offset)
+            if found := stretches(own[a:b] == ids[a + offset : b + offset], len(own)):
+                yield k, a, offset, found
+
+    def meets(self, ids: np.ndarray) -> bool:
+        return next(self.diagonals(ids), None) is not None
+
     def verified(self, ids: np.ndarray) -> list[tuple]:
         """All verified stretches of each item that share no word of the document, the better ones
         first: item, doc start and end, item start, equal words, words."""
         found = defaultdict(list)
-        for k, offset in sorted(self.hits(ids)):
-            item, own = self.items[k]
-            a, b = max(0, -offset), min(len(own), len(ids) - offset)
-            equal = own[a:b] == ids[a + offset : b + offset]
-            for s, e, n in stretches(equal, len(own)):
-                found[k].append((item, a + offset + s, a + offset + e, a + s, n, e - s))
+        for k, a, offset, parts in self.diagonals(ids):
+            found[k] += [(self.items[k][0], a + offset + s, a + offset + e, a + s, n, e - s) for s, e, n in parts]
         out = []
         for rows in found.values():
             kept: list[tuple] = []
@@ -143,14 +157,28 @@ def stretches(equal: np.ndarray, item_words: int) -> list[tuple[int, int, int]]:
 
 
 def stretch(equal: np.ndarray, item_words: int) -> tuple[int, int, int] | None:
-    """Start, end and equal words of the longest stretch that begins and ends with an equal word
-    and has at least SHARE of equal words, if it is long enough; a short item must be met whole."""
+    """Start, end and equal words of the longest stretch of an overlap that counts."""
     least = min(STRETCH, item_words)
+    need = math.ceil(SHARE * least - 1e-9)
     at = np.flatnonzero(equal)
-    if len(at) < math.ceil(SHARE * least):
+    if len(at) < need or len(equal) < least:
         return None
-    if item_words < WHOLE:
-        return (0, len(equal), len(equal)) if len(equal) == item_words and equal.all() else None
+    if best := _longest(at):
+        if best[1] - best[0] >= least:
+            return best
+    # none of `least` words: one that is shorter, but has the equal words that so many need
+    i = np.arange(len(at) - need + 1)
+    size = at[i + need - 1] - at[i] + 1
+    if size.min() > least:
+        return None
+    ends = np.searchsorted(at, at[i] + least) - 1  # the last equal word within reach of each start
+    size = np.where(ends - i + 1 >= need, at[ends] - at[i] + 1, 0)
+    k = int(np.argmax(size))
+    return int(at[k]), int(at[ends[k]]) + 1, int(ends[k]) - k + 1
+
+
+def _longest(at: np.ndarray) -> tuple[int, int, int] | None:
+    """The longest stretch with SHARE of equal words by itself; at: places of the equal words."""
     # a stretch from at[i] to at[j] is good if f(j) - g(i) >= 0; the farthest j for the least i by running extremes
     rank = np.arange(len(at))
     f = (rank + 1) - SHARE * (at + 1)
@@ -168,32 +196,49 @@ def stretch(equal: np.ndarray, item_words: int) -> tuple[int, int, int] | None:
         i = max(i, j)
         if j >= j0 and (best is None or at[j] - at[j0] > best[1] - 1 - best[0]):
             best = (int(at[j0]), int(at[j]) + 1, j - j0 + 1)
-    return best if best and best[1] - best[0] >= least else None
+    return best
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """FOUND: a row for every verified stretch of an item in a document; those of one item share no word."""
+def blocks_of(benchmark: DataFrame) -> Iterator[Benchmark]:
+    """The benchmark in blocks of about BLOCK_WORDS words; one at a time is on the driver."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
     total = items.agg(F.sum(F.coalesce(F.length("text"), F.lit(0)))).first()[0] or 0
     blocks = max(1, math.ceil(total / 5 / BLOCK_WORDS))
-    spark, text = docs.sparkSession, common.doc_text(docs)
-    parts = []
     for b in range(blocks):
-        own = [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect()]
-        parts.append(_against(text, spark.sparkContext.broadcast(Benchmark(own))))
-    return reduce(DataFrame.unionByName, parts)
+        yield Benchmark([tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect()])
+
+
+def numbered(own: Benchmark, text: str | None) -> np.ndarray:
+    w = words(text)
+    return np.fromiter(map(own.vocabulary.get, w, repeat(0)), np.int64, len(w))
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """FOUND: a row for every verified stretch of an item in a document; those of one item share no word."""
+    text, parts, last = common.doc_text(docs), [], None
+    for own in blocks_of(benchmark):
+        if last is not None:  # there is a further block: what the last one found is kept as a table
+            parts.append(_kept(text, last))
+        last = own
+    own = _against(text, docs.sparkSession.sparkContext.broadcast(last))
+    return reduce(DataFrame.unionByName, parts, own)
+
+
+def _kept(text: DataFrame, own: Benchmark) -> DataFrame:
+    block = text.sparkSession.sparkContext.broadcast(own)
+    out = common.written(_against(text, block), "contaminated")
+    block.destroy()
+    return out
 
 
 def _against(text: DataFrame, block) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = block.value
-        look = own.vocabulary.get
         for batch in batches:
             for a, b in common.pieces(batch):
                 rows = []
                 for doc_id, t in zip(common.values(batch, "doc_id", a, b), common.values(batch, "text", a, b), strict=True):
-                    ids = np.fromiter(map(look, w := words(t), repeat(0)), np.int64, len(w))
-                    rows += [(doc_id, *x) for x in own.verified(ids)]
+                    rows += [(doc_id, *x) for x in own.verified(numbered(own, t))]
                 if rows:
                     columns = list(zip(*rows, strict=True))
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64() if i < 2 else pa.int32()) for i, c in enumerate(columns)], ["doc_id", "item_id", "doc_start", "doc_end", "item_start", "n_equal", "n_words"])
@@ -202,10 +247,23 @@ def _against(text: DataFrame, block) -> DataFrame:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs, all columns, without the contaminated ones; their ids are broadcast only if few."""
-    bad = common.written(contaminated(docs, benchmark).select("doc_id").distinct().toDF("bad_id"), "contaminated")
-    few = bad.count() <= BROADCAST_ROWS
-    return docs.join(F.broadcast(bad) if few else bad, docs["doc_id"] == bad["bad_id"], "left_anti")
+    """docs, all columns, without the contaminated ones. Each row is judged on its own text, whatever
+    its id; what a block leaves is a table before the next block comes."""
+    spark, last = docs.sparkSession, None
+    for own in blocks_of(benchmark):
+        if last is not None:
+            docs = common.written(_free(docs, spark.sparkContext.broadcast(last)), "decontaminated")
+        last = own
+    return _free(docs, spark.sparkContext.broadcast(last))
+
+
+def _free(docs: DataFrame, block) -> DataFrame:
+    def keep(parts: Iterator[list[str]]) -> Iterator[list[bool]]:
+        own = block.value
+        for texts in parts:
+            yield [not own.meets(numbered(own, t)) for t in texts]
+
+    return common.where_text(docs, keep)
 
 
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,8 +6,8 @@ words overlap by half; attention pools both directions' states; a text's score i
 window, calibrated on the sample. Every window of every text is scored.
 
 Training: at most SAMPLE texts of label 1 and twice as many of label 0, in the order of a hash of their ids, none of
-the held-out fold (crc32 of the id as text, modulo 4, is 2); texts are taken whole. Inputs are texts
-alone. Each epoch scores all windows of the sample and learns from each text's worst one.
+the held-out fold (crc32 of the id as text, modulo 4, is 2); texts are taken whole, and none of more
+than SAMPLE_CHARS characters. Inputs are texts alone. Each epoch scores all windows of the sample and learns from each text's worst one.
 
 Edge cases: a text without words, null included, scores 0; repeated rows give repeated results; with
 no labels, or labels of one kind only, every score is 0; an empty table gives no rows; of several
@@ -28,8 +28,9 @@ from privcube.llm import common
 
 WINDOW, STEP = 16, 8
 WORDS, LETTERS, DIM, HIDDEN = 1 << 14, 1 << 12, 8, 8
-#: Texts of label 1 that training takes at most; of label 0 twice as many.
-SAMPLE = 1600
+#: Texts of label 1 that training takes at most; of label 0 twice as many. Longer texts than
+#: SAMPLE_CHARS are not taken, so that the driver holds a bounded sample.
+SAMPLE, SAMPLE_CHARS = 1600, 200_000
 EPOCHS, RATE, CUT = 12, 0.02, 0.3
 #: Words a worker keeps inputs of; beyond it the cache starts anew.
 CACHE_WORDS = 150_000
@@ -292,7 +293,7 @@ def fit(docs: DataFrame, labels: DataFrame) -> Network | None:
     n = {r.label: r["count"] for r in said.groupBy("label").count().collect()}
     order = F.xxhash64("labelled")
     few = said.where("label = 0").orderBy(order).limit(2 * SAMPLE).unionByName(said.where("label = 1").orderBy(order).limit(SAMPLE))
-    got = common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("labelled")).select("doc_id", "text", "label").toArrow()
+    got = common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("labelled")).where(F.length("text") <= SAMPLE_CHARS).select("doc_id", "text", "label").toArrow()
     got = got.sort_by([("doc_id", "ascending"), ("text", "ascending")])
     return train(got["text"].to_pylist(), got["label"].to_pylist(), n.get(1, 0) / max(1, sum(n.values())))
 
@@ -313,17 +314,17 @@ def score(docs: DataFrame, net: Network | None) -> DataFrame:
 
 
 def filtered(docs: DataFrame, net: Network | None, cut: float = CUT) -> DataFrame:
-    """docs, all columns, without the texts that score `cut` or more; nothing is shuffled."""
+    """docs, all columns, without the texts that score `cut` or more; nothing is shuffled, and each
+    row goes by its own text, whatever its id."""
     model = docs.sparkSession.sparkContext.broadcast(net)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def keep(parts: Iterator[list[str]]) -> Iterator[list[bool]]:
         own = model.value
         known = Inputs(own) if own else None
-        for batch in batches:
-            for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 2):
-                yield batch.slice(a, b - a).filter(pa.array(score_texts(own, common.values(batch, "text", a, b), known) < cut))
+        for texts in parts:
+            yield (score_texts(own, texts, known) < cut).tolist()
 
-    return common.map_arrow(docs, run, docs.schema)
+    return common.where_text(docs, keep)
 
 
 def judged(docs: DataFrame, labels: DataFrame, cut: float = CUT) -> DataFrame:
