@@ -11,11 +11,10 @@ from pyspark.sql import SparkSession
 from privcube.functions.noise import Noise
 from privcube.operators import reconcile as R
 from privcube.operators import release as L
-from privcube.operators.dense import reconcile_in_one_task
 from privcube.operators.measures import StageTimer
 from privcube.plans import release_plan as P
 from privcube.sources.sinks import frozen
-from privcube.sources.tables import CUBES, prefix
+from privcube.sources.tables import CUBES
 from privcube.workloads.catalog import QUERIES
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -43,32 +42,32 @@ def census(spark: SparkSession, out: dict) -> None:
         out[f"census8_{name}_derive"] = time.perf_counter() - began
         if name != "finest_only":
             began = time.perf_counter()
-            StageTimer.force(reconcile_in_one_task(noisy, p))
+            StageTimer.force(R.reconcile_l2(noisy, p))
             out[f"census8_{name}_reconcile"] = time.perf_counter() - began
 
 
 def scaling(spark: SparkSession, out: dict) -> None:
-    """Reconciliation time by number of sources, and against the baseline with every cuboid a source."""
-    cube = CUBES["ord4"]
-    for s in (1, 4, 16):
+    """Reconciliation time of the eight-dimensional cube by number of sources; with all 256 it is the baseline."""
+    cube = CUBES["census8"]
+    exact = frozen(L.exact_sources(cube.facts(spark, SF), cube.schema, cube.schema.masks), "bench")
+    for s in (1, 8, 24, 64, 256):
         own = sorted(cube.schema.masks, key=lambda m: (-m.bit_count(), -m))[:s]
         p = P.equal_noise(cube.schema, own, 1.0)
-        noisy = frozen(L.noisy_sources(L.exact_sources(cube.facts(spark, SF), cube.schema, p.sources), p, Noise("bench", f"s{s}")), "bench")
+        noisy = frozen(L.noisy_sources(exact.where(exact.cuboid.isin(p.sources)), p, Noise("bench", f"s{s}")), "bench")
         began = time.perf_counter()
         StageTimer.force(R.reconcile_l2(noisy, p))
-        out[f"ord4_reconcile_{s}_sources"] = time.perf_counter() - began
+        out[f"census8_reconcile_{s}_sources"] = time.perf_counter() - began
 
 
 def contenders(spark: SparkSession, out: dict) -> None:
-    """Six dimensions: reconciliation of the two planners' releases against the baseline with all 64 cuboids as sources."""
-    cube = prefix(CUBES["census8"], 6)
-    exact = frozen(L.exact_sources(cube.facts(spark, SF), cube.schema, cube.schema.masks), "bench")
+    """Noise and reconciliation of the two planners' releases against the baseline with every cuboid a source."""
+    cube = CUBES["census8"]
     for name in ("direct_all", "min_worst", "most_precise"):
         p = L.plan_for(name, cube.schema, 1.0)
-        noisy = frozen(L.noisy_sources(exact.where(exact.cuboid.isin(p.sources)), p, Noise("bench", name)), "bench")
         began = time.perf_counter()
-        StageTimer.force(reconcile_in_one_task(noisy, p))
-        out[f"census6_{name}_reconcile_{len(p.sources)}_sources"] = time.perf_counter() - began
+        noisy = frozen(L.noisy_sources(L.exact_sources(cube.facts(spark, SF), cube.schema, p.sources), p, Noise("bench", name)), "bench")
+        StageTimer.force(R.reconcile_l2(noisy, p))
+        out[f"census8_{name}_published_{len(p.sources)}_sources"] = time.perf_counter() - began
 
 
 def main() -> None:

@@ -1,13 +1,16 @@
 """Laplace and geometric noise as columns.
 
-Keyed noise depends on a secret, a release and a cell's place alone, so a retried task or a second
-run of a plan draws the same value: no attacker can average two draws. The secret travels in a
-one-row relation, not as a literal, so no plan shows it.
+Keyed noise depends on a secret, a release, its binding, and a cell's place and scale, so a retried
+task or a second run of a plan draws the same value: no attacker can average two draws. The binding
+is a digest of what the release is about (facts, plan, neighbours): under another binding, or at
+another scale, the same release draws independent noise, so no two results share a draw that their
+difference would cancel. The secret travels in a one-row relation, not as a literal, so no plan shows it.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
+from urllib.parse import quote
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,11 +26,21 @@ class Noise:
     #: 'keyed', or 'rand' for experiments that need no repeatability across plans.
     mode: str = "keyed"
     seed: int = 0
+    #: Digest of what the release is bound to; see budget.binding.
+    binding: str = ""
 
     def __post_init__(self):
         if self.mode not in ("keyed", "rand"):
             raise ValueError("noise mode is keyed or rand")
 
+    def bound_to(self, binding: str) -> Noise:
+        return replace(self, binding=binding)
+
+    @property
+    def label(self) -> str:
+        """Release and binding as part of a key: no quotes, and none of the keys' separators."""
+        return quote(self.release, safe="/") + (f"#{quote(self.binding)}" if self.binding else "")
+
     def attach(self, df: DataFrame) -> DataFrame:
         """df with the column secret_."""
         if self.mode == "rand":
@@ -39,7 +52,7 @@ class Noise:
         """In (0, 1), from the secret_ column and the key columns."""
         if self.mode == "rand":
             return F.rand(self.seed + len(tag))
-        return uniform_sql(f"concat_ws('|', secret_, '{self.release}{tag}', {', '.join(key)})")
+        return uniform_sql(f"concat_ws('|', secret_, '{self.label}{tag}', {', '.join(key)})")
 
 
 def uniform_sql(key: str) -> Column:

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import LongType, StructType
+from pyspark.sql.udtf import AnalyzeArgument, AnalyzeResult
 
 from privcube.plans.schema import CubeSchema
 
@@ -21,9 +23,19 @@ class LatticeUdtf:
             yield m, m.bit_count(), n
 
 
-@udtf(returnType="other_cell bigint")
+@udtf
 class BaseCellsUdtf:
-    """The finest cells that a cell of a cuboid is the total of."""
+    """The finest cells that a cell of a cuboid is the total of: other_cell, and the ordinals x0, x1 and
+    so on of as many dimensions as there are cardinalities."""
+
+    @staticmethod
+    def analyze(cards: AnalyzeArgument, mask: AnalyzeArgument, cell: AnalyzeArgument) -> AnalyzeResult:
+        if not cards.isConstantExpression or not isinstance(cards.value, str):
+            raise ValueError("the cardinalities are a constant text such as '2,7,5'")
+        out = StructType().add("other_cell", LongType())
+        for i, _ in enumerate(cards.value.split(",")):
+            out = out.add(f"x{i}", LongType())
+        return AnalyzeResult(out)
 
     def eval(self, cards: str, mask: int, cell: int):
         own = [int(c) for c in cards.split(",")]
@@ -34,14 +46,14 @@ class BaseCellsUdtf:
             if mask >> i & 1:
                 fixed[i], cell = cell % own[i], cell // own[i]
 
-        def walk(i: int, base: int):
+        def walk(i: int, base: int, at: tuple):
             if i == len(own):
-                yield (base,)
+                yield (base, *at)
                 return
             for o in [fixed[i]] if i in fixed else range(own[i]):
-                yield from walk(i + 1, base + o * stride[i])
+                yield from walk(i + 1, base + o * stride[i], (*at, o))
 
-        yield from walk(0, 0)
+        yield from walk(0, 0, ())
 
 
 def register(spark: SparkSession, schema: CubeSchema) -> None:

@@ -97,31 +97,36 @@ def moved(cells: DataFrame, schema: CubeSchema, pairs: list[tuple[int, int]]) ->
 
 
 def roll_up(cells: DataFrame, schema: CubeSchema, parents: dict[int, int], strategy: str = "auto") -> DataFrame:
-    """cuboid, cell, value of every child in parents, summed from its parent's cells.
+    """cuboid, cell, value of every child in parents, summed from its parent's cells."""
+    return roll_ups(cells, schema, [(p, m) for m, p in parents.items()], strategy).select("cuboid", "cell", "value")
 
-    'direct' moves each parent cell to all its children in one job. 'levels' goes one dimension at a
-    time inside the family of each parent: as many jobs as there are levels, each on the cells of the
-    level above, which is less work when families are large. 'auto' goes by levels where the direct
-    way would move many more cells, by their public numbers.
+
+def roll_ups(cells: DataFrame, schema: CubeSchema, pairs: Iterable[tuple[int, int]], strategy: str = "auto") -> DataFrame:
+    """frm, cuboid, cell, value of every pair (finer, coarser), summed from the finer one's cells.
+
+    'direct' moves each finer cell to all its children in one job. 'levels' goes one dimension at a
+    time inside the family of each finer cuboid: as many jobs as there are levels, each on the cells
+    of the level above, which is less work when families are large. 'auto' goes by levels where the
+    direct way would move many more cells, by their public numbers.
     """
+    own = sorted(set(pairs))
     if strategy == "auto":
-        direct = direct_rows(schema, parents)
-        strategy = "levels" if direct > LARGE_ROWS and direct > 3 * level_rows(schema, parents) else "direct"
+        direct = direct_rows(schema, own)
+        strategy = "levels" if direct > LARGE_ROWS and direct > 3 * level_rows(schema, own) else "direct"
     if strategy == "direct":
-        pairs = sorted((p, m) for m, p in parents.items())
-        return moved(cells.select("cuboid", "cell", "value"), schema, pairs).groupBy("cuboid", "cell").agg(F.sum("value").alias("value"))
+        return moved(cells.select("cuboid", "cell", "value"), schema, own).groupBy("frm", "cuboid", "cell").agg(F.sum("value").alias("value"))
     if strategy != "levels":
         raise ValueError(f"unknown strategy {strategy}")
-    steps, wanted = family_steps(schema, parents)
+    steps = family_steps(schema, own)
     start = cells.select(F.col("cuboid").alias("family"), "cuboid", "cell", "value")
     spark, out, level = cells.sparkSession, [], None
-    keep = F.broadcast(spark.createDataFrame(sorted(wanted), "family int, cuboid int"))
-    large = level_rows(schema, parents) > LARGE_ROWS
-    sources = set(parents.values())
+    keep = F.broadcast(spark.createDataFrame(own, "family int, cuboid int"))
+    large = level_rows(schema, own) > LARGE_ROWS
+    sources = {p for p, _ in own}
     for dims in range(max(m.bit_count() for m in sources), -1, -1):
-        own = [m for m in sources if m.bit_count() == dims]
-        if own:
-            held = start.where(F.col("cuboid").isin(own))
+        here = [m for m in sources if m.bit_count() == dims]
+        if here:
+            held = start.where(F.col("cuboid").isin(here))
             level = held if level is None else level.unionByName(held)
         if level is None:
             continue
@@ -135,17 +140,17 @@ def roll_up(cells: DataFrame, schema: CubeSchema, parents: dict[int, int], strat
         edges = F.broadcast(spark.createDataFrame(down, "family int, cuboid int, to int, stride long, card long"))
         moved_ = level.join(edges, ["family", "cuboid"]).select("family", F.col("to").alias("cuboid"), F.expr("cell div (stride * card) * stride + cell % stride").alias("cell"), "value")
         level = moved_.groupBy("family", "cuboid", "cell").agg(F.sum("value").alias("value"))
-    return reduce(DataFrame.unionByName, out).select("cuboid", "cell", "value")
+    return reduce(DataFrame.unionByName, out).select(F.col("family").alias("frm"), "cuboid", "cell", "value")
 
 
-def direct_rows(schema: CubeSchema, parents: dict[int, int]) -> int:
+def direct_rows(schema: CubeSchema, pairs: Iterable[tuple[int, int]]) -> int:
     """Cells that the direct strategy moves."""
-    return sum(schema.cell_count(p) for p in parents.values())
+    return sum(schema.cell_count(p) for p, _ in pairs)
 
 
-def level_rows(schema: CubeSchema, parents: dict[int, int]) -> int:
+def level_rows(schema: CubeSchema, pairs: Iterable[tuple[int, int]]) -> int:
     """Cells that the level-wise strategy moves."""
-    return sum(schema.cell_count(p) for _, _, p in family_steps(schema, parents)[0])
+    return sum(schema.cell_count(p) for _, _, p in family_steps(schema, pairs))
 
 
 def one_step(schema: CubeSchema, parent: int, child: int) -> tuple[int, int]:
@@ -154,11 +159,11 @@ def one_step(schema: CubeSchema, parent: int, child: int) -> tuple[int, int]:
     return schema.strides(parent)[i], schema.cards[i]
 
 
-def family_steps(schema: CubeSchema, parents: dict[int, int]) -> tuple[list[tuple[int, int, int]], set[tuple[int, int]]]:
-    """(family, child, parent) of one-dimension steps that reach every child of a family, each from
-    its smallest parent already there; and the (family, child) that are wanted."""
+def family_steps(schema: CubeSchema, pairs: Iterable[tuple[int, int]]) -> list[tuple[int, int, int]]:
+    """(family, child, parent) of one-dimension steps that reach every coarser cuboid of a family, each
+    from its smallest parent already there."""
     families = defaultdict(set)
-    for m, p in parents.items():
+    for p, m in pairs:
         families[p].add(m)
     steps = []
     for source, children in families.items():
@@ -172,7 +177,7 @@ def family_steps(schema: CubeSchema, parents: dict[int, int]) -> tuple[list[tupl
             need[m] = m | 1 << i
             todo.add(need[m])
         steps += [(source, m, p) for m, p in need.items()]
-    return steps, {(p, m) for m, p in parents.items()}
+    return steps
 
 
 def dense_domain(spark: SparkSession, schema: CubeSchema, masks: Iterable[int]) -> DataFrame:

@@ -9,6 +9,9 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from privcube.operators import blocks
+from privcube.operators import cells as C
+from privcube.plans.lattice import derivable, total_cells
 from privcube.plans.release_plan import ReleasePlan
 
 
@@ -73,8 +76,19 @@ def variance_of_sum(trials: DataFrame, cells: DataFrame) -> DataFrame:
     return trials.join(F.broadcast(cells), ["cuboid", "cell"], "left_semi").groupBy("trial").agg(F.sum(F.col("value").cast("double")).alias("s")).agg(F.var_samp("s").alias("variance"))
 
 
-def error_reduction(raw: float, reconciled: float) -> float:
-    return 1 - reconciled / raw
+def error_reduction(errors: DataFrame) -> DataFrame:
+    """contender, parameter, max_reduction, avg_reduction: the share of its error that a contender loses
+    by reconciliation. errors: contender, parameter, max_error, avg_error; reconciled ones end in _c."""
+    after = errors.select(F.col("contender").alias("c2"), F.col("parameter").alias("p2"), F.col("max_error").alias("m2"), F.col("avg_error").alias("a2"))
+    both = errors.join(F.broadcast(after), (F.concat("contender", F.lit("_c")) == F.col("c2")) & (F.col("parameter") == F.col("p2")))
+    return both.select("contender", "parameter", (1 - F.col("m2") / F.col("max_error")).alias("max_reduction"), (1 - F.col("a2") / F.col("avg_error")).alias("avg_reduction"))
+
+
+def baseline_ratios(errors: DataFrame, baselines: tuple[str, ...] = ("direct_all", "direct_all_c", "finest_only")) -> DataFrame:
+    """contender, parameter, baseline, max_ratio, avg_ratio: a contender's error over a baseline's."""
+    base = errors.where(F.col("contender").isin(*baselines)).select(F.col("contender").alias("baseline"), F.col("parameter").alias("p2"), F.col("max_error").alias("m2"), F.col("avg_error").alias("a2"))
+    both = errors.join(F.broadcast(base), F.col("parameter") == F.col("p2")).where(F.col("contender") != F.col("baseline"))
+    return both.select("contender", "parameter", "baseline", (F.col("max_error") / F.col("m2")).alias("max_ratio"), (F.col("avg_error") / F.col("a2")).alias("avg_ratio"))
 
 
 def bound_linf(cells: int, sources: int, epsilon: float, eta: float, integral: bool = False) -> tuple[float, float]:
@@ -112,3 +126,11 @@ def cost_formulas(plan: ReleasePlan) -> dict[str, float]:
     """Cell visits that the methods are bounded by: N d^2 to release, N (d^2 + d s) to reconcile."""
     n, d, s = plan.schema.n_cells, plan.schema.d, len(plan.scales)
     return {"release": n * d * d, "reconcile": n * (d * d + d * s)}
+
+
+def cells_moved(plan: ReleasePlan) -> dict[str, int]:
+    """Cells that this library's own methods move: to release, those read by the roll-ups; to reconcile,
+    those that the sweeps return, one shuffle each, whatever the number of sources."""
+    schema, pairs = plan.schema, [(p, m) for m, p in plan.parents.items()]
+    runs = len(blocks.groups(schema.cards))
+    return {"release": min(C.direct_rows(schema, pairs), C.level_rows(schema, pairs)), "reconcile": (2 * runs - 1) * total_cells(schema, derivable(plan.sources))}

@@ -7,18 +7,18 @@ can answer is counted afresh, or refused when the budget is gone.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
-from privcube.functions.noise import Noise
-from privcube.operators.budget import BudgetLedger
+from privcube.functions.noise import GRID, Noise
+from privcube.operators.budget import ADD_REMOVE, BudgetLedger, DurableLedger, binding
 from privcube.operators.release import exact_sources, noisy_sources
 from privcube.operators import cells as C
 from privcube.plans.release_plan import ReleasePlan
 from privcube.plans.schema import CubeSchema
-from privcube.sources.sinks import frozen
+from privcube.sources.sinks import Files, frozen
 
 HELD, DERIVED, FRESH, REFUSED = "held", "derived", "fresh", "refused"
 
@@ -56,10 +56,12 @@ def threshold(theta: float, k: int) -> Policy:
 
 
 class OnlineDecisions:
-    """The state machine over metadata: which masks are held, at which scale, and what is left."""
+    """The state machine over metadata: which masks are held, at which scale, and what is left. Its
+    size is that of the masks asked for, never of the lattice."""
 
-    def __init__(self, schema: CubeSchema, epsilon: float, policy: Policy):
-        self.schema, self.policy, self.ledger = schema, policy, BudgetLedger(epsilon)
+    def __init__(self, schema: CubeSchema, epsilon: float, policy: Policy, ledger: BudgetLedger | None = None, name: str = "online"):
+        self.schema, self.policy, self.name = schema, policy, name
+        self.ledger = BudgetLedger(epsilon) if ledger is None else ledger
         self.scales: dict[int, float] = {}
         self.answered: dict[int, tuple[int, float]] = {}
 
@@ -79,20 +81,56 @@ class OnlineDecisions:
             return DERIVED, 0.0, best[0], best[1]
         if not fresh:
             return REFUSED, 0.0, None, None
-        self.ledger.spend(f"cuboid-{mask}", share)
+        self.ledger.spend(f"{self.name}/cuboid-{mask}", share)
         self.scales[mask] = 1 / share
         self.answered[mask] = (mask, 2 / share**2)
         return FRESH, share, 2 / share**2, mask
 
+    def replayed(self, rows: Iterable[tuple[int, str, float, float | None, int | None]]) -> OnlineDecisions:
+        """The state after decisions made before: mask, action, spent, variance, source, in order. What
+        the ledger has already is not charged again."""
+        for mask, action, spent, variance, source in rows:
+            if action == FRESH:
+                self.ledger.spend(f"{self.name}/cuboid-{mask}", spent)
+                self.scales[mask] = 1 / spent
+            if action in (FRESH, DERIVED):
+                self.answered[mask] = (source, variance)
+        return self
+
 
 class OnlineCubeSession:
     """decisions with data: fresh cuboids are counted on the facts (better: on a kept exact finest
-    cuboid), noised once and frozen; derived ones are roll-ups of frozen cells."""
-
-    def __init__(self, facts: DataFrame, schema: CubeSchema, epsilon: float, policy: Policy, noise: Noise):
-        self.facts, self.schema, self.noise = facts, schema, noise
-        self.decisions = OnlineDecisions(schema, epsilon, policy)
+    cuboid), noised once and frozen; derived ones are roll-ups of frozen cells.
+
+    path: a folder that outlives the session. Its ledger, decisions and noisy cells are taken up by the
+    next session over it, so a restart neither spends again nor draws again. Without it all that is
+    the session's own. A fresh cuboid is charged, then written, then answered: what was charged but not
+    written is counted again under the same noise.
+    """
+
+    DECISION = "step long, mask long, action string, spent double, variance double, source long"
+
+    def __init__(self, facts: DataFrame, schema: CubeSchema, epsilon: float, policy: Policy, noise: Noise, path: str | None = None, facts_id: str | None = None):
+        self.facts, self.schema, self.path = facts, schema, path and path.rstrip("/")
+        bound = binding(facts_id or facts, schema, {}, {}, epsilon, ADD_REMOVE, 1)
+        self.noise = noise.bound_to(bound)
+        ledger = DurableLedger(facts.sparkSession, f"{self.path}/ledger", epsilon) if path else BudgetLedger(epsilon)
+        ledger.spend(f"{noise.release}/opened", 0.0, bound)  # another table under this name is an error
+        self.decisions = OnlineDecisions(schema, epsilon, policy, ledger, noise.release)
         self.held: dict[int, DataFrame] = {}
+        self.steps = 0
+        if path:
+            self._take_up()
+
+    def _take_up(self) -> None:
+        spark = self.facts.sparkSession
+        if not Files(spark, self.path).exists(f"{self.path}/decisions"):
+            return
+        rows = spark.read.schema(self.DECISION).parquet(f"{self.path}/decisions").orderBy("step").collect()  # one per mask asked for
+        self.decisions.replayed((r["mask"], r["action"], r["spent"], r["variance"], r["source"]) for r in rows)
+        self.steps = len(rows)
+        for m in self.decisions.scales:
+            self.held[m] = spark.read.schema(f"{C.CELLS}, value {GRID}").parquet(f"{self.path}/cells/{m}")
 
     def ask(self, mask: int) -> Answer:
         action, spent, variance, source = self.decisions.decide(mask)
@@ -100,7 +138,17 @@ class OnlineCubeSession:
             return Answer(mask, action, 0.0, None)
         if action == FRESH:
             plan = ReleasePlan(self.schema, spent, {mask: 1 / spent}, {mask: mask})
-            self.held[mask] = frozen(noisy_sources(exact_sources(self.facts, self.schema, [mask]), plan, self.noise), f"online-{mask}")
+            noisy = noisy_sources(exact_sources(self.facts, self.schema, [mask]), plan, self.noise)
+            if self.path:
+                noisy.write.mode("overwrite").parquet(f"{self.path}/cells/{mask}")
+                self.held[mask] = self.facts.sparkSession.read.schema(noisy.schema).parquet(f"{self.path}/cells/{mask}")
+            else:
+                self.held[mask] = frozen(noisy, f"online-{mask}")
+        if self.path and action in (FRESH, DERIVED):
+            row = [(self.steps, mask, action, float(spent), float(variance), source)]
+            self.facts.sparkSession.createDataFrame(row, self.DECISION).coalesce(1).write.mode("append").parquet(f"{self.path}/decisions")
+            self.steps += 1
+        if action == FRESH:
             return Answer(mask, action, spent, variance, self.held[mask])
         cells = self.held[source] if source == mask else C.roll_up(self.held[source], self.schema, {mask: source})
         return Answer(mask, action, spent, variance, cells)

@@ -1,13 +1,16 @@
 """Least-squares reconciliation: the consistent cells nearest to the noisy sources.
 
-For a derivable cuboid M let D range over its meets with the sources. With w the weight of a source
-C (1, or 1 / scale^2) and deg(X) the product of the cardinalities that X does not keep,
+Two ways to one result. 'residual', the default, splits the sources into orthogonal components,
+takes the weighted mean of each and adds them up again, by sweeps over blocks of cells: a few
+shuffles of all cells, whatever the number of sources. 'levels' solves the normal equations by level
+of the lattice. For a derivable cuboid M let D range over its meets with the sources. With w the
+weight of a source C (1, or 1 / scale^2) and deg(X) the product of the cardinalities that X does not keep,
 
     total(M) hat(M) = sum over C of  w deg(C v M) * ( rollup of C to C ^ M  -  [C does not hold M] hat(C ^ M) )
 
 where total(M) sums w deg(C v M) over the sources that hold M. The meets in the sum are coarser
-than M, so cuboids are solved by level, from the apex. Equal meets are merged before the join, so
-a cell meets as many rows as there are distinct meets, not sources.
+than M, so cuboids are solved from the apex. Equal meets are merged before the join, so a cell meets
+as many rows as there are distinct meets, not sources.
 """
 
 from __future__ import annotations
@@ -18,6 +21,7 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from privcube.operators import blocks
 from privcube.operators import cells as C
 from privcube.plans.lattice import derivable
 from privcube.plans.release_plan import ReleasePlan
@@ -43,16 +47,24 @@ def coefficients(schema: CubeSchema, weights: dict[int, float], masks: Iterable[
     return dict(take), dict(back), dict(total)
 
 
-def reconcile_l2(noisy: DataFrame, plan: ReleasePlan, weighted: bool = False) -> DataFrame:
-    """cuboid, cell, value (double) of every derivable cuboid. noisy: dense source cells."""
+def reconcile_l2(noisy: DataFrame, plan: ReleasePlan, weighted: bool = False, method: str = "residual") -> DataFrame:
+    """cuboid, cell, value (double) of every derivable cuboid. noisy: source cells, absent ones count 0."""
+    if method == "residual":
+        return blocks.consistent(noisy, plan.schema, weights_of(plan, weighted))
+    if method == "levels":
+        return reconcile_levels(noisy, plan, weighted)
+    raise ValueError("the method is residual or levels")
+
+
+def reconcile_levels(noisy: DataFrame, plan: ReleasePlan, weighted: bool = False) -> DataFrame:
+    """reconcile_l2 by level; noisy: dense source cells."""
     schema, spark = plan.schema, noisy.sparkSession
     shared_dir(spark)
     weights = weights_of(plan, weighted)
     masks = derivable(plan.sources)
     take, back, total = coefficients(schema, weights, masks)
     # sources rolled up to the meets that are needed, once
-    meets = C.moved(noisy.select("cuboid", "cell", "value"), schema, sorted(take)).withColumnRenamed("frm", "source")
-    meets = meets.groupBy("source", "cuboid", "cell").agg(F.sum("value").alias("value")).select("source", F.col("cuboid").alias("meet"), "cell", F.col("value").cast("double").alias("value")).checkpoint()
+    meets = C.roll_ups(noisy, schema, sorted(take)).select(F.col("frm").alias("source"), F.col("cuboid").alias("meet"), "cell", F.col("value").cast("double").alias("value")).checkpoint()
     solved = None
     for level in range(max(m.bit_count() for m in masks) + 1):
         own = [m for m in masks if m.bit_count() == level]
@@ -76,33 +88,6 @@ def reconcile_l2(noisy: DataFrame, plan: ReleasePlan, weighted: bool = False) ->
     return solved
 
 
-def reconcile_residual(noisy: DataFrame, plan: ReleasePlan, weighted: bool = False) -> DataFrame:
-    """The same result from orthogonal components: component S of the cube is the weighted mean of
-    what the sources say about it, and a cuboid is the sum of its components. No order of levels."""
-    schema, spark = plan.schema, noisy.sparkSession
-    weights, masks = weights_of(plan, weighted), derivable(plan.sources)
-    rolled = C.moved(noisy.select("cuboid", "cell", "value"), schema, [(c, t) for c in weights for t in derivable([c])])
-    rolled = rolled.groupBy("frm", "cuboid", "cell").agg(F.sum("value").cast("double").alias("value"))
-    # the part of component S that a mean over T stands for, T within S: alternating signs
-    rows = []
-    for m in masks:
-        for s in derivable([m]):
-            den = sum(w * schema.free_multiplicity(c) for c, w in weights.items() if s & ~c == 0)
-            for t in derivable([s]):
-                for c, w in weights.items():
-                    if s & ~c == 0:
-                        rows.append((c, t, m, schema.free_multiplicity(m) * (-1) ** ((s & ~t).bit_count()) * w / schema.fan_in(t, c) / den))
-    folded = defaultdict(float)
-    for c, t, m, k in rows:
-        folded[c, t, m] += k
-    table = F.broadcast(spark.createDataFrame([(*k, v) for k, v in sorted(folded.items())], "frm int, cuboid int, to int, k double"))
-    parts = rolled.join(table, ["frm", "cuboid"]).groupBy("to", "cuboid", "cell").agg(F.sum(F.col("k") * F.col("value")).alias("value"))
-    domain = C.dense_domain(spark, schema, masks).withColumn("own", F.col("cell"))
-    asks = C.moved(domain, schema, [(m, t) for m in masks for t in derivable([m])])
-    out = asks.select(F.col("frm").alias("to"), "cuboid", "cell", "own").join(parts, ["to", "cuboid", "cell"])
-    return out.groupBy("to", "own").agg(F.sum("value").alias("value")).select(F.col("to").alias("cuboid"), F.col("own").alias("cell"), "value")
-
-
 def rounded(cells: DataFrame) -> DataFrame:
     """Each cell to the nearest integer; roll-ups may then differ again by the rounding."""
     return cells.withColumn("value", F.round("value").cast("long"))
@@ -115,14 +100,24 @@ def rounded_from_finest(cells: DataFrame, schema: CubeSchema, masks: Iterable[in
 
 
 def consistency_gap(cells: DataFrame, schema: CubeSchema) -> DataFrame:
-    """child, parent, max_gap: the largest difference of a cell from the total of its cells in a finer cuboid."""
+    """child, parent, max_gap: the largest difference of a cell from the total of its cells in a finer
+    cuboid, for the next finer cuboids that there are: if these agree, so do all."""
     held = [r[0] for r in cells.select("cuboid").distinct().collect()]  # at most 2^d masks
-    pairs = sorted((p, m) for m in held for p in held if m != p and m & ~p == 0)
-    sums = C.moved(cells.select("cuboid", "cell", "value"), schema, pairs).groupBy("frm", "cuboid", "cell").agg(F.sum("value").alias("total"))
+    sums = C.roll_ups(cells, schema, next_finer(held)).withColumnRenamed("value", "total")
     gap = F.abs(F.col("value").cast("double") - F.col("total").cast("double"))
     return sums.join(cells.select("cuboid", "cell", "value"), ["cuboid", "cell"]).groupBy(F.col("cuboid").alias("child"), F.col("frm").alias("parent")).agg(F.max(gap).alias("max_gap"))
 
 
+def next_finer(masks: Iterable[int]) -> list[tuple[int, int]]:
+    """(finer, coarser) with no other of the masks between."""
+    own = sorted(set(masks))
+    pairs = [(p, m) for m in own for p in own if m != p and m & ~p == 0]
+    above = defaultdict(set)
+    for p, m in pairs:
+        above[m].add(p)
+    return sorted((p, m) for p, m in pairs if not any(q != p and q & ~p == 0 for q in above[m]))
+
+
 def lp_distance(a: DataFrame, b: DataFrame, p: float) -> DataFrame:
     """p, distance of two measures over the same cells; p may be infinite."""
     d = F.abs(F.col("value").cast("double") - F.col("value_b").cast("double"))

@@ -4,15 +4,16 @@ from __future__ import annotations
 
 import json
 from collections.abc import Iterable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from privcube.functions.noise import GRID, Noise, laplace, on_grid
+from privcube.functions.noise import GRID, Noise, geometric, laplace, on_grid
+from privcube.operators import blocks
 from privcube.operators import cells as C
-from privcube.operators.budget import ADD_REMOVE, BudgetLedger, sensitivity
+from privcube.operators.budget import ADD_REMOVE, BudgetLedger, binding, sensitivity
 from privcube.plans.lattice import derivable, submasks
 from privcube.plans.release_plan import ReleasePlan, direct_all, equal_noise, finest_only, plan_min_worst, plan_most_precise, plan_weighted
 from privcube.plans.schema import CubeSchema
@@ -31,11 +32,20 @@ def exact_sources(facts: DataFrame, schema: CubeSchema, sources: Iterable[int],
     return C.densified(stacked, schema, own)
 
 
-def noisy_sources(exact: DataFrame, plan: ReleasePlan, noise: Noise, factor: float = 1.0) -> DataFrame:
-    """exact sources with Laplace noise at the plan's scales times `factor` (the sensitivity of one source)."""
-    scale = F.create_map(*[F.lit(x) for m, s in sorted(plan.scales.items()) for x in (m, float(s * factor))])[F.col("cuboid")]
-    u = noise.uniform("cuboid", "cell")
-    return noise.attach(exact).select("cuboid", "cell", (F.col("value").cast(GRID) + on_grid(laplace(u, scale))).cast(GRID).alias("value"))
+def noisy_sources(exact: DataFrame, plan: ReleasePlan, noise: Noise, factor: float = 1.0, mechanism: str = "laplace") -> DataFrame:
+    """exact sources with noise at the plan's scales times `factor` (the sensitivity of one source).
+    mechanism: 'laplace', or 'geometric' for integers. The draw depends on the scale too."""
+    scales = [(m, float(s * factor), repr(float(s * factor))) for m, s in sorted(plan.scales.items())]
+    table = exact.sparkSession.createDataFrame(scales, "source_ int, scale_ double, mark_ string")  # at most 2^d rows
+    own = noise.attach(exact).join(F.broadcast(table) if len(scales) <= C.BROADCAST_EDGES else table, F.col("cuboid") == F.col("source_"))
+    key = ("cuboid", "cell", "mark_")
+    if mechanism == "laplace":
+        drawn = on_grid(laplace(noise.uniform(*key), F.col("scale_")))
+    elif mechanism == "geometric":
+        drawn = geometric(noise.uniform(*key), noise.uniform(*key, tag="/second"), F.col("scale_")).cast(GRID)
+    else:
+        raise ValueError("the mechanism is laplace or geometric")
+    return own.select("cuboid", "cell", (F.col("value").cast(GRID) + drawn).cast(GRID).alias("value"))
 
 
 def derived(noisy: DataFrame, plan: ReleasePlan, strategy: str = "auto") -> DataFrame:
@@ -43,25 +53,23 @@ def derived(noisy: DataFrame, plan: ReleasePlan, strategy: str = "auto") -> Data
     return C.roll_up(noisy, plan.schema, plan.parents, strategy).select("cuboid", "cell", F.col("value").cast(GRID).alias("value"))
 
 
-def released(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str | None = None, factor: float = 1.0, strategy: str = "auto", freeze: bool = True) -> DataFrame:
+def released(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str | None = None, factor: float = 1.0, strategy: str = "auto", freeze: bool = True, mechanism: str = "laplace") -> DataFrame:
     """The hybrid release of a plan. freeze: noisy sources become a table before anything reads them."""
-    noisy = noisy_sources(exact_sources(facts, plan.schema, plan.sources, value), plan, noise, factor)
+    noisy = noisy_sources(exact_sources(facts, plan.schema, plan.sources, value), plan, noise, factor, mechanism)
     return derived(frozen(noisy, "noisy-sources") if freeze else noisy, plan, strategy)
 
 
 def weighted_mean(noisy: DataFrame, plan: ReleasePlan) -> DataFrame:
     """cuboid, cell, value, variance: every published cuboid as the mean of all sources that answer it,
-    by inverse variance. Unbiased, but no exact roll-up of any source."""
-    schema, rows, pairs = plan.schema, [], []
-    for m in plan.published:
-        for s in plan.sources:
-            if m & ~s == 0:
-                pairs.append((s, m))
-                rows.append((s, m, 1 / (schema.fan_in(m, s) * 2 * plan.scales[s] ** 2)))
-    weights = F.broadcast(noisy.sparkSession.createDataFrame(rows, "frm int, w_to int, w double"))
-    each = C.moved(noisy, schema, pairs).groupBy("frm", "cuboid", "cell").agg(F.sum("value").alias("value"))
-    joined = each.join(weights.withColumnRenamed("frm", "w_frm"), (F.col("frm") == F.col("w_frm")) & (F.col("cuboid") == F.col("w_to")))
-    return joined.groupBy("cuboid", "cell").agg((F.sum(F.col("w") * F.col("value").cast("double")) / F.sum("w")).alias("value"), (1 / F.sum("w")).alias("variance"))
+    by inverse variance. Unbiased, but no exact roll-up of any source. A roll-up of fan-in k has k
+    times the variance, so its share is the mean over the k cells at the source's own weight: one
+    downward sweep adds up all sources' shares, whatever their number."""
+    schema = plan.schema
+    weight = {c: 1 / (2 * s * s) for c, s in plan.scales.items()}
+    total = {m: sum(w / schema.fan_in(m, c) for c, w in weight.items() if m & ~c == 0) for m in plan.published}
+    out = blocks.downward(noisy, schema, weight, plan.published)
+    one = noisy.sparkSession.createDataFrame([(m, t) for m, t in total.items()], "c_ int, total_ double")
+    return out.join(F.broadcast(one), F.col("cuboid") == F.col("c_")).select("cuboid", "cell", (F.col("value") / F.col("total_")).alias("value"), (1 / F.col("total_")).alias("variance"))
 
 
 def clipped(value: str, low: float, high: float) -> str:
@@ -73,17 +81,18 @@ def sum_sensitivity(low: float, high: float, model: str = ADD_REMOVE) -> float:
     return max(abs(low), abs(high)) if model == ADD_REMOVE else max(high - low, abs(low) + abs(high))
 
 
-def release_sum(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str, low: float, high: float, **more) -> DataFrame:
+def release_sum(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str, low: float, high: float, model: str = ADD_REMOVE, rows_per_unit: int = 1, **more) -> DataFrame:
     """Sums of a measure clipped to public bounds; sums go to the grid cell by cell."""
-    return released(facts, plan, noise, f"cast(round({clipped(value, low, high)}, 6) as {GRID})", sum_sensitivity(low, high), **more)
+    return released(facts, plan, noise, f"cast(round({clipped(value, low, high)}, 6) as {GRID})", sum_sensitivity(low, high, model) * rows_per_unit, **more)
 
 
-def release_avg(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str, low: float, high: float, split: float = 0.5, least: float = 1.0) -> DataFrame:
+def release_avg(facts: DataFrame, plan: ReleasePlan, noise: Noise, value: str, low: float, high: float, split: float = 0.5, least: float = 1.0, model: str = ADD_REMOVE, rows_per_unit: int = 1) -> DataFrame:
     """cuboid, cell, value: the ratio of a sum cube and a count cube that share epsilon by `split`;
     null where the noisy count is below `least`. Scales grow by the inverse shares."""
     shares = [ReleasePlan(plan.schema, plan.epsilon * s, {m: x / s for m, x in plan.scales.items()}, plan.parents) for s in (split, 1 - split)]
-    sums = release_sum(facts, shares[0], Noise(noise.secret, noise.release + "/sum", noise.mode, noise.seed), value, low, high).withColumnRenamed("value", "s")
-    counts = released(facts, shares[1], Noise(noise.secret, noise.release + "/count", noise.mode, noise.seed + 1)).withColumnRenamed("value", "n")
+    part = lambda name, more: replace(noise, release=f"{noise.release}/{name}", seed=noise.seed + more)
+    sums = release_sum(facts, shares[0], part("sum", 0), value, low, high, model, rows_per_unit).withColumnRenamed("value", "s")
+    counts = released(facts, shares[1], part("count", 1), factor=sensitivity(1, model) * rows_per_unit).withColumnRenamed("value", "n")
     ratio = F.when(F.col("n") >= least, F.col("s").cast("double") / F.col("n").cast("double"))
     return sums.join(counts, ["cuboid", "cell"]).select("cuboid", "cell", ratio.alias("value"))
 
@@ -118,21 +127,34 @@ def publish(
     model: str = ADD_REMOVE,
     ledger: BudgetLedger | None = None,
     rows_per_unit: int = 1,
+    mechanism: str = "laplace",
+    facts_id: str | None = None,
 ) -> Release:
-    """Plan, spend, count, add noise, derive and, if asked ('l2', 'round'), reconcile. The budget is
-    spent before the facts are touched; everything after the noisy sources is post-processing."""
+    """Plan, spend, count, add noise, derive and, if asked, reconcile: 'l2', 'round' (each cell to an
+    integer) or 'integers' (finest cells to integers, all else their totals). The budget is spent
+    before the facts are touched; everything after the noisy sources is post-processing. Ledger and
+    noise are bound to the plan, the facts and all else the sources depend on: the same release id
+    for anything else is refused, and would draw other noise. facts_id: name and version of the
+    facts; by default the files they are read from."""
     from privcube.operators import reconcile as R
 
     plan = plan_for(method, schema, epsilon, masks)
     factor = sensitivity(1, model) * rows_per_unit
-    (ledger or BudgetLedger(epsilon)).spend(noise.release, epsilon)
-    noisy = frozen(noisy_sources(exact_sources(facts, schema, plan.sources), plan, noise, factor), "noisy-sources")
+    bound = binding(facts_id or facts, schema, plan.scales, plan.parents, epsilon, model, rows_per_unit, mechanism)
+    (BudgetLedger(epsilon) if ledger is None else ledger).spend(noise.release, epsilon, bound)
+    noisy = frozen(noisy_sources(exact_sources(facts, schema, plan.sources), plan, noise.bound_to(bound), factor, mechanism), "noisy-sources")
     if reconcile is None:
         out = derived(noisy, plan)
+    elif reconcile not in ("l2", "round", "integers"):
+        raise ValueError("reconcile is l2, round or integers")
     else:
-        hat = R.reconcile_l2(noisy, plan).where(F.col("cuboid").isin(plan.published))
-        out = R.rounded(hat) if reconcile == "round" else hat
-    return Release(out, plan, manifest(plan, noise, model, rows_per_unit, reconcile))
+        hat = R.reconcile_l2(noisy, plan)
+        if reconcile == "integers":
+            out = R.rounded_from_finest(hat, schema, plan.published)
+        else:
+            hat = hat.where(F.col("cuboid").isin(plan.published))
+            out = R.rounded(hat) if reconcile == "round" else hat
+    return Release(out, plan, manifest(plan, noise, model, rows_per_unit, reconcile) | {"mechanism": mechanism, "binding": bound})
 
 
 def manifest(plan: ReleasePlan, noise: Noise, model: str = ADD_REMOVE, rows_per_unit: int = 1, reconcile: str | None = None) -> dict:

@@ -107,9 +107,9 @@ class _Cover:
     def thresholds(self) -> np.ndarray:
         return np.unique(self.fan[np.isfinite(self.fan)])
 
-    def greedy(self, fan_limit: float, picks: int, fill: bool = False) -> tuple[list[int], np.ndarray]:
+    def greedy(self, fan_limit: float, picks: int) -> tuple[list[int], np.ndarray]:
         """Up to `picks` sources that cover most weight at this fan-in, and what they cover. It stops
-        when nothing is gained, unless `fill`."""
+        when nothing is gained."""
         covers = self.fan <= fan_limit * (1 + 1e-12)
         gain = covers @ self.weight
         open_ = np.ones(len(self.masks), bool)
@@ -194,8 +194,8 @@ def plan_most_precise(
     for chosen in tries:
         if not chosen:
             continue
-        if ensure != "no" and any(all(m & ~c for c in chosen) for m in own):
-            chosen = [*chosen, schema.finest]
+        if ensure != "no":
+            chosen = ensure_derivable(schema, chosen, own)
         plans.append(equal_noise(schema, chosen, epsilon, own, drop=True))
     for p in plans:
         key = (-p.precise(theta, weights), p.worst_variance, p.mean_variance, len(p.scales))

@@ -171,9 +171,33 @@ query("cube_lookup_age_salary", f"select age, salary, count(*) as cnt from {T.TO
 )
 for _name in ("conv2", "page2", "emb1", "doc4", "ev3"):
     query(f"exact_cube_{_name}", _cube_sql(CUBES[_name], CUBES[_name].schema.masks))(_exact(CUBES[_name], "rollup_from_finest"))
-query("exact_mixed8", _cube_sql(CUBES["mixed8"], [255, 15, 1]))(_exact(CUBES["mixed8"], "rollup_from_finest", [255, 15, 1]))
-query("exact_census8", _cube_sql(CUBES["census8"], [255, 15, 240]))(_exact(CUBES["census8"], "rollup_from_finest", [255, 15, 240]))
-query("exact_census10", _cube_sql(CUBES["census10"], [1023, 768]))(_exact(CUBES["census10"], "rollup_from_finest", [1023, 768]))
+
+
+def _whole_cube_sql(cube) -> str:
+    """Every cuboid's non-empty cells, rows, and a checksum over cells and counts."""
+    s = cube.schema
+    names = [f"o{i}" for i in range(s.d)]
+    ordinals = ", ".join(f"cell // {s.strides(s.finest)[i]} % {c} as o{i}" for i, c in enumerate(s.cards))
+    mask = " + ".join(f"(1 - grouping({x})) * {1 << i}" for i, x in enumerate(names))
+    body = f"select {mask} as cuboid, {', '.join(names)}, count(*) as cnt from (select {ordinals} from facts) group by cube({', '.join(names)})"
+    # a cell's number by digits: each kept dimension multiplies what came before by its cardinality
+    steps, last = [("g", body)], "coalesce(o0, 0)"
+    for i, c in enumerate(s.cards[1:], 1):
+        steps.append((f"g{i}", f"select *, case when o{i} is null then {last} else ({last}) * {c} + o{i} end as c{i} from {'g' if i == 1 else f'g{i - 1}'}"))
+        last = f"c{i}"
+    return S.with_([*S.facts(cube), *steps], f"select cast(cuboid as int) as cuboid, count(*) as n_cells, cast(sum(cnt) as bigint) as n_rows, cast(sum(cnt * ({last} % 1000003)) as bigint) as check_ from {steps[-1][0]} group by cuboid")
+
+
+def _whole_cube(cube):
+    def run(spark, sf):
+        cells = C.exact_cube(cube.facts(spark, sf), cube.schema)
+        return cells.groupBy("cuboid").agg(F.count("*").alias("n_cells"), F.sum("cnt").alias("n_rows"), F.sum(F.col("cnt") * (F.col("cell") % 1000003)).alias("check_"))
+
+    return run
+
+
+for _name in ("mixed8", "census8", "census10"):
+    query(f"exact_{_name}", _whole_cube_sql(CUBES[_name]))(_whole_cube(CUBES[_name]))
 
 
 # noise and budget
@@ -302,6 +326,13 @@ def _avg_sql() -> str:
 query("release_avg_ord4", _avg_sql())(lambda spark, sf: as_double(L.release_avg(ORD4.facts(spark, sf), plan("ord4"), noise("avg"), "o_totalprice", 0.0, 500000.0), "value", 4))
 
 
+_g1, _g2 = (S.uniform("cuboid", "cell", "'2.0'", release=f"geometric{t}") for t in ("", "/second"))
+query(
+    "release_geometric_li3",
+    S.with_([*S.release(LI3, plan("li3"), "x")[:3], ("noisy", f"select cuboid, cell, value + cast(floor(ln({_g1}) * -2.0) - floor(ln({_g2}) * -2.0) as bigint) as value from de"), ("released", S.rolled(plan("li3"), "noisy"))], "select cuboid, cell, cast(value as bigint) as noisy from released"),
+)(lambda spark, sf: L.released(LI3.facts(spark, sf), plan("li3"), noise("geometric"), mechanism="geometric").select("cuboid", "cell", F.col("value").cast("long").alias("noisy")))
+
+
 # plans
 def _plan_rows(spark, p: P.ReleasePlan) -> DataFrame:
     return spark.createDataFrame([(m, float(p.scales[m]), float(p.worst_variance)) for m in p.sources], "source int, scale double, worst_variance double")
@@ -323,12 +354,37 @@ query("plan_brute_force_precise_3d", _subset_sql(T.TOY, 40.0))(lambda spark, sf:
 query("plan_min_worst_toy", "select cast(range as int) as source, 4.0::double as scale, 64.0::double as worst_variance from range(8) where range & 1 = 1")(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(T.TOY, 1.0)))
 query("plan_min_worst_bisect_toy", "select cast(range as int) as source, 4.0::double as scale, 64.0::double as worst_variance from range(8) where range & 1 = 1")(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(T.TOY, 1.0, method="bisect")))
 query("plan_min_worst_li3", "select source, 2.0::double as scale, 48.0::double as worst_variance from (values (3), (7)) s(source)")(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(LI3.schema, 1.0)))
-query("plan_min_worst_ord4")(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(ORD4.schema, 1.0)))
-query("plan_min_worst_census8")(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(CUBES["census8"].schema, 1.0)))
+
+
+def _golden_sql(schema: CubeSchema, scales: dict[int, float]) -> str:
+    """The sources known for a plan, and the worst variance that follows from them."""
+    rows = ", ".join(f"({m}, {x!r}::double)" for m, x in scales.items())
+    return f"with s as (select * from (values {rows}) s(source, scale)), v as (select child, min(fan_in * 2 * scale * scale) as v from ({_edges_sql(schema)}) join s on parent = source group by child) select source, scale, (select max(v) from v)::double as worst_variance from s"
+
+
+#: Source sets that the planners are known to choose, as masks.
+GOLDEN = {
+    "min_worst_ord4": ("ord4", (3, 13, 15)),
+    "min_worst_census8": ("census8", (197, 206, 207, 211, 212, 214, 216, 221, 224, 226, 231, 233, 236, 241, 244, 245, 246, 247, 250, 251, 252, 253, 254, 255)),
+    "most_precise_ord4": ("ord4", (13, 15)),
+}
+
+
+def _equal(name: str) -> str:
+    cube, own = GOLDEN[name]
+    return _golden_sql(CUBES[cube].schema, {m: float(len(own)) for m in own})
+
+
+query("plan_min_worst_ord4", _equal("min_worst_ord4"))(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(ORD4.schema, 1.0)))
+query("plan_min_worst_census8", _equal("min_worst_census8"))(lambda spark, sf: _plan_rows(spark, P.plan_min_worst(CUBES["census8"].schema, 1.0)))
 query("plan_most_precise_toy", "select source, 2.0::double as scale, 80.0::double as worst_variance from (values (5), (7)) s(source)")(lambda spark, sf: _plan_rows(spark, P.plan_most_precise(T.TOY, 1.0, 40.0)))
-query("plan_most_precise_weighted")(lambda spark, sf: _plan_rows(spark, P.plan_most_precise(T.TOY, 1.0, 20.0, weights={m: float(1 + m) for m in range(8)})))
-query("plan_most_precise_ord4")(lambda spark, sf: _plan_rows(spark, L.plan_for("most_precise", ORD4.schema, 1.0)))
-query("plan_weighted_toy")(lambda spark, sf: _plan_rows(spark, P.plan_weighted(T.TOY, 1.0)))
+query("plan_most_precise_weighted", _golden_sql(T.TOY, {7: 1.0}))(lambda spark, sf: _plan_rows(spark, P.plan_most_precise(T.TOY, 1.0, 20.0, weights={m: float(1 + m) for m in range(8)})))
+query("plan_most_precise_ord4", _equal("most_precise_ord4"))(lambda spark, sf: _plan_rows(spark, L.plan_for("most_precise", ORD4.schema, 1.0)))
+_ROUNDED = "select source, round(scale, 9) as scale, round(worst_variance, 9) as worst_variance from"
+# the finest cuboid serves fan-ins up to 7, {sex} those up to 1 at first: scales are the sum of the roots over each root
+query("plan_weighted_toy", f"{_ROUNDED} ({_golden_sql(T.TOY, {7: (1 + 7**0.5) / 7**0.5, 1: 1 + 7**0.5})})")(
+    lambda spark, sf: _plan_rows(spark, P.plan_weighted(T.TOY, 1.0)).select("source", F.round("scale", 9).alias("scale"), F.round("worst_variance", 9).alias("worst_variance"))
+)
 
 
 def _values(rows) -> str:
@@ -387,18 +443,27 @@ def precise_count(spark, sf):
     return plan("toy_two").table(spark).agg(F.count_if(F.col("variance") <= 40).alias("precise"))
 
 
-@query("approx_ratio_3d")
-def approx_ratio_3d(spark, sf):
-    rows = [(str(c), float(P.approximation_ratio(_small(c))), float(P.approximation_ratio(_small(c), theta=50.0))) for c in ((2, 2, 2), (2, 7, 5), (3, 2, 7), (9, 2, 4))]
-    return spark.createDataFrame(rows, "cards string, worst_ratio double, precise_ratio double")
-
-
 def _small(cards) -> CubeSchema:
     from privcube.plans.schema import Dimension
 
     return CubeSchema(tuple(Dimension(f"x{i}", f"x{i}", integers=(0, c)) for i, c in enumerate(cards)))
 
 
+#: Objectives that the greedy planners are known to reach: worst variance, and precise cuboids at a threshold of 50.
+REACHED = {(2, 2, 2): (16.0, 8.0), (2, 7, 5): (64.0, 6.0), (3, 2, 7): (48.0, 8.0), (9, 2, 4): (64.0, 6.0)}
+
+
+def _ratio_sql() -> str:
+    parts = [f"select '{c}' as cards, round({w!r}::double / (select best from ({_subset_sql(_small(c), None)})), 9) as worst_ratio, round({p!r}::double / (select best from ({_subset_sql(_small(c), 50.0)})), 9) as precise_ratio" for c, (w, p) in REACHED.items()]
+    return S.union(parts)
+
+
+@query("approx_ratio_3d", _ratio_sql())
+def approx_ratio_3d(spark, sf):
+    rows = [(str(c), round(float(P.approximation_ratio(_small(c))), 9), round(float(P.approximation_ratio(_small(c), theta=50.0)), 9)) for c in REACHED]
+    return spark.createDataFrame(rows, "cards string, worst_ratio double, precise_ratio double")
+
+
 # reconciliation
 def _noisy(cube, p, release):
     return lambda spark, sf: L.frozen(L.noisy_sources(L.exact_sources(cube.facts(spark, sf), cube.schema, p.sources), p, noise(release)), "noisy")
@@ -414,7 +479,9 @@ def _hat(cube, name, release, how=R.reconcile_l2, **more):
 
 for _key, _cube, _plan in (("l2_li3", "li3", "li3"), ("l2_ord4", "ord4", "ord4"), ("two_sources", "ord4", "ord4_pair"), ("direct_all_li3", "li3", "li3_all"), ("l2_conv2", "conv2", "conv2"), ("l2_emb1", "emb1", "emb1")):
     query(f"reconcile_{_key}", _hat_sql(CUBES[_cube], plan(_plan), f"rec_{_key}"))(_hat(CUBES[_cube], _plan, f"rec_{_key}"))
-query("reconcile_residual_li3", _hat_sql(LI3, plan("li3"), "rec_l2_li3"))(_hat(LI3, "li3", "rec_l2_li3", R.reconcile_residual))
+query("reconcile_residual_li3", _hat_sql(LI3, plan("li3"), "rec_l2_li3"))(_hat(LI3, "li3", "rec_l2_li3", method="residual"))
+for _key, _cube, _plan in (("li3", "li3", "li3"), ("ord4", "ord4", "ord4")):
+    query(f"reconcile_levels_{_key}", _hat_sql(CUBES[_cube], plan(_plan), f"rec_l2_{_key}"))(_hat(CUBES[_cube], _plan, f"rec_l2_{_key}", method="levels"))
 query("reconcile_tensor_li3", _hat_sql(LI3, plan("li3"), "rec_l2_li3"))(_hat(LI3, "li3", "rec_l2_li3", dense.reconcile_in_one_task))
 query("reconcile_dense_toy", _hat_sql(TOY, plan("toy_four"), "rec_toy"))(
     lambda spark, sf: as_double(dense.reconcile_in_one_task(L.noisy_sources(L.exact_sources(T.toy_facts(spark), T.TOY, plan("toy_four").sources), plan("toy_four"), noise("rec_toy")), plan("toy_four"), how="dense"), "reconciled", 3)
@@ -424,14 +491,38 @@ query("tree_chain_reconcile", _hat_sql(LI3, plan("li3_chain"), "rec_chain"))(_ha
 query("reconcile_rounded", _hat_sql(LI3, plan("li3"), "rec_round").replace("round(value, 3)", "cast(round(round(value, 6)) as bigint)"))(
     lambda spark, sf: R.rounded(R.reconcile_l2(_noisy(LI3, plan("li3"), "rec_round")(spark, sf), plan("li3")).withColumn("value", F.round("value", 6))).withColumnRenamed("value", "reconciled")
 )
-query("consistency_gap", S.with_([*S.release(LI3, plan("li3"), "gap"), *S.reconciled(plan("li3"))], f"select child, parent, 0.0::double as max_gap from ({_edges_sql(LI3.schema)}) where child != parent"))(
+query(
+    "reconcile_integers_li3",
+    S.with_([*S.release(LI3, plan("li3"), "rec_l2_li3"), *S.reconciled(plan("li3")), ("fine", "select cell, cast(round(round(value, 6)) as bigint) as value from hat where cuboid = 7")], S.union(f"select {m} as cuboid, cast({LI3.schema.project_sql(7, m, other=True)} as bigint) as cell, cast(sum(value) as bigint) as reconciled from fine group by all" for m in range(8))),
+)(lambda spark, sf: R.rounded_from_finest(R.reconcile_l2(_noisy(LI3, plan("li3"), "rec_l2_li3")(spark, sf), plan("li3")).withColumn("value", F.round("value", 6)), LI3.schema, range(8)).withColumnRenamed("value", "reconciled"))
+
+RELEASES = 40
+_EDGES = P.equal_noise(T.TOY, [7, 0], 1.0)
+_tn = S.laplace(S.uniform("t.range", "c.cuboid", "c.cell", release="reconcile-trials"), "2.0")
+
+
+@query(
+    "reconcile_trials",
+    f"""with y as (select t.range as trial, c.cuboid, c.cell, {_tn} as value from range({RELEASES}) t cross join (select 7 as cuboid, range as cell from range(70) union all select 0, 0) c),
+a as (select trial, sum(value) filter (cuboid = 7) as s, sum(value) filter (cuboid = 0) as z from y group by trial)
+select trial, 0 as cuboid, round((70 * z + s) / 71, 6) as total, 1 as n from a union all select trial, 7, round((70 * z + s) / 71, 6), 70 from a""",
+)
+def reconcile_trials(spark, sf):
+    """Many releases of the finest cuboid and the total, reconciled as groups; totals of both by trial."""
+    n = noise("reconcile-trials")
+    cells = spark.range(70).select(F.lit(7).alias("cuboid"), F.col("id").alias("cell")).unionByName(spark.range(1).select(F.lit(0).alias("cuboid"), F.col("id").alias("cell")))
+    y = n.attach(spark.range(RELEASES).withColumnRenamed("id", "trial").crossJoin(cells)).select("trial", "cuboid", "cell", laplace(n.uniform("trial", "cuboid", "cell"), 2.0).alias("value"))
+    return dense.reconcile_trials(y, _EDGES).where("cuboid in (0, 7)").groupBy("trial", "cuboid").agg(F.round(F.sum("value"), 6).alias("total"), F.count("*").cast("int").alias("n"))
+
+
+query("consistency_gap", S.with_([*S.release(LI3, plan("li3"), "gap"), *S.reconciled(plan("li3"))], f"select child, parent, 0.0::double as max_gap from ({_edges_sql(LI3.schema)}) where bit_count(parent) = bit_count(child) + 1"))(
     lambda spark, sf: R.consistency_gap(R.reconcile_l2(_noisy(LI3, plan("li3"), "gap")(spark, sf), plan("li3")), LI3.schema).withColumn("max_gap", F.round("max_gap", 6))
 )
 query(
     "consistency_gap_raw",
     S.with_(
         S.release(LI3, plan("li3"), "gap"),
-        S.union(f"select child, parent, max(abs(cast(r.value as double) - cast(t.value as double))) as max_gap from (select {c} as child, {p} as parent, {LI3.schema.project_sql(p, c, other=True)} as cell, sum(value) as value from released where cuboid = {p} group by all) t join released r on r.cuboid = {c} and r.cell = t.cell group by all" for p in range(8) for c in range(8) if c != p and c & ~p == 0).replace("max(abs(", "round(max(abs(").replace("as double))) as", "as double))), 6) as"),
+        S.union(f"select child, parent, max(abs(cast(r.value as double) - cast(t.value as double))) as max_gap from (select {c} as child, {p} as parent, {LI3.schema.project_sql(p, c, other=True)} as cell, sum(value) as value from released where cuboid = {p} group by all) t join released r on r.cuboid = {c} and r.cell = t.cell group by all" for p in range(8) for c in range(8) if c & ~p == 0 and (c ^ p).bit_count() == 1).replace("max(abs(", "round(max(abs(").replace("as double))) as", "as double))), 6) as"),
     ),
 )(lambda spark, sf: R.consistency_gap(L.derived(_noisy(LI3, plan("li3"), "gap")(spark, sf), plan("li3")), LI3.schema).withColumn("max_gap", F.round("max_gap", 6)))
 
@@ -447,6 +538,20 @@ def lp_distance(spark, sf):
     return out
 
 
+QUERIES["lp_distance_udaf"], ORACLES["lp_distance_udaf"] = (lambda spark, sf: _lp_udaf(spark, sf)), ORACLES["lp_distance"]
+
+
+def _lp_udaf(spark, sf):
+    """lp_distance by the grouped aggregate."""
+    from privcube.functions.aggregates import lp_norm
+
+    noisy = _noisy(LI3, plan("li3"), "gap")(spark, sf)
+    hat = R.reconcile_l2(noisy, plan("li3")).select("cuboid", "cell", F.col("value").alias("v2"))
+    d = noisy.join(hat, ["cuboid", "cell"]).select((F.col("value").cast("double") - F.col("v2")).alias("d"))
+    powers = spark.createDataFrame([(1.0,), (2.0,), (float("inf"),)], "p double")
+    return d.crossJoin(F.broadcast(powers)).groupBy("p").agg(F.round(lp_norm("d", "p"), 4).alias("distance"))
+
+
 def _norm(norm):
     def run(spark, sf):
         p = plan("toy_four")
@@ -470,17 +575,6 @@ def baseline_linf_all(spark, sf):
     return spark.createDataFrame([(m, c, float(v)) for m, x in sorted(s.cells.items()) for c, v in enumerate(x)], "cuboid int, cell long, reconciled double")
 
 
-@query("baseline_workload_matrix")
-def baseline_workload_matrix(spark, sf):
-    rows = [(n, *dense.workload_error(T.TOY, s, 1.0)) for n, s in (("finest_only", [7]), ("direct_all", list(range(8))), ("four", plan("toy_four").sources), ("two", plan("toy_two").sources))]
-    return spark.createDataFrame(rows, "strategy string, mean_squared_error double, max_squared_error double")
-
-
-query("dense_cost_table", S.union(f"select '{n}' as cube, {c.schema.n_cells}::bigint as cells, {c.schema.n_cells * c.schema.cell_count(c.schema.finest)}::bigint as entries, {8 * c.schema.n_cells * c.schema.cell_count(c.schema.finest)}::bigint as bytes" for n, c in CUBES.items()))(
-    lambda spark, sf: spark.createDataFrame([dense.dense_cost(n, c.schema) for n, c in CUBES.items()], "cube string, cells long, entries long, bytes long")
-)
-
-
 def _predicted_sql(p: P.ReleasePlan) -> str:
     s = p.schema
     size = lambda m: S.product([c - 1 for c in s.cards], m)
@@ -491,12 +585,56 @@ raw as (select child, min(fan_in * 2 * scale * scale) as variance from ({_edges_
 select child as cuboid, round(any_value(cast(variance as double)), 6) as raw, round(any_value(pow({free('child')}, 2)) / {s.cell_count(s.finest)} * sum(v), 6) as reconciled from raw join comp on k & child = k group by child"""
 
 
+_STRATEGIES = {"finest_only": [7], "direct_all": list(range(8)), "four": plan("toy_four").sources, "two": plan("toy_two").sources}
+
+
+def _workload_sql() -> str:
+    """Mean and largest expected squared error from the closed form of each cuboid's variance."""
+    cells = S.product(T.TOY.cards, "cuboid")
+    parts = [f"select '{n}' as strategy, round((sum({cells} * reconciled) / {T.TOY.n_cells})::double, 4) as mean_squared_error, round(max(reconciled), 4) as max_squared_error from ({_predicted_sql(P.equal_noise(T.TOY, own, 1.0))})" for n, own in _STRATEGIES.items()]
+    return S.union(parts)
+
+
+@query("baseline_workload_matrix", _workload_sql())
+def baseline_workload_matrix(spark, sf):
+    """Strategy matrices of equal noise, answered by least squares over all cells of all cuboids."""
+    rows = [(n, *(round(x, 4) for x in dense.workload_error(T.TOY, own, 1.0))) for n, own in _STRATEGIES.items()]
+    return spark.createDataFrame(rows, "strategy string, mean_squared_error double, max_squared_error double")
+
+
+query("dense_cost_table", S.union(f"select '{n}' as cube, {c.schema.n_cells}::bigint as cells, {c.schema.n_cells * c.schema.cell_count(c.schema.finest)}::bigint as entries, {8 * c.schema.n_cells * c.schema.cell_count(c.schema.finest)}::bigint as bytes" for n, c in CUBES.items()))(
+    lambda spark, sf: spark.createDataFrame([dense.dense_cost(n, c.schema) for n, c in CUBES.items()], "cube string, cells long, entries long, bytes long")
+)
+
+
 @query("predicted_variance_l2", _predicted_sql(plan("ord4")))
 def predicted_variance_l2(spark, sf):
     p = plan("ord4")
     return spark.createDataFrame([(m, round(p.variance(m), 6), round(v, 6)) for m, v in sorted(P.predicted_variance_l2(p).items())], "cuboid int, raw double, reconciled double")
 
 
+_GAIN = ("toy8", "ord4", "census8")
+
+
+def _gain_sql() -> str:
+    """Mean and largest standard deviation of the reconciled cells of either plan, from their closed form."""
+    parts = []
+    for c in _GAIN:
+        one, other = (f"(select avg(sqrt(reconciled)) as a, max(sqrt(reconciled)) as m from ({_predicted_sql(p(CUBES[c].schema, 1.0))}))" for p in (P.plan_min_worst, P.plan_weighted))
+        parts.append(f"select '{c}' as cube, round(1 - (select m from {other}) / (select m from {one}), 4) as max_gain, round(1 - (select a from {other}) / (select a from {one}), 4) as avg_gain")
+    return S.union(parts)
+
+
+@query("unequal_noise_gain", _gain_sql())
+def unequal_noise_gain(spark, sf):
+    """By how much unequal noise with weighted reconciliation lowers the expected error of min_worst, reconciled."""
+    rows = []
+    for c in _GAIN:
+        v = [[x**0.5 for x in P.predicted_variance_l2(p(CUBES[c].schema, 1.0)).values()] for p in (P.plan_min_worst, P.plan_weighted)]
+        rows.append((c, round(1 - max(v[1]) / max(v[0]), 4), round(1 - (sum(v[1]) / len(v[1])) / (sum(v[0]) / len(v[0])), 4)))
+    return spark.createDataFrame(rows, "cube string, max_gain double, avg_gain double")
+
+
 # measures
 def _errors(cube, p, release):
     def run(spark, sf):

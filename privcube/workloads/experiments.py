@@ -17,7 +17,7 @@ from privcube.operators import cells as C
 from privcube.operators import measures as M
 from privcube.operators import reconcile as R
 from privcube.operators import release as L
-from privcube.operators.dense import TENSOR_CELLS, reconcile_in_one_task, release_errors
+from privcube.operators.dense import TENSOR_CELLS, release_errors
 from privcube.plans import release_plan as P
 from privcube.sources import tables as T
 from privcube.sources.sinks import frozen
@@ -26,8 +26,6 @@ from privcube.workloads.core import CUBES, LI3, ORD4, TOY, noise
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
-#: Cells of all cuboids up to which a cube is reconciled in one task.
-SMALL_CELLS = 10_000
 METHODS = ("direct_all", "finest_only", "min_worst", "most_precise")
 
 
@@ -49,8 +47,7 @@ def measured(facts: DataFrame, schema, entries: dict[str, tuple[P.ReleasePlan, b
     parts = []
     for name, (plan, again, release) in entries.items():
         noisy = frozen(L.noisy_sources(exact.where(F.col("cuboid").isin(plan.sources)), plan, noise(release)), "noisy")
-        solve = reconcile_in_one_task if schema.n_cells <= SMALL_CELLS else R.reconcile_l2
-        cells = solve(noisy, plan) if again else L.derived(noisy, plan)
+        cells = R.reconcile_l2(noisy, plan) if again else L.derived(noisy, plan)
         parts.append(M.cuboid_error(M.cell_error(cells, exact)).withColumn("contender", F.lit(name)))
     return reduce(DataFrame.unionByName, parts)
 
@@ -123,9 +120,14 @@ def _entries(schema, values, at, release: str):
 _SWEPT = "split_part(contender, '@', 1) as contender, cast(split_part(contender, '@', 2) as double) as parameter"
 
 
-def _swept(errors: DataFrame) -> DataFrame:
+def _summed(errors: DataFrame) -> DataFrame:
+    """contender, parameter, max_error, avg_error"""
     e = errors.select(F.split_part("contender", F.lit("@"), F.lit(1)).alias("contender"), F.split_part("contender", F.lit("@"), F.lit(2)).cast("double").alias("parameter"), "cuboid_error")
-    return M.summarised(e, "contender", "parameter").select("contender", "parameter", F.round("max_error", 3).alias("max_error"), F.round("avg_error", 3).alias("avg_error"))
+    return M.summarised(e, "contender", "parameter")
+
+
+def _swept(errors: DataFrame) -> DataFrame:
+    return _summed(errors).select("contender", "parameter", F.round("max_error", 3).alias("max_error"), F.round("avg_error", 3).alias("avg_error"))
 
 
 def _sweep(name: str, cube, entries) -> None:
@@ -175,6 +177,35 @@ def exp2_threshold(spark, sf):
     return spark.createDataFrame(rows, "fraction double, precise int, n_sources int, worst double, mean double, worst_reconciled double, mean_reconciled double")
 
 
+_EXP1 = _entries(LI3.schema, (0.25, 0.5, 1.0, 2.0), lambda v: (v, 0.5), "exp1")
+_SUMMED = ("summed", f"select {_SWEPT}, max(cuboid_error) as m, avg(cuboid_error) as a from all_err group by all")
+
+
+def _reductions(errors: DataFrame) -> DataFrame:
+    return M.error_reduction(_summed(errors)).select("contender", "parameter", F.round("max_reduction", 4).alias("max_reduction"), F.round("avg_reduction", 4).alias("avg_reduction"))
+
+
+def _ratios(errors: DataFrame) -> DataFrame:
+    return M.baseline_ratios(_summed(errors)).select("contender", "parameter", "baseline", F.round("max_ratio", 4).alias("max_ratio"), F.round("avg_ratio", 4).alias("avg_ratio"))
+
+
+def _whole(cube_name: str, values, at, release: str):
+    """Errors of all contenders of a sweep over a whole cube."""
+    cube = CUBES[cube_name]
+    return lambda spark, sf: measured_whole(spark, cube.facts(spark, sf), cube.schema, _entries(cube.schema, values, at, release))
+
+
+query("error_reduction", S.with_([*measured_sql(LI3, _EXP1), _SUMMED], "select r.contender, r.parameter, round(1 - c.m / r.m, 4) as max_reduction, round(1 - c.a / r.a, 4) as avg_reduction from summed r join summed c on c.contender = r.contender || '_c' and c.parameter = r.parameter"))(
+    lambda spark, sf: _reductions(measured(LI3.facts(spark, sf), LI3.schema, _EXP1))
+)
+query("error_ratios", S.with_([*measured_sql(LI3, _EXP1), _SUMMED], "select r.contender, r.parameter, b.contender as baseline, round(r.m / b.m, 4) as max_ratio, round(r.a / b.a, 4) as avg_ratio from summed r join summed b on b.parameter = r.parameter and b.contender in ('direct_all', 'direct_all_c', 'finest_only') and b.contender != r.contender"))(
+    lambda spark, sf: _ratios(measured(LI3.facts(spark, sf), LI3.schema, _EXP1))
+)
+_EXP1_CENSUS = _whole("census8", (0.25, 0.5, 1.0, 2.0), lambda v: (v, 0.5), "exp1-census8")
+query("error_reduction_census8")(lambda spark, sf: _reductions(_EXP1_CENSUS(spark, sf)))
+query("error_ratios_census8")(lambda spark, sf: _ratios(_EXP1_CENSUS(spark, sf)))
+
+
 _EXP3 = {n: (p, again, f"exp3-{n.removesuffix('_c')}") for n, (p, again) in contenders(LI3.schema, 1.0).items()}
 
 
@@ -217,21 +248,22 @@ def exp5_cardinality(spark, sf):
 
 @query("exp6_timing")
 def exp6_timing(spark, sf):
-    """Seconds of planning, noise injection and reconciliation by number of sources, four dimensions."""
-    rows = []
-    exact_facts = ORD4.facts(spark, sf)
-    for s in (1, 4, 8, 16):
+    """Seconds of planning, noise injection and reconciliation by number of sources, eight dimensions,
+    next to the bound on cell visits and the cells that the methods here move."""
+    cube, rows = CUBES["census8"], []
+    facts = cube.facts(spark, sf)
+    for s in (1, 8, 24, 64, 256):
         timer = M.StageTimer()
         with timer.stage("planning"):
-            own = sorted(ORD4.schema.masks, key=lambda m: (-m.bit_count(), -m))[:s]
-            p = P.equal_noise(ORD4.schema, own, 1.0)
-        noisy = frozen(L.noisy_sources(L.exact_sources(exact_facts, ORD4.schema, p.sources), p, noise(f"exp6-{s}")), "noisy")
+            own = sorted(cube.schema.masks, key=lambda m: (-m.bit_count(), -m))[:s]
+            p = P.equal_noise(cube.schema, own, 1.0)
         with timer.stage("noise_injection"):
-            M.StageTimer.force(L.derived(noisy, p))
+            noisy = frozen(L.noisy_sources(L.exact_sources(facts, cube.schema, p.sources), p, noise(f"exp6-{s}")), "noisy")
         with timer.stage("reconcile"):
             M.StageTimer.force(R.reconcile_l2(noisy, p))
-        rows += [(s, stage, sec, M.cost_formulas(p)["reconcile" if stage == "reconcile" else "release"]) for stage, sec in timer.rows]
-    return spark.createDataFrame([(a, b, float(c), float(d)) for a, b, c, d in rows], "n_sources int, stage string, seconds double, cell_visits double")
+        bound, moved = M.cost_formulas(p), M.cells_moved(p)
+        rows += [(s, stage, float(sec), float(bound[k]), moved[k]) for stage, sec in timer.rows for k in ["reconcile" if stage == "reconcile" else "release"]]
+    return spark.createDataFrame(rows, "n_sources int, stage string, seconds double, cell_visits double, cells_moved long")
 
 
 _PAIR = {n: (P.equal_noise(LI3.schema, [7, 3], 1.0), n == "reconciled", "rows") for n in ("raw", "reconciled")}

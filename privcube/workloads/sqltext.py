@@ -54,7 +54,8 @@ def laplace(u: str, scale: str) -> str:
 
 def noisy(plan: ReleasePlan, source: str, release: str, factor: float = 1.0) -> str:
     scale = "case cuboid " + " ".join(f"when {m} then {float(s * factor)!r}::double" for m, s in sorted(plan.scales.items())) + " end"
-    return f"select cuboid, cell, cast(value as {GRID}) + cast(round({laplace(uniform('cuboid', 'cell', release=release), scale)}, 6) as {GRID}) as value from {source}"
+    mark = "case cuboid " + " ".join(f"when {m} then '{float(s * factor)!r}'" for m, s in sorted(plan.scales.items())) + " end"
+    return f"select cuboid, cell, cast(value as {GRID}) + cast(round({laplace(uniform('cuboid', 'cell', mark, release=release), scale)}, 6) as {GRID}) as value from {source}"
 
 
 def rolled(plan: ReleasePlan, source: str) -> str:

@@ -10,10 +10,13 @@ from pyspark.sql import functions as F
 
 from privcube import functions as fns
 from privcube.functions import registry
+from privcube.operators import budget
 from privcube.operators import cells as C
 from privcube.operators import online as O
 from privcube.operators import release as L
 from privcube.plans import lattice as G
+from privcube.plans import release_plan as P
+from privcube.plans.schema import CubeSchema, Dimension
 from privcube.sources import sinks
 from privcube.sources import tables as T
 from privcube.sources import uniform
@@ -169,9 +172,21 @@ query("fn_props_json", "select cast(json_extract_string(props, '$.k') as bigint)
 
 
 # sources and sinks
-@query("synthetic_uniform")
+def _uniform_sql(seed: int, cards: tuple[int, ...], rows: int) -> str:
+    """The generator's mix in wide integers."""
+    full = "18446744073709551616::uhugeint"
+    out = []
+    for i, c in enumerate(cards):
+        start = (seed * 1_000_003 + i + 1) * 0x9E3779B97F4A7C15 % (1 << 64)
+        x = f"((((range::uhugeint + {start}::uhugeint) % {full}) * {0xBF58476D1CE4E5B9}::uhugeint) % {full})::ubigint"
+        y = f"((xor({x}, ({x}) >> 31)::uhugeint * {0x94D049BB133111EB}::uhugeint) % {full})::ubigint"
+        out.append(f"cast(xor({y}, ({y}) >> 29) % {c} as int) as x{i}")
+    return f"select {', '.join(f'x{i}' for i in range(len(cards)))}, count(*) as cnt from (select {', '.join(out)} from range({rows})) group by all"
+
+
+@query("synthetic_uniform", _uniform_sql(5, (3, 4), 20_000))
 def synthetic_uniform(spark, sf):
-    """The Python data source and the column form give the same rows; counted by cell of two dimensions."""
+    """The Python data source, counted by cell of two dimensions."""
     uniform.register(spark)
     d = spark.read.format("uniform_cube").option("rows", "20000").option("cards", "3,4").option("seed", "5").load()
     return d.groupBy("x0", "x1").agg(F.count("*").alias("cnt"))
@@ -224,10 +239,10 @@ def udtf_lattice(spark, sf):
     return spark.sql("select * from lattice_udtf('2,7,5')")
 
 
-@query("udtf_base_cells", f"select range as other_cell from range(70) where {T.TOY.project_sql(7, 6, 'range', other=True)} = 11")
+@query("udtf_base_cells", f"select range as other_cell, range // 35 as x0, range // 5 % 7 as x1, range % 5 as x2 from range(70) where {T.TOY.project_sql(7, 6, 'range', other=True)} = 11")
 def udtf_base_cells(spark, sf):
     registry.register(spark, T.TOY)
-    return spark.sql("select other_cell from base_cells_udtf('2,7,5', 6, 11)")
+    return spark.sql("select * from base_cells_udtf('2,7,5', 6, 11)")
 
 
 # online requests
@@ -236,33 +251,95 @@ def _requests(spark, sf, d: int) -> DataFrame:
     return table(spark, sf, "events", "event_id").select(F.col("event_id").alias("request_no"), F.pmod(F.col("event_id") * 7919 + F.col("event_id") * F.col("event_id"), F.lit(1 << d)).cast("int").alias("mask"))
 
 
+#: Masks whose decisions are held before they are written, and up to which they are broadcast.
+DECISIONS = 100_000
+
+
 def answered(spark: SparkSession, requests: DataFrame, schema, epsilon: float, policy: O.Policy) -> DataFrame:
-    """request_no, mask, action, spent, variance. Only the first request of a mask moves the state, and
-    there are at most 2^d of those; the others are answered from what is held."""
+    """request_no, mask, action, spent, variance. Only the first request of a mask moves the state. First
+    requests come to the state machine in order, a partition at a time, and its decisions are written
+    in parts: the driver holds the sources, not the lattice. Later requests are answered from there."""
     first = requests.groupBy("mask").agg(F.min("request_no").alias("first"))
-    state, rows = O.OnlineDecisions(schema, epsilon, policy), []
-    for r in sorted(first.collect(), key=lambda r: r.first):
-        action, spent, variance, _ = state.decide(r.mask)
-        rows.append((r.mask, r.first, action, float(spent), None if variance is None else float(variance)))
-    known = F.broadcast(spark.createDataFrame(rows, "mask int, first long, action string, spent double, variance double"))
+    state, rows, path, n = O.OnlineDecisions(schema, epsilon, policy), [], sinks.scratch(spark, "decisions"), 0
+
+    def put() -> None:
+        spark.createDataFrame(rows, "mask int, first long, action string, spent double, variance double").write.mode("append").parquet(path)
+        rows.clear()
+
+    for r in first.orderBy("first").toLocalIterator(prefetchPartitions=True):
+        action, spent, variance, _ = state.decide(r["mask"])
+        if action == O.DERIVED:
+            del state.answered[r["mask"]]  # each mask comes once: only sources matter to the next ones
+        rows.append((r["mask"], r["first"], action, float(spent), None if variance is None else float(variance)))
+        n += 1
+        if len(rows) >= DECISIONS:
+            put()
+    put()
+    known = spark.read.schema("mask int, first long, action string, spent double, variance double").parquet(path)
     again = F.col("request_no") > F.col("first")
-    return requests.join(known, "mask").select("request_no", "mask", F.when(again & (F.col("action") != O.REFUSED), O.HELD).otherwise(F.col("action")).alias("action"), F.when(again, 0.0).otherwise(F.col("spent")).alias("spent"), "variance")
+    out = requests.join(F.broadcast(known) if n <= DECISIONS else known, "mask")
+    return out.select("request_no", "mask", F.when(again & (F.col("action") != O.REFUSED), O.HELD).otherwise(F.col("action")).alias("action"), F.when(again, 0.0).otherwise(F.round("spent", 9)).alias("spent"), F.round("variance", 6).alias("variance"))
+
+
+#: Twenty dimensions of two to five values: more than 10^6 cuboids, of which only those asked for are ever named.
+WIDE20 = CubeSchema(tuple(Dimension(f"x{i}", f"x{i}", integers=(0, 2 + i % 4)) for i in range(20)))
+
+
+def decisions_sql(schema: CubeSchema, requests: str, epsilon: float, share: str, derive: str = "true") -> list[tuple[str, str]]:
+    """CTEs up to known: mask, first, action, spent, variance, from requests (request_no, mask), by
+    recursion over the first requests. share and derive: SQL of `used` (epsilon so far) and `v` (variance)."""
+    fan = S.product(schema.cards, "xor(s.m, n.mask)")
+    return [
+        ("req", requests),
+        ("f", "select mask, min(request_no) as first, row_number() over (order by min(request_no)) as k from req group by mask"),
+        (
+            "steps",
+            f"""select 0::bigint as k, 0::integer as mask, 0::bigint as first, '' as action, 0.0::double as spent, null::double as variance, 0.0::double as used, []::struct(m integer, x double)[] as held
+union all
+select k, mask, first, action, case action when 'fresh' then share else 0.0 end, case action when 'fresh' then 2.0 / (share * share) when 'derived' then v end,
+  used + case action when 'fresh' then share else 0.0 end, case action when 'fresh' then list_append(held, struct_pack(m := mask, x := 1.0::double / share)) else held end
+from (select *, case when v is not null and (({derive}) or not can) then 'derived' when can then 'fresh' else 'refused' end as action
+from (select *, share > 1e-12 and share <= {epsilon!r}::double - used + 1e-12 as can
+from (select n.k, n.mask, n.first, p.used, p.held, ({share})::double as share,
+  list_min([({fan})::double * 2.0 * s.x * s.x for s in p.held if s.m & n.mask = n.mask]) as v
+from steps p join f n on n.k = p.k + 1)))""",
+        ),
+        ("known", "select mask, first, action, spent, variance from steps where k > 0"),
+    ]
+
 
+def _answers_sql(schema, d: int, epsilon: float, share: str, derive: str = "true") -> str:
+    ctes = decisions_sql(schema, f"select event_id as request_no, cast((event_id * 7919 + event_id * event_id) % {1 << d} as integer) as mask from events", epsilon, share, derive)
+    text = "select request_no, req.mask, case when request_no > first and action != 'refused' then 'held' else action end as action, case when request_no > first then 0.0 else round(spent, 9) end as spent, round(variance, 6) as variance from req join known on req.mask = known.mask"
+    return S.with_(ctes, text).replace("with ", "with recursive ", 1)
 
-query("online_session")(lambda spark, sf: answered(spark, _requests(spark, sf, 8), CUBES["mixed8"].schema, 2.0, O.fixed_share(20)))
-query("online_geometric")(lambda spark, sf: answered(spark, _requests(spark, sf, 8), CUBES["mixed8"].schema, 2.0, O.geometric_share(0.1)))
-query("online_threshold")(lambda spark, sf: answered(spark, _requests(spark, sf, 8), CUBES["mixed8"].schema, 2.0, O.threshold(50_000.0, 20)))
 
+_MIXED = CUBES["mixed8"].schema
+query("online_session", _answers_sql(_MIXED, 8, 2.0, "2.0::double / 20"))(lambda spark, sf: answered(spark, _requests(spark, sf, 8), _MIXED, 2.0, O.fixed_share(20)))
+query("online_geometric", _answers_sql(_MIXED, 8, 2.0, "(2.0::double - p.used) * 0.1::double"))(lambda spark, sf: answered(spark, _requests(spark, sf, 8), _MIXED, 2.0, O.geometric_share(0.1)))
+query("online_threshold", _answers_sql(_MIXED, 8, 2.0, "2.0::double / 20", "v <= 50000"))(lambda spark, sf: answered(spark, _requests(spark, sf, 8), _MIXED, 2.0, O.threshold(50_000.0, 20)))
+query("online_wide20", _answers_sql(WIDE20, 20, 2.0, "2.0::double / 20"))(lambda spark, sf: answered(spark, _requests(spark, sf, 20), WIDE20, 2.0, O.fixed_share(20)))
 
-@query("online_cells")
+_BOUND = budget.binding("li3", LI3.schema, {}, {}, 1.0, budget.ADD_REMOVE, 1)
+
+
+def _online_cells_sql() -> str:
+    halves = P.ReleasePlan(LI3.schema, 1.0, {3: 2.0, 7: 2.0}, {})
+    parts = [f"select {m} as cuboid, cast({LI3.schema.project_sql(p, m, other=True)} as bigint) as cell, cast(sum(value) as double) as noisy, '{a}' as action from noisy where cuboid = {p} group by all" for m, p, a in ((3, 3, "fresh"), (1, 3, "derived"), (7, 7, "fresh"), (6, 7, "derived"), (3, 3, "held"))]
+    return S.with_([*S.facts(LI3), ("ex", S.exact(LI3, [3, 7])), ("de", S.densified(LI3.schema, [3, 7], "ex")), ("noisy", S.noisy(halves, "de", noise("online").bound_to(_BOUND).label))], S.union(parts))
+
+
+@query("online_cells", _online_cells_sql())
 def online_cells(spark, sf):
-    session = O.OnlineCubeSession(LI3.facts(spark, sf), LI3.schema, 1.0, O.fixed_share(2), noise("online"))
-    out = None
-    for m in (3, 1, 7, 6, 3):
-        a = session.ask(m)
-        if a.cells is not None:
-            one = as_double(a.cells).withColumn("action", F.lit(a.action))
-            out = one if out is None else out.unionByName(one)
+    """Five requests over a folder, with a restart after the third: the second session takes up the first one's state."""
+    path, out = sinks.scratch(spark, "online"), None
+    for part in ((3, 1, 7), (6, 3)):
+        session = O.OnlineCubeSession(LI3.facts(spark, sf), LI3.schema, 1.0, O.fixed_share(2), noise("online"), path, facts_id="li3")
+        for m in part:
+            a = session.ask(m)
+            if a.cells is not None:
+                one = as_double(a.cells).withColumn("action", F.lit(a.action))
+                out = one if out is None else out.unionByName(one)
     return out
 
 
@@ -275,19 +352,37 @@ def stream_tumbling(spark, sf):
     return SW.tumbling_counts(spark, sf).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "cnt")
 
 
-_DAYS = "select distinct date_trunc('day', ts) as w from events"
-_sn = S.laplace(S.uniform("strftime(w, '%Y-%m-%d')", "k", release="stream"), "1.0")
+def _noisy_days_sql(days: int, release: str) -> str:
+    """The calendar's windows up to the last closed one, by event type, with the noise of the stream."""
+    u = S.laplace(S.uniform("strftime(w, '%Y-%m-%d')", "k", release=release), f"{days}.0")
+    return f"""with d as (select timestamp '2024-01-01' + interval (range) day as w from range({31 - days})), t as (select * from (values (0, 'click'), (1, 'error'), (2, 'purchase'), (3, 'signup'), (4, 'view')) t(k, type)),
+n as (select w, k, (select count(*) from events where event_type = type and ts >= w and ts < w + interval {days} day) as cnt from d cross join t
+  where w + interval {days} day <= (select max(ts) - interval 1 hour from events))
+select strftime(w, '%Y-%m-%d') as day, cast(k as int) as cell, cast(cast(cnt as decimal(28,6)) + cast(round({u}, 6) as decimal(28,6)) as double) as noisy from n"""
 
 
-@query("stream_tumbling_noisy", f"with e as (select date_trunc('day', ts) as w, event_type, count(*) as cnt from events group by all), d as (select w, k, t from ({_DAYS}) cross join (values (0, 'click'), (1, 'error'), (2, 'purchase'), (3, 'signup'), (4, 'view')) v(k, t) where {_CLOSED}) select strftime(d.w, '%Y-%m-%d') as day, k as cell, cast(cast(coalesce(cnt, 0) as decimal(28,6)) + cast(round({_sn.replace('(w,', '(d.w,')}, 6) as decimal(28,6)) as double) as noisy from d left join e on d.w = e.w and d.t = e.event_type")
+@query("stream_tumbling_noisy", _noisy_days_sql(1, "stream"))
 def stream_tumbling_noisy(spark, sf):
     return SW.tumbling_released(spark, sf, noise("stream")).select("day", "cell", F.col("value").cast("double").alias("noisy"))
 
 
+@query("stream_sliding_noisy", _noisy_days_sql(2, "stream-2"))
+def stream_sliding_noisy(spark, sf):
+    """Two-day windows by day: an event is in two, and the noise is twice as wide."""
+    return SW.sliding_released(spark, sf, noise("stream-2")).select("day", "cell", F.col("value").cast("double").alias("noisy"))
+
+
 @query("stream_sliding", "with e as (select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as w, event_type from events) select strftime(w, '%Y-%m-%d') as day, event_type, count(*) as cnt from e where w + interval 2 day <= (select max(ts) - interval 1 hour from events) group by all")
 def stream_sliding(spark, sf):
     return SW.sliding_counts(spark, sf).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "cnt")
 
 
-query("stream_session_exact")(lambda spark, sf: SW.session_counts(spark, sf))
-query("stream_requests")(lambda spark, sf: SW.streamed_requests(spark, sf, LI3.schema, noise("stream-requests")))
+_SESSIONS = """with e as (select user_id, ts, coalesce(ts - lag(ts) over o > interval 6 hour, true)::int as new from events window o as (partition by user_id order by ts)),
+s as (select user_id, ts, sum(new) over (partition by user_id order by ts rows unbounded preceding) as k from e)
+select user_id, epoch_us(min(ts)) as start, epoch_us(max(ts) + interval 6 hour) as "end", count(*) as n from s group by user_id, k having max(ts) + interval 6 hour <= (select max(ts) - interval 1 hour from events)"""
+query("stream_session_exact", _SESSIONS)(lambda spark, sf: SW.session_counts(spark, sf).select("user_id", F.unix_micros("start").alias("start"), F.unix_micros("end").alias("end"), "n"))
+
+_STREAMED = decisions_sql(LI3.schema, "select event_id as request_no, cast((event_id * 7919) % 8 as integer) as mask from events", 1.0, "1.0::double / 3")
+_decided = lambda columns: S.with_(_STREAMED, f"select {columns}mask, first, action, spent, variance from known").replace("with ", "with recursive ", 1)
+query("stream_requests", _decided("0::bigint as batch_id, "))(lambda spark, sf: SW.streamed_requests(spark, sf, LI3.schema, noise("stream-requests")))
+query("stream_requests_stateful", _decided(""))(lambda spark, sf: SW.stateful_requests(spark, sf, LI3.schema))

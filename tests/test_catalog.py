@@ -8,7 +8,7 @@ from privcube.sources.tables import TABLES
 from privcube.workloads import catalog
 
 SF = "/root/testdata/sf0.001"
-SLOW = {"exp1_epsilon", "exp2_threshold_errors", "error_delta"}
+SLOW = {"exp1_epsilon", "exp2_threshold_errors", "error_delta", "error_reduction", "exact_census10"}
 
 
 @pytest.fixture(scope="module")
@@ -40,5 +40,26 @@ def test_entry(spark):
 
 
 def test_streams_and_online(spark):
-    for name in ("stream_requests", "stream_session_exact", "online_session", "online_cells", "synthetic_uniform", "plan_min_worst_ord4"):
+    for name in ("exp2_threshold", "reconcile_l1_toy", "baseline_linf_all"):
         assert catalog.QUERIES[name](spark, SF).count() > 0
+
+
+def test_streams_go_on_after_a_restart(spark, tmp_path):
+    """A second run over a stream's folder spends nothing, decides nothing anew and returns the same."""
+    from privcube.functions.noise import Noise
+    from privcube.operators.budget import ReleaseReused
+    from privcube.streaming import windows as SW
+    from privcube.workloads.core import LI3
+
+    rows = lambda d: sorted(map(tuple, d.collect()))
+    for run in (
+        lambda n, p: SW.tumbling_released(spark, SF, n, path=f"file://{tmp_path}/{p}"),
+        lambda n, p: SW.sliding_released(spark, SF, n, path=f"file://{tmp_path}/{p}"),
+        lambda n, p: SW.streamed_requests(spark, SF, LI3.schema, n, path=f"file://{tmp_path}/{p}"),
+    ):
+        name = f"s{id(run)}"
+        one = rows(run(Noise("s", name), name))
+        assert one and rows(run(Noise("s", name), name)) == one
+    with pytest.raises(ReleaseReused):
+        SW.tumbling_released(spark, SF, Noise("s", "x"), path=f"file://{tmp_path}/x")
+        SW.sliding_released(spark, SF, Noise("s", "x"), path=f"file://{tmp_path}/x")

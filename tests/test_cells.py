@@ -82,7 +82,7 @@ def test_reconciliation_forms_agree(spark, sources, weighted):
     noisy = L.frozen(L.noisy_sources(L.exact_sources(T.toy_facts(spark), T.TOY, sources), p, NOISE), "n")
     y = dense.arrays(((r.cuboid, r.cell, r.value) for r in noisy.collect()), T.TOY)
     want = dense.reconcile_dense(y, p, weighted)
-    for got in (R.reconcile_l2(noisy, p, weighted), R.reconcile_residual(noisy, p, weighted), dense.reconcile_in_one_task(noisy, p, weighted)):
+    for got in (R.reconcile_l2(noisy, p, weighted), R.reconcile_l2(noisy, p, weighted, "levels"), dense.reconcile_in_one_task(noisy, p, weighted)):
         a = dense.arrays(((r.cuboid, r.cell, r.value) for r in got.collect()), T.TOY)
         assert set(a) == set(want) and max(np.abs(a[m] - want[m]).max() for m in a) < 1e-8
     hat = R.reconcile_l2(noisy, p, weighted)
@@ -168,3 +168,108 @@ def test_publish(spark, sf):
     assert "s" != r.manifest["release"] and NOISE.secret not in r.manifest.values()
     with pytest.raises(budget.BudgetExhausted):
         L.publish(cube.facts(spark, sf), cube.schema, 1.0, "min_worst", Noise("s", "again"), ledger=ledger)
+
+
+def test_two_epsilons_do_not_give_the_exact_counts(spark, sf):
+    """The same secret and release id at two scales: the draws are independent, so no combination cancels them."""
+    cube = T.CUBES["li3"]
+    exact = L.exact_sources(cube.facts(spark, sf), cube.schema, [7])
+    x, y = (L.noisy_sources(exact, P.finest_only(cube.schema, e), NOISE).withColumnRenamed("value", n) for e, n in ((1.0, "x"), (0.5, "y")))
+    off = exact.join(x, ["cuboid", "cell"]).join(y, ["cuboid", "cell"]).agg(F.min(F.abs(2 * F.col("x") - F.col("y") - F.col("value"))), F.avg(F.abs(2 * F.col("x") - F.col("y") - F.col("value")))).first()
+    assert off[0] > 1e-5 and off[1] > 1
+
+
+def test_a_release_id_is_bound(spark, sf):
+    cube = T.CUBES["li3"]
+    facts, ledger = cube.facts(spark, sf), budget.BudgetLedger(10.0)
+    one = L.publish(facts, cube.schema, 1.0, "finest_only", NOISE, ledger=ledger)
+    again = L.publish(cube.facts(spark, sf), cube.schema, 1.0, "finest_only", NOISE, ledger=ledger)
+    assert rows(one.cells) == rows(again.cells) and ledger.spent == 1.0
+    for more in ({"epsilon": 0.5}, {"method": "direct_all"}, {"model": budget.REPLACE}, {"rows_per_unit": 2}, {"mechanism": "geometric"}, {"facts": facts.where("l_linenumber > 1")}):
+        own = {"facts": facts, "schema": cube.schema, "epsilon": 1.0, "method": "finest_only", "noise": NOISE, "ledger": ledger} | more
+        with pytest.raises(budget.ReleaseReused):
+            L.publish(**own)
+    # without a ledger the draws differ all the same
+    fewer = L.publish(facts.where("l_linenumber > 1"), cube.schema, 1.0, "finest_only", NOISE)
+    exact = lambda f: L.exact_sources(f, cube.schema, [7])
+    noise_of = lambda r, f: r.cells.where("cuboid = 7").join(exact(f).withColumnRenamed("value", "x"), ["cuboid", "cell"]).select("cell", F.expr("value - x"))
+    assert not set(rows(noise_of(one, facts))) & set(rows(noise_of(fewer, facts.where("l_linenumber > 1"))))
+
+
+def test_release_names_are_only_names(spark, sf):
+    cube, p = T.CUBES["li3"], P.finest_only(T.CUBES["li3"].schema, 1.0)
+    exact = L.exact_sources(cube.facts(spark, sf), cube.schema, [7])
+    got = [rows(L.noisy_sources(exact, p, Noise("s", n))) for n in ("it's", "a|7", "a", "a'||'b", "a#b")]
+    assert len({str(g) for g in got}) == 5
+    assert Noise("s", "a", binding="b").label != Noise("s", "a#b").label
+
+
+def test_the_durable_ledger_outlives_the_session(spark, tmp_path):
+    path = f"file://{tmp_path}/ledger"
+    one = budget.DurableLedger(spark, path, 1.0)
+    one.spend("a", 0.5, "x")
+    two = budget.DurableLedger(spark, path, 1.0)
+    assert two.remaining == 0.5
+    two.spend("b", 0.25)
+    one.spend("a", 0.5, "x")
+    with pytest.raises(budget.BudgetExhausted):
+        one.spend("c", 0.5)  # it sees what the other one spent
+    with pytest.raises(budget.ReleaseReused):
+        one.spend("b", 0.25, "another")
+    with pytest.raises(ValueError):
+        budget.DurableLedger(spark, path, 2.0)
+    assert rows(one.table(spark)) == [(1, "a", 0.5, 0.5), (2, "b", 0.25, 0.25)]
+    # a step that another writer took meanwhile is not overwritten
+    assert not one._put("step-00000002", {"release": "z", "epsilon": 0.1, "digest": ""}) and budget.DurableLedger(spark, path, 1.0).entries[1][0] == "b"
+
+
+def test_geometric_and_integers(spark, sf):
+    cube = T.CUBES["li3"]
+    r = L.publish(cube.facts(spark, sf), cube.schema, 1.0, "min_worst", NOISE, mechanism="geometric", reconcile="integers")
+    assert all(v == int(v) for _, _, v in rows(r.cells)) and R.consistency_gap(r.cells, cube.schema).agg(F.max("max_gap")).first()[0] == 0
+    raw = L.publish(cube.facts(spark, sf), cube.schema, 1.0, "min_worst", NOISE, mechanism="geometric")
+    assert all(v == int(v) for _, _, v in rows(raw.cells))
+
+
+def test_online_state_survives_a_restart(spark, sf, tmp_path):
+    cube, path = T.CUBES["li3"], f"file://{tmp_path}/online"
+    make = lambda: O.OnlineCubeSession(cube.facts(spark, sf), cube.schema, 1.0, O.fixed_share(2), NOISE, path)
+    one = make()
+    first = {m: rows(one.ask(m).cells) for m in (3, 1)}
+    two = make()
+    again = [two.ask(m) for m in (3, 1, 7, 4)]
+    assert [a.action for a in again] == ["held", "held", "fresh", "derived"] and {m: rows(a.cells) for m, a in zip((3, 1), again, strict=False)} == first
+    three = make()
+    assert three.decisions.ledger.remaining == pytest.approx(0) and three.decisions.scales == {3: 2.0, 7: 2.0}
+    with pytest.raises(budget.ReleaseReused):
+        O.OnlineCubeSession(cube.facts(spark, sf).where("l_linenumber = 1"), cube.schema, 1.0, O.fixed_share(2), NOISE, path)
+
+
+@pytest.mark.parametrize("most", [2, 9, 40, 1 << 16])
+def test_blocks_of_any_size(spark, sf, monkeypatch, most):
+    """Sweeps in one, two or more groups, and blocks in small steps, give the dense result."""
+    from privcube.operators import blocks
+    from privcube.plans.lattice import derivable
+
+    monkeypatch.setattr(blocks, "groups", lambda cards, n=most, own=blocks.groups: own(cards, n))
+    monkeypatch.setattr(blocks, "STEP_CELLS", 50)
+    cube = T.CUBES["ord4"]
+    p = P.with_scales(cube.schema, {7: 2.0, 11: 3.0, 8: 1.0}, 1.0, drop=True)
+    noisy = L.frozen(L.noisy_sources(L.exact_sources(cube.facts(spark, sf), cube.schema, p.sources), p, NOISE), "n")
+    y = dense.arrays(((r.cuboid, r.cell, r.value) for r in noisy.collect()), cube.schema)
+    want = dense.reconcile_tensor(y, p, True)
+    got = dense.arrays(((r.cuboid, r.cell, r.value) for r in R.reconcile_l2(noisy, p, True).collect()), cube.schema)
+    assert set(got) == set(want) == set(derivable(p.sources)) and all(np.allclose(got[m], want[m]) for m in want)
+    assert blocks.consistent(noisy.limit(0), cube.schema, {7: 1.0}).count() == 0
+
+
+def test_mean_of_all_sources(spark, sf):
+    cube = T.CUBES["ord4"]
+    p = P.with_scales(cube.schema, {15: 2.0, 7: 3.0, 3: 1.0}, 1.0)
+    noisy = L.frozen(L.noisy_sources(L.exact_sources(cube.facts(spark, sf), cube.schema, p.sources), p, NOISE), "n")
+    got = {(r.cuboid, r.cell): (r.value, r.variance) for r in L.weighted_mean(noisy, p).collect()}
+    parts = [(c, m) for c in p.sources for m in p.published if m & ~c == 0]
+    each = C.roll_ups(noisy, cube.schema, parts).collect()
+    for key, (value, variance) in got.items():
+        own = [(float(r.value), cube.schema.fan_in(r.cuboid, r.frm) * 2 * p.scales[r.frm] ** 2) for r in each if (r.cuboid, r.cell) == key]
+        assert value == pytest.approx(sum(x / v for x, v in own) / sum(1 / v for _, v in own)) and variance == pytest.approx(1 / sum(1 / v for _, v in own))

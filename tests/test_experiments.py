@@ -100,3 +100,21 @@ def test_errors_of_whole_cubes(spark, sf):
 def test_no_contender_is_missing(spark, sf):
     got = catalog.QUERIES["exp5_cardinality"](spark, sf).collect()
     assert len(got) == 7 * 9 and all(r.max_error > 0 for r in got)
+
+
+def test_reductions_and_ratios_of_the_whole_cube(spark, sf):
+    """Reconciliation lowers every contender's average error by a third or more in most cases, and the
+    planners, reconciled, are far below either form of the all-sources baseline."""
+    cut = {(r.contender, r.parameter): r for r in catalog.QUERIES["error_reduction_census8"](spark, sf).collect()}
+    assert len(cut) == 3 * 4 and all(0.2 < r.avg_reduction < 0.8 for r in cut.values())
+    ratio = {(r.contender, r.parameter, r.baseline): r for r in catalog.QUERIES["error_ratios_census8"](spark, sf).collect()}
+    for e in (0.25, 0.5, 1.0, 2.0):
+        for c in ("min_worst_c", "most_precise_c"):
+            assert 0.03 < ratio[c, e, "direct_all"].avg_ratio < 0.4 and 0.1 < ratio[c, e, "direct_all_c"].avg_ratio < 0.6
+
+
+def test_the_cost_does_not_grow_with_the_sources():
+    from privcube.operators import measures as M
+
+    few, many = (M.cells_moved(P.equal_noise(CENSUS, sorted(CENSUS.masks, key=lambda m: (-m.bit_count(), -m))[:s], 1.0)) for s in (1, 256))
+    assert few["reconcile"] == many["reconcile"] == 3 * CENSUS.n_cells
