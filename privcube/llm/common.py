@@ -1,11 +1,9 @@
-"""Shared plumbing of the training-data operators: table access, the shared scratch folder,
-Arrow batches cut into pieces of bounded size."""
+"""Shared plumbing of the training-data operators: table access, tables in the shared folder, Arrow
+batches cut into pieces of bounded size."""
 
 from __future__ import annotations
 
 import ctypes
-import tempfile
-import uuid
 import zlib
 from collections import deque
 from collections.abc import Callable, Iterator
@@ -15,6 +13,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from privcube.sources.sinks import scratch, shared_dir  # noqa: F401
+
 #: Characters of text that one numpy step works on; bounds a Python worker's memory.
 CHUNK_CHARS = 1_000_000
 
@@ -23,28 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors and the driver share: spark.checkpoint.dir. A local temporary folder
-    is set only where that setting is missing and all of Spark is one process; a cluster without the
-    setting is an error."""
-    sc = spark.sparkContext
-    at = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if at:
-        if not sc.getCheckpointDir():
-            sc.setCheckpointDir(at)
-        return at.rstrip("/")
-    if not sc.getCheckpointDir():
-        if not sc.master.startswith("local[") and sc.master != "local":
-            raise RuntimeError("spark.checkpoint.dir must name a folder that the executors share")
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="privcube-"))
-    return sc.getCheckpointDir().rstrip("/")
-
-
-def scratch(spark: SparkSession, what: str) -> str:
-    """A fresh path for a table in the shared folder."""
-    return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
-
-
 def written(df: DataFrame, what: str) -> DataFrame:
     """df as a table in the shared folder: its lineage ends there and a lost executor loses nothing."""
     spark = df.sparkSession

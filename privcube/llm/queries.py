@@ -16,4 +16,4 @@ QUERIES = {
     "op9_decontamination": decontamination.op9_decontamination,
     "op10_chat_formatting": chat.op10_chat_formatting,
 }
-ORACLES: dict[str, str] = {"op1_quality_rules": quality_rules.OP1_SQL, "op4_secret_scan": secret_scan.OP4_SQL, "op5_token_counts": token_counts.OP5_SQL, "op10_chat_formatting": chat.OP10_SQL}
+ORACLES: dict[str, str] = {"op1_quality_rules": quality_rules.OP1_SQL, "op4_secret_scan": secret_scan.OP4_SQL, "op10_chat_formatting": chat.OP10_SQL}
