@@ -4,25 +4,31 @@ Set relations keep the work below all pairs:
 - equal sets are one class, represented by its least doc_id; only representatives are joined;
 - an inverted index holds each set's prefix in one global order of n-grams, frequent ones last
   (any order is right; frequencies only make lists short). Lists of up to LIGHT sets are walked in
-  blocks by size: sets out of reach in size are skipped as a block, and so are pairs whose places
-  in the prefix leave too little to share;
-- in longer lists sets are compared with a few pivots, if what they can share there is enough. A set linked with a pivot takes over the
-  pivot's group, so that only sets outside a list's largest group are still open; they become
-  pivots in turn, eight times as many each round, until none is open. So of any two sets of different
-  groups in a list at least one has been compared with all others: no link between groups is lost.
+  blocks of equal place in the prefix, by size: from sizes and places alone follows the range of
+  sizes that a set can be linked with in a block, and blocks without any are skipped as a whole;
+- in longer lists sets are compared with a few pivots, if what they can share there is enough. A set
+  linked with a pivot is answered by the pivot's group. Only sets outside a list's largest group are
+  still open: of two linked sets of different groups in a list at least one is;
+- open sets meet the others of their lists by signatures. Linked sets of sizes a, b differ in at most
+  D n-grams, so of D + 1 parts of the n-grams, dealt by hash, one holds the same of both. Sets that
+  agree in a part are candidates if the bits of their parity sketches allow so small a difference.
 Candidates are verified on the texts. Links go through alternating star contractions to groups.
+ngram_links gives all links, where a set's answers are derived from its pivot's.
 
 Words are runs of characters other than space and U+0009 to U+000D, A-Z in lower case. N-grams are
 64-bit mixes of 64-bit word hashes; classes of equal sets go by 128-bit keys.
 
 Edge cases: null texts and texts without words have the empty set and no links; with fewer words
 than n the whole sequence is the one n-gram; repeated rows each get a result, their doc_id's group;
-an empty table gives no rows; other columns are ignored.
+rows of one doc_id with different texts are one node; rows without a doc_id are counted under the
+least id of their class, or under none (null) if it has none, and link nothing by themselves; an
+empty table gives no rows; texts of any length are read whole; other columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -42,6 +48,8 @@ CACHE_WORDS = 150_000
 #: Representatives up to which their ids are broadcast to the texts; beyond it both are shuffled.
 BROADCAST_ROWS = 1_000_000
 SALTS = 16
+#: Sets of one signature that are worth a task of their own.
+SIGNATURE_ROWS = 4096
 #: Rows of links or entries that are worth a task of their own.
 ROWS_PER_TASK = 250_000
 _K = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)]
@@ -79,6 +87,13 @@ def set_key(grams: np.ndarray) -> tuple[int, int]:
     return int(d[0]), int(d[1])
 
 
+def sketch(grams: np.ndarray) -> np.ndarray:
+    """Parities of the n-grams in 128 places, as two integers: sets differ in at least as many n-grams as
+    their sketches in bits."""
+    odd = np.bincount(((grams >> np.uint64(50)) & np.uint64(127)).astype(np.int64), minlength=128) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
 def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     if not len(a) or not len(b):
         return False
@@ -96,12 +111,12 @@ def prefix_size(n: int, percent: int) -> int:
 
 
 def keyed(docs: DataFrame, n: int) -> DataFrame:
-    """Rows of two kinds: doc_id, n_shingles, k1, k2 for each document (keys null for the empty
-    set); gram, df for n-grams frequent among the sets that a task has counted."""
+    """Rows of two kinds: doc_id, n_shingles, k1, k2 and the sketch b0, b1 for each document (keys null
+    for the empty set); gram, df for n-grams frequent among the sets that a task has counted."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, seen, waiting, total = Words(), set(), [], 0
-        names = ["doc_id", "n_shingles", "k1", "k2", "gram", "df"]
+        names = ["doc_id", "n_shingles", "k1", "k2", "b0", "b1", "gram", "df"]
 
         def out(*columns):
             size = len(next(c for c in columns if c is not None))
@@ -110,27 +125,28 @@ def keyed(docs: DataFrame, n: int) -> DataFrame:
         def frequent():
             u, c = np.unique(np.concatenate(waiting), return_counts=True)
             often = c >= 2
-            return out(None, None, None, None, u[often].view(np.int64), c[often])
+            return out(*[None] * 6, u[often].view(np.int64), c[often])
 
         for batch in batches:
             for a, b in common.pieces(batch):
-                sizes, keys = [], []
+                sizes, keys, bits = [], [], []
                 for t in common.values(batch, "text", a, b):
                     g = gram_set(t, n, known)
                     sizes.append(len(g))
                     keys.append(key := set_key(g) if len(g) else (None, None))
+                    bits.append(sketch(g).tolist())
                     if len(g) and key not in seen:
                         seen.add(key)
                         waiting.append(g)
                         total += len(g)
-                yield out(common.values(batch, "doc_id", a, b), sizes, [k[0] for k in keys], [k[1] for k in keys], None, None)
+                yield out(common.values(batch, "doc_id", a, b), sizes, *zip(*keys, strict=True), *zip(*bits, strict=True), None, None)
                 if total > BLOCK_GRAMS:
                     yield frequent()
                     waiting, total, seen = [], 0, set()
         if waiting:
             yield frequent()
 
-    return common.map_arrow(common.doc_text(docs), run, "doc_id long, n_shingles long, k1 long, k2 long, gram long, df long")
+    return common.map_arrow(common.doc_text(docs), run, "doc_id long, n_shingles long, k1 long, k2 long, b0 long, b1 long, gram long, df long")
 
 
 def frequencies(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -184,21 +200,54 @@ def postings(docs: DataFrame, n: int, percent: int, frequent: tuple[np.ndarray,
     return common.map_arrow(common.doc_text(docs), run, "gram long, salt int, id long, size int, place int")
 
 
-def block_pairs(ids: np.ndarray, size: np.ndarray, place: np.ndarray, percent: int) -> tuple[np.ndarray, ...]:
-    """Pairs and their sizes of a list within reach of each other: for each set the block of sets of its size and
-    more ends at the first one too large; pairs whose places leave too little are left out."""
-    order = np.argsort(size, kind="stable")
-    ids, size, place = ids[order], size[order].astype(np.int64), place[order].astype(np.int64)
-    end = np.searchsorted(size, 100 * size // percent, "right")
-    n = np.maximum(0, end - np.arange(len(ids)) - 1)
-    i = np.repeat(np.arange(len(ids)), n)
-    j = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + i + 1
-    most = np.minimum(place[i], place[j]) + 1 + np.minimum(size[i] - place[i], size[j] - place[j]) - 1
-    ok = (most >= least_common(size[i] + size[j], percent)) & (ids[i] != ids[j])
-    i, j = i[ok], j[ok]
-    swap = ids[i] > ids[j]
-    i, j = np.where(swap, j, i), np.where(swap, i, j)
-    return ids[i], ids[j], size[i], size[j]
+#: Blocks that sets are held against in one step.
+STEP_BLOCKS = 250_000
+
+
+def block_pairs(lists: np.ndarray, ids: np.ndarray, size: np.ndarray, place: np.ndarray, percent: int) -> tuple[np.ndarray, ...]:
+    """Pairs a < b, and their sizes, that share an entry of one of the lists (numbered, in order) and are
+    within reach of each other there. Entries of a list with one place are a block, by size. For a set
+    of size s at place p, and a block at q, partners of size t from s on are
+    - not too large in all: percent * t <= 100 * s;
+    - not too large for what s has left: shared n-grams are at most min(p, q) before and s - p from here on;
+    - not too small for what they have left themselves: min(p, q) and t - q.
+    So they are a range of the block; blocks where it is empty are skipped, and no pair is made."""
+    order = np.lexsort((ids, size, place, lists))
+    lists, ids, size, place = lists[order], ids[order], size[order].astype(np.int64), place[order].astype(np.int64)
+    twice = np.zeros(len(ids), bool)
+    twice[1:] = (ids[1:] == ids[:-1]) & (lists[1:] == lists[:-1]) & (place[1:] == place[:-1])
+    if twice.any():
+        lists, ids, size, place = (x[~twice] for x in (lists, ids, size, place))
+    new_list = np.append(True, lists[1:] != lists[:-1])
+    new_block = new_list | np.append(True, place[1:] != place[:-1])
+    block, of_list = np.cumsum(new_block) - 1, np.cumsum(new_list) - 1
+    first, at = block[new_list], place[new_block]  # each list's first block, each block's place
+    blocks = np.diff(np.append(first, len(at)))
+    key = (block << 32) + size
+    per_set = blocks[of_list]
+    out, start, ends = [], 0, np.cumsum(per_set)
+    while start < len(ids):
+        end = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + STEP_BLOCKS, "right")))
+        n = per_set[start:end]
+        i = np.repeat(np.arange(start, end), n)
+        b = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + first[of_list[i]]
+        s, p, q = size[i], place[i], at[b]
+        before = np.minimum(p, q)
+        least = np.maximum(s, -(-(percent * s + (100 + percent) * (q - before)) // 100))
+        most = np.minimum(100 * s // percent, (100 + percent) * (before + s - p) // percent - s)
+        ok = least <= most
+        i, b, least, most = i[ok], b[ok], least[ok], most[ok]
+        low, high = np.searchsorted(key, (b << 32) + least), np.searchsorted(key, (b << 32) + most, "right")
+        n = np.maximum(0, high - low)
+        x = np.repeat(i, n)
+        y = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
+        ok = (ids[x] != ids[y]) & ((size[x] < size[y]) | (ids[x] < ids[y]))
+        x, y = x[ok], y[ok]
+        swap = ids[x] > ids[y]
+        x, y = np.where(swap, y, x), np.where(swap, x, y)
+        out.append((ids[x], ids[y], size[x], size[y]))
+        start = end
+    return tuple(np.concatenate(c) for c in zip(*out, strict=True)) if out else (np.empty(0, np.int64),) * 4
 
 
 def listed(entries: DataFrame, percent: int) -> DataFrame:
@@ -222,10 +271,13 @@ def listed(entries: DataFrame, percent: int) -> DataFrame:
                 gram, salt, ids, size, place = (np.concatenate(x) for x in zip(held, (gram, salt, ids, size, place), strict=True))
             cuts = np.flatnonzero((gram[1:] != gram[:-1]) | (salt[1:] != salt[:-1])) + 1
             starts, ends = np.append(0, cuts), np.append(cuts, len(gram))
-            found = []
-            several = np.flatnonzero((ends - starts > 1) | (salt[starts] > 0) | (starts == starts[-1]) | (starts == 0))
+            n = ends - starts
+            short = (n > 1) & (n <= LIGHT) & (salt[starts] == 0)
+            short[-1] = False  # it may go on
+            if long_list is not None:
+                short[0] &= (gram[0], salt[0]) != long_list
             held = None
-            for r in several.tolist():
+            for r in np.flatnonzero((salt[starts] > 0) | (n > LIGHT) | ((starts == 0) & ~short) | (ends == len(gram))).tolist():
                 s, e = starts[r], ends[r]
                 mark, last = (gram[s], salt[s]), e == len(gram)
                 if salt[s] > 0 or mark == long_list or e - s > LIGHT:
@@ -233,20 +285,19 @@ def listed(entries: DataFrame, percent: int) -> DataFrame:
                     if salt[s] > 0 or mark == long_list or len(u) > LIGHT:
                         long_list = mark
                         yield heavy(gram[s], u, size[s:e][first])
-                        continue
-                    if last:
+                    elif last:
                         held = tuple(x[s:e][first] for x in (gram, salt, ids, size, place))
-                        continue
-                    found.append(block_pairs(u, size[s:e][first], place[s:e][first], percent))
+                    else:
+                        short[r] = True  # few sets, several times each
                 elif last:
                     held = tuple(x[s:e] for x in (gram, salt, ids, size, place))
-                elif e - s > 1:
-                    found.append(block_pairs(ids[s:e], size[s:e], place[s:e], percent))
-            if found:
-                yield pairs(found)
+            own = np.repeat(short, n)
+            if own.any():
+                found = block_pairs(np.repeat(np.arange(len(starts)), n)[own], ids[own], size[own], place[own], percent)
+                if len(found[0]):
+                    yield pairs([found])
         if held is not None and len(held[0]) > 1:
-            u, first = np.unique(held[2], return_index=True)
-            yield pairs([block_pairs(u, held[3][first], held[4][first], percent)])
+            yield pairs([block_pairs(np.zeros(len(held[0]), np.int64), *held[2:], percent)])
 
     sorted_ = entries.repartition("gram", "salt").sortWithinPartitions("gram", "salt")
     return common.map_arrow(sorted_.select("gram", "salt", "id", "size", "place"), run, "a long, b long, gram long, size_a int, size_b int")
@@ -264,10 +315,18 @@ def promising(found: DataFrame, heavy: DataFrame, percent: int) -> DataFrame:
     return shared.where(most >= F.expr(_need_sql(percent)("size_a + size_b"))).select("a", "b")
 
 
+def plausible(pairs: DataFrame, representatives: DataFrame, percent: int) -> DataFrame:
+    """The pairs a, b whose sketches allow a link."""
+    for c in ("a", "b"):
+        own = representatives.select(F.col("k1").alias(f"k_{c}"), F.col("size").alias(f"size_{c}"), F.col("b0").alias(f"b0_{c}"), F.col("b1").alias(f"b1_{c}"))
+        pairs = pairs.join(own, F.col(c) == F.col(f"k_{c}"))
+    return pairs.where(f"bit_count(b0_a ^ b0_b) + bit_count(b1_a ^ b1_b) <= {100 - percent} * (size_a + size_b) div {100 + percent}").select("a", "b")
+
+
 def verified(docs: DataFrame, pairs: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
     """u, v (doc_ids of representatives, u > v) of the pairs that are linked, judged on the texts."""
     spark = docs.sparkSession
-    pairs = common.written(pairs, "join-pairs")
+    pairs = common.written(plausible(pairs, representatives, percent), "join-pairs")
     needed = common.written(
         pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct().join(representatives.select("k1", "rep"), F.col("k") == F.col("k1")).select("k", "rep"), "join-needed"
     )
@@ -350,50 +409,126 @@ def _need_sql(percent: int):
     return lambda total: f"(({percent} * ({total}) + {99 + percent}) div {100 + percent})"
 
 
+@cache
+def size_classes(percent: int) -> np.ndarray:
+    """Least sizes of classes such that linked sets are in one class or in two that follow each other."""
+    out = [1, 2]
+    while out[-1] < 1 << 40:
+        out.append(max(out[-1] + 1, 100 * (out[-1] - 1) // percent + 1))
+    return np.array(out, np.int64)
+
+
+def most_apart(total, percent: int):
+    """How many n-grams two linked sets of this size together have that the other lacks, at most."""
+    return (100 - percent) * total // (100 + percent)
+
+
+def signature_rows(grams: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Signatures of a set, and its parity sketch of 128 bits. A set of class c is in the pools c and c + 1,
+    so linked sets share one; in a pool all sets have the same number of parts, one more than any two
+    linked ones may differ in. A signature hashes pool, part and the n-grams in it, none included."""
+    classes = size_classes(percent)
+    c = int(np.searchsorted(classes, len(grams), "right")) - 1
+    mixed, out = (grams ^ (grams >> np.uint64(29))) * _K[2], []
+    for pool in (c, c + 1):
+        parts = int(most_apart(2 * (classes[pool + 1] - 1), percent)) + 1
+        part = ((grams >> np.uint64(7)) % np.uint64(parts)).astype(np.int64)
+        order = np.argsort(part, kind="stable")
+        first = np.flatnonzero(np.append(True, np.diff(part[order]) != 0))
+        sums = np.zeros(parts, np.uint64)
+        sums[part[order][first]] = np.add.reduceat(mixed[order], first)
+        h = sums ^ (np.arange(pool << 40, (pool << 40) + parts, dtype=np.uint64) * _K[0])
+        h = (h ^ (h >> np.uint64(31))) * _K[1]
+        out.append((h ^ (h >> np.uint64(33))) * _K[0])
+    return np.concatenate(out).view(np.int64), sketch(grams)
+
+
+def signatures(docs: DataFrame, needed: DataFrame, n: int, percent: int) -> DataFrame:
+    """sig, id, size, b0, b1 of the sets needed (k, rep): k is their id."""
+    few = needed.count() <= BROADCAST_ROWS
+    texts = common.doc_text(docs).join(F.broadcast(needed) if few else needed, F.col("doc_id") == F.col("rep")).select("k", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = Words()
+        for batch in batches:
+            for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 4):
+                parts = []
+                for k, t in zip(common.values(batch, "k", a, b), common.values(batch, "text", a, b), strict=True):
+                    g = gram_set(t, n, known)
+                    if len(g) and set_key(g)[0] == k:  # a doc_id may have other texts
+                        sig, bits = signature_rows(g, percent)
+                        parts.append((sig, np.full(len(sig), k), np.full(len(sig), len(g), np.int32), np.full(len(sig), bits[0]), np.full(len(sig), bits[1])))
+                if parts:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], ["sig", "id", "size", "b0", "b1"])
+
+    return common.map_arrow(texts, run, "sig long, id long, size int, b0 long, b1 long")
+
+
+def agreeing(docs: DataFrame, sets: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
+    """Pairs a < b of sets (id, group, open) of different groups, one of them open, that share a signature
+    and whose sketches allow a link. A signature of many sets is dealt to several tasks."""
+    spark = docs.sparkSession
+    needed = common.written(sets.join(representatives.select("k1", "rep"), F.col("id") == F.col("k1")).select(F.col("id").alias("k"), "rep"), "signature-needed")
+    rows = common.written(signatures(docs, needed, n, percent).dropDuplicates(["sig", "id"]).join(sets, "id"), "signatures")
+    counts = rows.groupBy("sig").agg(F.count("*").alias("n"), F.max("open").alias("any"), F.min("group").alias("low"), F.max("group").alias("high")).where("any and low != high")
+    own = rows.join(counts.select("sig", F.ceil(F.col("n") / SIGNATURE_ROWS).cast("int").alias("deal")), "sig")
+    left = own.withColumn("salt", F.pmod(F.xxhash64("id"), F.col("deal")).cast("int")).drop("deal")
+    right = own.where("open").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("deal") - 1))).drop("deal")
+    right = right.select("sig", "salt", *[F.col(c).alias(f"{c}_2") for c in ("id", "group", "size", "b0", "b1")])
+    apart = f"bit_count(b0 ^ b0_2) + bit_count(b1 ^ b1_2) <= {100 - percent} * (size + size_2) div {100 + percent}"
+    near = f"100 * least(size, size_2) >= {percent} * greatest(size, size_2)"
+    pairs = left.join(right, ["sig", "salt"]).where(f"group != group_2 and (not open or id < id_2) and {near} and {apart}")
+    out = common.written(pairs.select(F.least("id", "id_2").alias("a"), F.greatest("id", "id_2").alias("b")).distinct(), "signature-pairs")
+    for used in (needed, rows):
+        common.removed(spark, used)
+    return out
+
+
 def by_pivots(docs: DataFrame, heavy: DataFrame, links: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
     """links and those that the heavy lists (gram, id, size) hold between different groups. Pivots
-    are first the sets in most long lists: copies differ from their source by rare n-grams, so the
-    set with fewest of its own is the one that most are near to."""
+    are the sets in most long lists: copies differ from their source by rare n-grams, so the set with
+    fewest of its own is the one that most are near to."""
     rest, need = _rest_sql(percent), _need_sql(percent)
-    heavy, done = hopeful(heavy, percent).checkpoint(), None
+    heavy = hopeful(heavy, percent).checkpoint()
     k = tasks_for(heavy.count())
     heavy = heavy.coalesce(k)
     ids = heavy.select("id").distinct().coalesce(k)
     nodes = representatives.select(F.col("k1").alias("id"), F.col("rep").alias("node")).join(ids, "id", "left_semi").coalesce(k).checkpoint()
-    for r in range(64):
+
+    def open_entries(links: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """id, group of all sets; gram, id, held of the entries outside their list's largest group."""
         groups = components(links).withColumnRenamed("node", "n2")
-        named = nodes.join(groups, F.col("node") == F.col("n2"), "left").select("id", F.coalesce("component", "node").alias("group")).coalesce(k)
-        at = heavy.join(named, "id").select("gram", "id", "held", "group").coalesce(k).checkpoint()
+        named = nodes.join(groups, F.col("node") == F.col("n2"), "left").select("id", F.coalesce("component", "node").alias("group")).coalesce(k).checkpoint()
+        at = heavy.join(named, "id").select("gram", "id", "held", "group").coalesce(k)
         largest = at.groupBy("gram", "group").count().coalesce(k).groupBy("gram").agg(F.max_by("group", F.struct("count", "group")).alias("main")).coalesce(k)
-        open_ = at.join(largest, "gram").where("group != main").select("gram", "id", "held").coalesce(k)
-        if done is not None:
-            open_ = open_.join(done, ["gram", "id"], "left_anti").coalesce(k)
-        open_ = open_.checkpoint()
-        if open_.isEmpty():
-            return links
-        if r == 0:  # one list of each set first: after it most sets of the other lists are in one group
-            open_ = open_.join(open_.groupBy("id").agg(F.min("gram").alias("gram")).select("gram").distinct().coalesce(k), "gram", "left_semi").coalesce(k)
-            picks = [F.min(F.struct((-F.col("held")).alias("o"), F.xxhash64("id", F.lit(j)).alias("h"), F.col("id").alias("id")))["id"] for j in range(PIVOTS)]
-            chosen = open_.groupBy("gram").agg(F.array_distinct(F.array(*picks)).alias("pivots")).select("gram", F.explode("pivots").alias("id"))
-        else:  # eight times as many each round, about, and one at least
-            counts = open_.groupBy("gram").agg(F.count("*").alias("n"), F.min(F.struct(-F.col("held"), F.xxhash64("id"), F.col("id").alias("id")))["id"].alias("top")).coalesce(k)
-            chosen = open_.join(counts, "gram").where((F.col("id") == F.col("top")) | (F.pmod(F.xxhash64("id", F.lit(r)), F.col("n")) < PIVOTS << (3 * r))).select("gram", "id")
-        chosen = chosen.coalesce(k).checkpoint()
-        done = chosen if done is None else done.unionByName(chosen).coalesce(k).checkpoint()
-        own = heavy.select("id", F.col("size").alias("size_p"), F.col("held").alias("held_p")).distinct().coalesce(k)
-        salted = chosen.join(own, "id").select("gram", F.col("id").alias("pivot"), "size_p", "held_p", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")).coalesce(k)
-        reach = f"least(held, held_p) + {rest('greatest(size, size_p)')} >= {need('size + size_p')}"
-        pairs = (
-            heavy.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int"))
-            .join(salted, ["gram", "salt"])
-            .where(f"id != pivot and {reach}")
-            .select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b"))
-            .coalesce(k)
-            .distinct()
-            .coalesce(k)
-        )
-        links = links.unionByName(verified(docs, pairs, representatives, n, percent)).coalesce(max(k, 8)).distinct().checkpoint()
-    raise RuntimeError("pivot rounds grow and cannot go on that long")
+        return named, at.join(largest, "gram").where("group != main").select("gram", "id", "held").coalesce(k).checkpoint()
+
+    _, open_ = open_entries(links)
+    if open_.isEmpty():
+        return links
+    # one list of each set: with its pivots most sets of the other lists come into one group
+    first = open_.join(open_.groupBy("id").agg(F.min("gram").alias("gram")).select("gram").distinct().coalesce(k), "gram", "left_semi").coalesce(k)
+    picks = [F.min(F.struct((-F.col("held")).alias("o"), F.xxhash64("id", F.lit(j)).alias("h"), F.col("id").alias("id")))["id"] for j in range(PIVOTS)]
+    chosen = first.groupBy("gram").agg(F.array_distinct(F.array(*picks)).alias("pivots")).select("gram", F.explode("pivots").alias("id")).coalesce(k)
+    own = heavy.select("id", F.col("size").alias("size_p"), F.col("held").alias("held_p")).distinct().coalesce(k)
+    salted = chosen.join(own, "id").select("gram", F.col("id").alias("pivot"), "size_p", "held_p", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")).coalesce(k)
+    reach = f"least(held, held_p) + {rest('greatest(size, size_p)')} >= {need('size + size_p')}"
+    pairs = (
+        heavy.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int"))
+        .join(salted, ["gram", "salt"])
+        .where(f"id != pivot and {reach}")
+        .select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b"))
+        .coalesce(k)
+        .distinct()
+        .coalesce(k)
+    )
+    links = links.unionByName(verified(docs, pairs, representatives, n, percent)).coalesce(max(k, 8)).distinct().checkpoint()
+    named, open_ = open_entries(links)
+    if open_.isEmpty():
+        return links
+    at = heavy.join(open_.select("gram").distinct(), "gram", "left_semi").select("id").distinct()
+    sets = named.join(at, "id", "left_semi").join(open_.select("id").distinct().withColumn("open", F.lit(True)), "id", "left").select("id", "group", F.coalesce("open", F.lit(False)).alias("open")).coalesce(k).checkpoint()
+    return links.unionByName(verified(docs, agreeing(docs, sets, representatives, n, percent), representatives, n, percent)).coalesce(max(k, 8)).distinct().checkpoint()
 
 
 def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
@@ -401,8 +536,9 @@ def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     spark = docs.sparkSession
     common.shared_dir(spark)
     rows = common.written(keyed(docs, n), "join-sets")
-    sets = rows.where("gram is null").drop("gram", "df")
-    classes = sets.where("k1 is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
+    sets = rows.where("gram is null").drop("gram", "df", "b0", "b1")
+    same = [F.first(c).alias(n) for c, n in (("n_shingles", "size"), ("b0", "b0"), ("b1", "b1"))]
+    classes = rows.where("k1 is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), *same)
     entries = postings(docs, n, percent, frequencies(rows))
     found = common.written(listed(entries, percent), "join-lists")
     heavy = found.where("gram is not null").select("gram", F.col("a").alias("id"), F.col("size_a").alias("size")).distinct()
@@ -421,14 +557,15 @@ def joined(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
 
 
 def deduplicated(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
-    """docs, all columns, with one document of each group: that of the least doc_id. Of rows with one
-    doc_id one stays. Documents without words stay."""
+    """docs, all columns, with one document of each group: that of the least doc_id. Of equal rows of one
+    doc_id and text one stays; other texts under the same doc_id stay too. Documents without words
+    stay, and so do rows without a doc_id, which no other could be told from."""
     groups = common.written(joined(docs, n, percent).select(F.col("doc_id").alias("id_"), "component_id"), "join-groups")
     out = without(docs, groups.where("id_ != component_id").select("id_").distinct())
     several = common.written(groups.where("id_ = component_id").groupBy("id_").count().where("count > 1").select("id_"), "join-repeats")
     if several.isEmpty():
         return out
-    repeats = out.join(several, out["doc_id"] == several["id_"]).drop("id_").dropDuplicates(["doc_id"])
+    repeats = out.join(several, out["doc_id"] == several["id_"], "left_semi").dropDuplicates(["doc_id", "text"])
     return without(out, several).unionByName(repeats)
 
 
