@@ -5,14 +5,21 @@ Base kinds (email, ip, card, phone) come from fixed patterns with validators and
 Broader generators propose further, overlapping spans. Each proposal is a row of bucketed features;
 the counts of feature rows over all documents are a table of bounded size (at most the product of
 the buckets) and all that boosting needs, so the model is fitted on every proposal of the corpus.
-A proposal counts as personal data if a validated base span overlaps it, or if it meets its own
-generator's target in VALID: a check digit, a format or a range of numbers, for loose formats with
-a context word before it. Every generator has its own threshold: the least one with the wanted
-precision on documents that fitting left out, or on all where those hold no positive of its kind.
-Trees become nested conditions inside the query.
-
-Edge cases: null text counts as empty; repeated rows give repeated results; texts of any length
-are scanned whole; an empty table, or one without proposals, adds nothing; other columns are ignored.
+
+There are no labels of personal data. A proposal is a positive if a validated base span overlaps it,
+or if it meets its generator's target in TARGET. No feature says either of that: what makes a base
+span one (a plus sign, the base patterns) is hidden, so that a phone number without its prefix looks
+like one with it, and targets that join several facts are features only in part. Negatives are all
+other proposals, and for every positive two damaged twins: one glued to letters, one whose check
+fails. Twins only train.
+
+A proposal's score is calibrated for its generator by monotone regression on documents that fitting
+left out (on all, where those hold no positive of the kind). Selected are scores from halfway between
+the least one with a probability of at least PRECISION and the next one below. Trees become nested conditions inside the query.
+
+Edge cases: null text counts as empty; null ids are carried as they are; repeated rows give repeated
+results; texts of any length are scanned whole; an empty table, or one without proposals, adds
+nothing; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -70,43 +77,64 @@ def _mod97(t: str) -> str:
 
 _SHORTER = "regexp_replace(s.text, ' [A-Z0-9]{1,4}$', '')"
 #: Each generator's own target besides an overlapping base span.
-VALID = {
-    "mail_like": "s.text rlike '@[^@]*[\\\\p{L}0-9][.]\\\\p{L}{2,}'",
+TARGET = {
+    "mail_like": r"s.text rlike '^[\\p{L}0-9._%+-]+@[\\p{L}0-9-]+([.][\\p{L}0-9-]+)*[.]\\p{L}{2,24}[.,;:!?)]*$'",
     "local_phone": f"not s.text rlike '^[(]?000' and {_ALONE} and (s.text rlike '^[(][0-9]{{3}}[)]|^[0-9]{{3}}([-.])[0-9]{{3}}\\\\1' or {_context('phone')})",
-    "id_number": "not s.text rlike '^(000|666|9)|-00-|-0000$'",
+    "id_number": f"{_ALONE} and not s.text rlike '^(000|666|9)|-00-|-0000$'",
     "digit_run": f"{_ALONE} and (length({DIGITS}) between 9 and 15 and {_context('phone', 'number')} or length({DIGITS}) between 13 and 15 and {LUHN})",
     # an upper-case word after the number may have been taken with it
-    "bank_account": f"({_mod97('s.text')} or {_mod97(_SHORTER)})",
+    "bank_account": f"{_ALONE} and ({_mod97('s.text')} or {_mod97(_SHORTER)})",
 }
+#: What can be checked of a proposal by itself: check digits, ranges of numbers.
+CHECK = {
+    "mail_like": "s.text rlike '[.]'",
+    "local_phone": "s.text rlike '^[(]?[2-9][0-9]{2}[^0-9]+[2-9]'",
+    "id_number": "not s.text rlike '^(000|666|9)|-00-|-0000$'",
+    "digit_run": f"length({DIGITS}) between 13 and 19 and {LUHN}",
+    "bank_account": f"{_mod97('s.text')} or {_mod97(_SHORTER)}",
+}
+
+
+def _by_kind(of: dict[str, str]) -> str:
+    return f"coalesce(case s.kind {' '.join(f'when {spans.quoted(k)} then ({e})' for k, e in of.items())} end, false)"
+
+
+def _beside(c: str) -> str:
+    """0 no character, 1 blank, 2 letter or digit, 3 another."""
+    return f"case when {c} = '' then 0 when {c} rlike '[\\\\x00-\\\\x20]' then 1 when {c} rlike '[A-Za-z0-9]' then 2 else 3 end"
+
+
 #: Bucketed features of a proposal s in text; each value is a small integer.
 FEATURES = {
-    "digits": f"array_position(array(true), true) * (case when length({DIGITS}) < 7 then 0 when length({DIGITS}) < 10 then 1 when length({DIGITS}) = 10 then 2 when length({DIGITS}) < 16 then 3 when length({DIGITS}) = 16 then 4 when length({DIGITS}) < 20 then 5 else 6 end)",
+    "digits": f"case when length({DIGITS}) < 7 then 0 when length({DIGITS}) < 10 then 1 when length({DIGITS}) = 10 then 2 when length({DIGITS}) < 13 then 3 when length({DIGITS}) < 20 then 4 else 5 end",
     "marks": "least(3, length(regexp_replace(s.text, '[^ ().-]', '')))",
-    "plus": "int(contains(s.text, '+') or right(substring(text, greatest(1, s.start - 3), least(4, s.start)), 4) like '%+%')",
-    "before": "case when s.start = 0 then 0 when substring(text, s.start, 1) rlike '[\\\\x00-\\\\x20]' then 1 when substring(text, s.start, 1) rlike '[A-Za-z0-9]' then 2 else 3 end",
-    "after": "case when substring(text, s.end + 1, 1) = '' then 0 when substring(text, s.end + 1, 1) rlike '[\\\\x00-\\\\x20]' then 1 when substring(text, s.end + 1, 1) rlike '[A-Za-z0-9]' then 2 else 3 end",
-    "luhn": f"int(length({DIGITS}) > 12 and {LUHN})",
-    "domain": "int(s.text rlike '@[A-Za-z0-9-]+[.][A-Za-z0-9-]')",
+    "before": _beside("substring(text, s.start, if(s.start = 0, 0, 1))"),
+    "after": _beside("substring(text, s.end + 1, 1)"),
+    "checked": f"int({_by_kind(CHECK)})",
+    "dots": "least(2, length(regexp_replace(substring_index(s.text, '@', -1), '[^.]', '')))",
+    "tail": "least(4, length(regexp_extract(s.text, '([\\\\p{L}]*)[.,;:!?)]*$', 1)) div 2)",
     "size": "least(4, (s.end - s.start) div 6)",
-    "valid": "int(s.valid)",
-    "named": "int(lower(substring(text, greatest(1, s.start - 15), least(16, s.start))) rlike 'tel|phone|call|mail|card|account|iban|ssn')",
+    "named": f"int({_context('phone', 'number')})",
 }
-FEATURES["digits"] = FEATURES["digits"].removeprefix("array_position(array(true), true) * ")
+GLUED, UNCHECKED = {"before": 2, "after": 2}, {"checked": 0, "dots": 0, "tail": 0}
 #: Rounds of boosting, its rate, and the least precision that selects a proposal.
 ROUNDS, RATE, PRECISION = 24, 0.3, 0.98
 
 
+PROPOSALS = "array<struct<kind:string,start:int,end:int,known:boolean,target:boolean,x:array<int>>>"
+
+
 def found(docs: DataFrame, *more: str) -> DataFrame:
-    """doc_id, text, the columns of `more`, the base spans by kind, and proposals: (kind, start, end, text, known, valid)."""
+    """doc_id, the columns of `more`, the base spans by kind, and proposals: (kind, start, end, known,
+    target, x), x the features in order."""
     out = common.doc_text(docs, *more)
     for kind, (pattern, valid, test) in BASE.items():
         out = out.withColumn("s_", spans.matches("text", pattern, 0, test)).withColumn(kind, F.expr(f"filter(s_, s -> {valid})")).drop("s_")
     parts = [F.transform(spans.matches("text", pattern, 0, test), _named(kind)) for kind, (pattern, test) in WIDE.items()]
     base = f"concat({', '.join(BASE)})"
-    valid = f"coalesce(case s.kind {' '.join(f'when {spans.quoted(k)} then ({e})' for k, e in VALID.items())} end, false)"
-    return out.withColumn("wide", F.concat(*parts)).withColumn(
-        "proposals", F.expr(f"if(size(wide) = 0, array(), transform(wide, s -> struct(s.kind, s.start, s.end, s.text, exists({base}, b -> b.start < s.end and s.start < b.end) as known, {valid} as valid)))")
-    ).drop("wide")
+    row = f"struct(s.kind, s.start, s.end, exists({base}, b -> b.start < s.end and s.start < b.end) as known, {_by_kind(TARGET)} as target, array({', '.join(f'int({e})' for e in FEATURES.values())}) as x)"
+    out = out.withColumn("wide", F.concat(*parts)).withColumn("proposals", F.expr(f"if(size(wide) = 0, cast(array() as {PROPOSALS}), transform(wide, s -> {row}))"))
+    return out.select("doc_id", *more, *BASE, "proposals")
 
 
 def _named(kind: str):
@@ -115,10 +143,12 @@ def _named(kind: str):
 
 @dataclass
 class Trees:
-    """Sum of trees of depth two over the generator and FEATURES, and each kind's threshold on it."""
+    """Sum of trees of depth two over the generator and FEATURES, and by kind the steps of its
+    calibration: (score from which it holds, probability), and the score that is enough."""
 
     bias: float = 0.0
     trees: list = field(default_factory=list)
+    steps: dict[str, list[tuple[float, float]]] = field(default_factory=dict)
     thresholds: dict[str, float] = field(default_factory=dict)
 
     def score(self, x: np.ndarray) -> np.ndarray:
@@ -131,12 +161,10 @@ class Trees:
 
     def sql(self, kinds: list[str]) -> str:
         """The score of a proposal s, in SQL."""
-        names = [f"array_position(array({', '.join(map(spans.quoted, kinds))}), s.kind) - 1", *[f"({e})" for e in FEATURES.values()]]
-        used = sorted({f for (f, _), *leaves in self.trees for f in (f, leaves[0][0][0], leaves[1][0][0])})
-        inner = lambda leaf: f"if(x.f{leaf[0][0]} <= {leaf[0][1]}, {leaf[1]!r}D, {leaf[2]!r}D)"
-        terms = [f"if(x.f{f} <= {v}, {inner(a)}, {inner(b)})" for (f, v), a, b in self.trees]
-        values = ", ".join(f"{names[f]} as f{f}" for f in used) or "0 as none"
-        return f"aggregate(array(struct({values})), {self.bias!r}D, (a, x) -> a + {' + '.join(terms) or '0D'})"
+        kind = f"array_position(array({', '.join(map(spans.quoted, kinds))}), s.kind) - 1"
+        value = lambda f: f"s.x[{f - 1}]" if f else f"({kind})"
+        inner = lambda leaf: f"if({value(leaf[0][0])} <= {leaf[0][1]}, {leaf[1]!r}D, {leaf[2]!r}D)"
+        return " + ".join([f"{self.bias!r}D", *[f"if({value(f)} <= {v}, {inner(a)}, {inner(b)})" for (f, v), a, b in self.trees]])
 
 
 def boosted(x: np.ndarray, y: np.ndarray, n: np.ndarray, rounds: int = ROUNDS, rate: float = RATE) -> Trees:
@@ -171,33 +199,66 @@ def boosted(x: np.ndarray, y: np.ndarray, n: np.ndarray, rounds: int = ROUNDS, r
     return model
 
 
-def fit(proposals: DataFrame, precision: float = PRECISION) -> Trees:
-    """Trees from the proposals of all documents: those of the held-out fold only set the threshold."""
-    kinds = list(WIDE)
+def counted(proposals: DataFrame) -> np.ndarray:
+    """Rows of held out, kind, features, positives, all: one for each set of features."""
+    kinds = f"array({', '.join(map(spans.quoted, WIDE))})"
     rows = (
         proposals.where("size(proposals) > 0")
-        .select("text", common.held_out_column().alias("held"), F.explode("proposals").alias("s"))
-        .select("held", F.expr(f"int(array_position(array({', '.join(map(spans.quoted, kinds))}), s.kind) - 1)").alias("kind"), *[F.expr(f"int({e})").alias(k) for k, e in FEATURES.items()], F.expr("int(s.known or s.valid)").alias("positive"))
-        .groupBy("held", "kind", *FEATURES)
+        .select(common.held_out_column().alias("held"), F.explode("proposals").alias("s"))
+        .select(F.coalesce("held", F.lit(False)).alias("held"), F.expr(f"int(array_position({kinds}, s.kind) - 1)").alias("kind"), F.col("s.x").alias("x"), F.expr("int(s.known or s.target)").alias("positive"))
+        .groupBy("held", "kind", "x")
         .agg(F.sum("positive").alias("y"), F.count("*").alias("n"))
         .collect()
     )
-    if not rows:
+    return np.array(sorted((int(r["held"]), r["kind"], *r["x"], r["y"], r["n"]) for r in rows), float).reshape(-1, len(FEATURES) + 4)
+
+
+def twins(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Damaged copies of the positives, and how many of each: negatives."""
+    names, parts = ["kind", *FEATURES], []
+    for damage in (GLUED, UNCHECKED):
+        own = x[y > 0].copy()
+        for name, v in damage.items():
+            own[:, names.index(name)] = v
+        changed = (own != x[y > 0]).any(1)
+        parts.append((own[changed], y[y > 0][changed]))
+    return np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+
+
+def calibrated(score: np.ndarray, y: np.ndarray, n: np.ndarray) -> list[tuple[float, float]]:
+    """Steps (least score, probability) of the monotone regression of y / n on the score, by pooling."""
+    steps: list[list[float]] = []
+    for t in np.unique(score):
+        at = score == t
+        steps.append([float(t), float(y[at].sum()), float(n[at].sum())])
+        while len(steps) > 1 and steps[-2][1] * steps[-1][2] >= steps[-1][1] * steps[-2][2]:
+            last = steps.pop()
+            steps[-1][1] += last[1]
+            steps[-1][2] += last[2]
+    return [(t, p / k) for t, p, k in steps]
+
+
+def fit(proposals: DataFrame, precision: float = PRECISION) -> Trees:
+    """Trees from the proposals of all documents; those of the held-out fold only calibrate."""
+    table = counted(proposals)
+    if not len(table):
         return Trees()
-    table = np.array(sorted(tuple(int(v) for v in r) for r in rows), float)
     held, x, y, n = table[:, 0] == 1, table[:, 1:-2], table[:, -2], table[:, -1]
     if held.all() or not y[~held].sum():
         held[:] = False  # too few rows to leave some out
-    model = boosted(x[~held], y[~held], n[~held])
+    damaged, k = twins(x[~held], y[~held])
+    model = boosted(np.concatenate([x[~held], damaged]), np.concatenate([y[~held], np.zeros(len(k))]), np.concatenate([n[~held], k]))
     score = model.score(x)
-    for k, kind in enumerate(kinds):
-        own = x[:, 0] == k
+    for i, kind in enumerate(WIDE):
+        own = x[:, 0] == i
         judge = own & held if y[own & held].sum() else own
-        for t in np.unique(score[judge])[::-1]:
-            at = judge & (score >= t)
-            if y[at].sum() < precision * n[at].sum():
-                break
-            model.thresholds[kind] = float(t)
+        if judge.any():
+            model.steps[kind] = calibrated(score[judge], y[judge], n[judge])
+            enough = [t for t, p in model.steps[kind] if p >= precision]
+            if enough:
+                # halfway to the best score below: nothing was seen between
+                below = score[judge][score[judge] < min(enough)]
+                model.thresholds[kind] = float((min(enough) + below.max()) / 2) if len(below) else min(enough)
     return model
 
 
@@ -217,12 +278,12 @@ def selected(proposals: DataFrame, model: Trees) -> DataFrame:
 
 
 def detect(docs: DataFrame) -> DataFrame:
-    """doc_id, text, the base spans by kind, and added (kind, start, end)."""
-    proposals = found(docs)
+    """doc_id, the base spans by kind, and added (kind, start, end). Proposals are found once and kept as a table."""
+    proposals = common.written(found(docs), "pii-proposals")
     return selected(proposals, fit(proposals)).drop("proposals")
 
 
-def redacted_column() -> Column:
+def redacted_column(text: str = "text") -> Column:
     """text with each span as its kind in brackets; overlapping spans become one."""
     base = [F.transform(k, _place(k)) for k in BASE]
     every = F.array_sort(F.concat(*base, F.transform("added", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))))
@@ -231,11 +292,11 @@ def redacted_column() -> Column:
         F.struct(F.lit(0).alias("at"), F.lit("").alias("out")),
         lambda a, s: F.struct(
             F.greatest(a["at"], s["end"]).alias("at"),
-            F.when(s["start"] < a["at"], a["out"]).otherwise(F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, s["start"] - a["at"]), F.lit("["), F.upper(s["kind"]), F.lit("]"))).alias("out"),
+            F.when(s["start"] < a["at"], a["out"]).otherwise(F.concat(a["out"], F.substring(F.col(text), a["at"] + 1, s["start"] - a["at"]), F.lit("["), F.upper(s["kind"]), F.lit("]"))).alias("out"),
         ),
-        lambda a: F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, F.length("text"))),
+        lambda a: F.concat(a["out"], F.substring(F.col(text), a["at"] + 1, F.length(F.col(text)))),
     )
-    return F.when(F.size(every) == 0, F.col("text")).otherwise(walk)
+    return F.when(F.size(every) == 0, F.col(text)).otherwise(walk)
 
 
 def _place(kind: str):
@@ -244,9 +305,9 @@ def _place(kind: str):
 
 def redact(docs: DataFrame) -> DataFrame:
     """docs, all columns, with spans in text replaced and n_chars, if there is one, counted anew; null text stays null."""
-    whole = docs.select("doc_id", "text", F.struct(*[docs[c] for c in docs.columns]).alias("row_"))
-    proposals = found(whole, "row_")
-    out = selected(proposals, fit(proposals)).withColumn("clean_", F.when(F.col("row_.text").isNotNull(), redacted_column()))
+    whole = docs.select(F.col("doc_id"), F.col("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row_"))
+    proposals = common.written(found(whole, "row_"), "pii-proposals")
+    out = selected(proposals, fit(proposals)).withColumn("whole_", F.col("row_.text").cast("string")).withColumn("clean_", redacted_column("whole_"))
     new = {"text": F.col("clean_"), "n_chars": F.coalesce(F.length("clean_"), F.lit(0)).cast("long")}
     return out.select(*[new.get(c, F.col("row_")[c]).alias(c) for c in docs.columns])
 
