@@ -5,8 +5,12 @@ index keeps, in shards of bounded size, the documents of each trigram that some
 queries intersect and unite postings, and only candidates are verified by the expression itself.
 A rule without mandatory trigrams (long hexadecimal strings) scans every text.
 
-Edge cases: null text counts as empty and has no span; repeated rows give repeated results; very
-long texts are scanned whole; an empty table gives no rows; other columns are ignored.
+An index may be kept as a table and used again, by other rules too whose trigrams it holds.
+
+Edge cases: null text counts as empty and has no span; rows without a doc_id are in no posting and
+scanned whole by every rule; repeated rows give repeated results, and texts of one doc_id are
+candidates together; very long texts are scanned whole; an empty table gives no rows; other columns
+are ignored.
 """
 
 from __future__ import annotations
@@ -167,19 +171,26 @@ def _long_enough(found, least: int):
     return F.filter(found, lambda s: F.length(s["tail"]) >= least)
 
 
-def scan(docs: DataFrame, rules: list[Rule] = RULES) -> DataFrame:
-    """doc_id and, by kind, the array of spans (start, end, text, tail)."""
+def index_of(docs: DataFrame, rules: list[Rule] = RULES) -> DataFrame:
+    """The index that the rules' queries need, as a table in the shared folder."""
+    named = sorted(set().union(*(trigrams(q) for r in rules if (q := trigram_query(r.pattern)) is not True)))
+    shards = max(1, math.ceil(docs.count() / SHARD_DOCS))
+    return common.written(build_index(docs.where("doc_id is not null"), named, shards), "secret-index")
+
+
+def scan(docs: DataFrame, rules: list[Rule] = RULES, index: DataFrame | None = None) -> DataFrame:
+    """doc_id and, by kind, the array of spans (start, end, text, tail). index: one that was kept, over
+    the same documents, with the trigrams of these rules."""
     text = common.doc_text(docs)
     queries = {r.kind: q for r in rules if (q := trigram_query(r.pattern)) is not True}
     if queries:
-        shards = max(1, math.ceil(docs.count() / SHARD_DOCS))
-        found = common.written(candidates(build_index(docs, sorted(set().union(*map(trigrams, queries.values()))), shards), queries), "secret-candidates")
+        found = common.written(candidates(index_of(docs, rules) if index is None else index, queries), "secret-candidates")
         found = found.withColumnRenamed("doc_id", "candidate")
         few = found.count() <= BROADCAST_ROWS
         text = text.join(F.broadcast(found) if few else found, F.col("doc_id") == F.col("candidate"), "left")
     columns = []
     for r in rules:
-        test = f"array_contains(rules, '{r.kind}')" if r.kind in queries else "true"
+        test = f"doc_id is null or array_contains(rules, '{r.kind}')" if r.kind in queries else "true"
         found = spans.matches("text", r.pattern, r.group, f"coalesce({test}, false)")
         columns.append(_long_enough(found, r.least).alias(r.kind))
     return text.select("doc_id", *columns)

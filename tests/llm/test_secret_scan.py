@@ -60,3 +60,11 @@ def test_sql(spark, sf):
     for r in got:
         want = ",".join(f"{('assign', 'access', 'hex')[k]}:{a}:{b}" for a, k, b in base_spans(text[r[0]]))
         assert r[4] == hashlib.sha256(want.encode()).hexdigest()
+
+
+def test_null_ids_and_a_kept_index(spark):
+    rows = [(None, "password = hunter22"), (1, "password = hunter22"), (1, "nothing here"), (2, None), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    index = ss.index_of(docs)
+    for got in (ss.scan(docs), ss.scan(docs, index=index), ss.scan(docs, ss.RULES[:1], index)):
+        assert sorted(((r.doc_id, len(r["assign"])) for r in got.collect()), key=str) == sorted([(None, 1), (1, 1), (1, 0), (2, 0), (None, 0)], key=str)
