@@ -136,8 +136,9 @@ def read_back(c: Column) -> Column:
 
 
 def linear_trees(conversations: DataFrame) -> DataFrame:
-    """Conversations by turn as reply trees: each row answers the one before it."""
-    order = W.partitionBy("conv_id").orderBy("turn", "role", "text")
+    """Conversations by turn as reply trees: each row answers the one before it. Rows of one turn come
+    in the order of role and text, rows without a turn last; rows without a conv_id are one conversation."""
+    order = W.partitionBy("conv_id").orderBy(F.col("turn").asc_nulls_last(), F.coalesce("role", F.lit("")), F.coalesce("text", F.lit("")))
     return (
         conversations.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", "role", "text")
         .withColumn("id", F.row_number().over(order).cast("long"))
@@ -187,9 +188,9 @@ with rows_ as (
   select conv_id, turn, coalesce(role, '') as role, coalesce(text, '') as text from conversations
   union all select -7, 0, 'user', '{PROBE}' union all select -7, 1, 'assistant', '{PROBE}')
 select conv_id, count(*) as n_turns,
-  sha256(string_agg(role || chr(10) || text || chr(10), '' order by turn, role, text)) as turns_sha256,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' order by turn nulls last, role, text)) as turns_sha256,
   cast(coalesce(sum(case when role = 'assistant' then length(text) end), 0) as bigint) as loss_chars,
-  sha256(coalesce(string_agg(case when role = 'assistant' then text end, '' order by turn, role, text), '')) as loss_sha256,
+  sha256(coalesce(string_agg(case when role = 'assistant' then text end, '' order by turn nulls last, role, text), '')) as loss_sha256,
   cast(sum({len(HEAD) + len(COLON) + len(TAIL)} + length({_sql_escape("role", ESCAPES)}) + length({_sql_escape("text", TEXT_ESCAPES)})) as bigint) as formatted_chars
 from rows_ group by conv_id
 """

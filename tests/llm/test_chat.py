@@ -43,3 +43,33 @@ def test_sql(spark, sf):
     for x in (got, want):
         x.sort_values("conv_id", inplace=True)
     assert got.values.tolist() == want[list(got.columns)].values.tolist()
+
+
+def test_null_turns_come_last(spark):
+    rows = [(1, None, "user", "last"), (1, 5, "assistant", "second"), (1, 0, None, "first"), (1, None, "user", "later")]
+    got = chat.chat_digests(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").selectExpr("*", "1 as tree", "2 as id", "3 as score")).first()
+    assert got.n_turns == 4 and got.turns_sha256 == hashlib.sha256(b"\nfirst\nassistant\nsecond\nuser\nlast\nuser\nlater\n").hexdigest()
+
+
+def test_branches_rank_by_score(spark):
+    """Branching trees: paths against a walk in Python, ranked by score, equal scores by the leaf."""
+    import random
+
+    r, rows = random.Random(2), []
+    for tree in ("p", "q", "r"):
+        rows += [(tree, i, r.randrange(1, i) if i > 1 else None, r.choice(("user", "assistant")), f"t{i}", r.randrange(3)) for i in range(1, 40)]
+    m = spark.createDataFrame(rows, "tree string, id long, parent long, role string, text string, score long")
+    by = {(t, i): (p, s) for t, i, p, _, _, s in rows}
+    want = {}
+    for t, i in by:
+        if not any((t, i) == (u, p) for (u, _), (p, _) in by.items()):
+            path, at = [], i
+            while at is not None:
+                path.append(at)
+                at = by[t, at][0]
+            want[t, i] = (path[::-1], sum(by[t, k][1] for k in path))
+    got = chat.ranked(chat.reply_paths(m), m, best=3).collect()
+    for tree in ("p", "q", "r"):
+        order = sorted((leaf for t, leaf in want if t == tree), key=lambda k: (-want[tree, k][1], k))[:3]
+        assert [x.leaf for x in sorted((x for x in got if x.tree == tree), key=lambda x: x.branch)] == order
+    assert all([t.text for t in x.turns] == [f"t{i}" for i in want[x.tree, x.leaf][0]] for x in got)
