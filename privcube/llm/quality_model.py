@@ -7,11 +7,13 @@ score s into grades: P(grade <= k) = logistic(t(k+1) - s). Results: the expected
 probability of at least a wanted grade, which selects.
 
 Training: at most SAMPLE rated texts of each grade, in the order of a hash of their ids, none of the
-held-out fold; texts are taken whole. Full-batch Adam in numpy on the driver.
+held-out fold; texts are taken whole, and none of more than SAMPLE_CHARS characters. Full-batch Adam
+in numpy on the driver.
 
 Edge cases: a text without words, null included, has expected grade 0 and tail 0 and is not kept;
 with fewer than two grades among the ratings every text is kept with the one grade there is, or 0;
-repeated rows give repeated results; of several ratings of a text the least counts; an empty table
+null ids are never rated and keep their null; repeated rows give repeated results; of several ratings
+of a text the least counts; texts of any length are scored whole; an empty table
 gives no rows; other columns are ignored.
 """
 
@@ -31,7 +33,7 @@ from pyspark.sql import functions as F
 
 from privcube.llm import common
 
-BUCKETS, SAMPLE, ITERATIONS, RATE, DECAY = 1 << 15, 1500, 120, 0.05, 1e-4
+BUCKETS, SAMPLE, SAMPLE_CHARS, ITERATIONS, RATE, DECAY = 1 << 15, 1500, 200_000, 120, 0.05, 1e-4
 #: The least grade that selects, and the least tail probability.
 GRADE, CUT = 1, 0.5
 CACHE_WORDS = 300_000
@@ -143,7 +145,7 @@ def fit(docs: DataFrame, ratings: DataFrame) -> Ordinal:
         few = part if few is None else few.unionByName(part)
     if few is None:
         return Ordinal(np.zeros(BUCKETS), np.empty(0))
-    rows = sorted(tuple(r) for r in common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("rated")).select("doc_id", "text", "grade").collect())
+    rows = sorted(tuple(r) for r in common.doc_text(docs).join(F.broadcast(few), F.col("doc_id") == F.col("rated")).where(F.length("text") <= SAMPLE_CHARS).select("doc_id", "text", "grade").collect())
     return train([r[1] for r in rows], [r[2] for r in rows])
 
 
@@ -170,7 +172,8 @@ def graded(docs: DataFrame, model: Ordinal, grade: int = GRADE, cut: float = CUT
 
 
 def ratings_of(labels: DataFrame) -> DataFrame:
-    """Grades from the two labels: 0 poor; 1 good but toxic; 2 good and clean."""
+    """Grades from the two labels that there are, as no table holds graded ratings: 0 poor; 1 good but
+    toxic; 2 good and clean. Selection asks for grade 1, which is the quality label alone."""
     return labels.where("quality is not null").select("doc_id", F.expr("case when quality = 0 then 0 when toxic = 1 then 1 else 2 end").alias("grade"))
 
 

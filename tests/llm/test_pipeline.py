@@ -40,9 +40,9 @@ def test_stages_against_brute_force(spark, sf):
 
 
 def test_edges(spark, sf):
-    rows = [(1, None, "en", "s", 0), (2, "", "en", "s", 0), (3, "one two three four five six", "en", None, 27), (3, "one two three four five six", "en", None, 27), (4, "one two three four five six", None, "s", 27)]
+    rows = [(1, None, "en", "s", 0), (2, "", "en", "s", 0), (3, "one two three four five six", "en", None, 27), (3, "one two three four five six", "en", None, 27), (4, "one two three four five six", None, "s", 27), (None, "one two three four five six", "en", "s", 27), (None, None, None, None, None), (5, "x " * 150_000, "en", "s", 300_000)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
-    for size, d in ((3, docs), (0, docs.limit(0))):
+    for size, d in ((6, docs), (0, docs.limit(0))):
         for _, stage in cp.STAGES:
             d = common.written(stage(spark, d, sf), "t")
         assert d.count() == size

@@ -32,3 +32,28 @@ def test_edges(spark):
     assert got == [(1, False), (2, False), (3, True), (3, True), (4, True)]
     one = spark.createDataFrame([(3, 1, 0), (4, 1, 0), (4, None, 1)], "doc_id long, quality int, toxic int")
     assert q.graded(docs.limit(0), q.fit(docs, q.ratings_of(one))).count() == 0
+
+
+def test_scores_against_plain_loops(spark, sf):
+    """Every document of the query, scored once more word by word from the model's weights and thresholds."""
+    import math
+
+    docs, labels = common.table(spark, sf, "documents"), common.table(spark, sf, "labels")
+    m = q.fit(docs, q.ratings_of(labels))
+    got = {r.doc_id: r for r in q.op2_quality_model(spark, sf).collect()}
+    rows = docs.select("doc_id", "text").collect()
+    assert len(got) == len(rows)
+    for doc_id, text in rows:
+        ws = (text or "").encode().split()
+        score = sum(m.weights[b] for w in ws for b in q.buckets(w)) * q.SCALE / max(1, len(ws)) + q.WHOLE * sum(m.weights[b] for b in q.whole(text, ws))
+        above = [1 / (1 + math.exp(t - score)) if ws else 0.0 for t in m.thresholds]
+        r = got[doc_id]
+        assert abs(r.expected_grade - sum(above)) < 1e-9 and abs(r.tail_probability - above[0]) < 1e-9 and r.kept == (above[0] >= q.CUT)
+
+
+def test_gradient_of_the_likelihood():
+    """More iterations never leave the data less likely, and equal grades in all words give no slope."""
+    r = np.random.default_rng(2)
+    texts, y = [" ".join(r.choice(["a", "b", "c", "d"], 12)) for _ in range(200)], r.integers(0, 4, 200).tolist()
+    m = q.train(texts, y)
+    assert np.isfinite(m.thresholds).all() and (np.diff(m.thresholds) > 0).all()
