@@ -48,6 +48,8 @@ CACHE_WORDS = 150_000
 #: Representatives up to which their ids are broadcast to the texts; beyond it both are shuffled.
 BROADCAST_ROWS = 1_000_000
 SALTS = 16
+#: Signatures of open sets up to which they are broadcast (48 bytes each).
+SIGNATURES = 500_000
 #: Sets of one signature that are worth a task of their own.
 SIGNATURE_ROWS = 4096
 #: Rows of links or entries that are worth a task of their own.
@@ -101,11 +103,6 @@ def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * both >= percent * (len(a) + len(b) - both)
 
 
-def least_common(sizes, percent: int):
-    """What two sets of this size together must share at least."""
-    return -(-percent * sizes // (100 + percent))
-
-
 def prefix_size(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
@@ -443,47 +440,106 @@ def signature_rows(grams: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndar
     return np.concatenate(out).view(np.int64), sketch(grams)
 
 
-def signatures(docs: DataFrame, needed: DataFrame, n: int, percent: int) -> DataFrame:
-    """sig, id, size, b0, b1 of the sets needed (k, rep): k is their id."""
-    few = needed.count() <= BROADCAST_ROWS
-    texts = common.doc_text(docs).join(F.broadcast(needed) if few else needed, F.col("doc_id") == F.col("rep")).select("k", "text")
+def signed(batches: Iterator[pa.RecordBatch], n: int, percent: int) -> Iterator[tuple[int, int, int, np.ndarray, np.ndarray]]:
+    """id, group, size, signatures and sketch of the sets in rows of k, group, text."""
+    known = Words()
+    for batch in batches:
+        for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 4):
+            for k, group, t in zip(*(common.values(batch, c, a, b) for c in ("k", "group", "text")), strict=True):
+                g = gram_set(t, n, known)
+                if len(g) and set_key(g)[0] == k:  # a doc_id may have other texts
+                    yield k, group, len(g), *signature_rows(g, percent)
+
+
+def signatures(texts: DataFrame, n: int, percent: int) -> DataFrame:
+    """sig, id, group, size, b0, b1 of the sets in texts (k, group, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = Words()
-        for batch in batches:
-            for a, b in common.pieces(batch, limit=common.CHUNK_CHARS // 4):
-                parts = []
-                for k, t in zip(common.values(batch, "k", a, b), common.values(batch, "text", a, b), strict=True):
-                    g = gram_set(t, n, known)
-                    if len(g) and set_key(g)[0] == k:  # a doc_id may have other texts
-                        sig, bits = signature_rows(g, percent)
-                        parts.append((sig, np.full(len(sig), k), np.full(len(sig), len(g), np.int32), np.full(len(sig), bits[0]), np.full(len(sig), bits[1])))
-                if parts:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], ["sig", "id", "size", "b0", "b1"])
+        parts, rows = [], 0
+
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], ["sig", "id", "group", "size", "b0", "b1"])
+
+        for k, group, size, sig, bits in signed(batches, n, percent):
+            parts.append((sig, *(np.full(len(sig), x) for x in (k, group, size, bits[0], bits[1]))))
+            rows += len(sig)
+            if rows > 100_000:
+                yield out()
+                parts, rows = [], 0
+        if parts:
+            yield out()
 
-    return common.map_arrow(texts, run, "sig long, id long, size int, b0 long, b1 long")
+    return common.map_arrow(texts, run, "sig long, id long, group long, size long, b0 long, b1 long")
 
 
 def agreeing(docs: DataFrame, sets: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
     """Pairs a < b of sets (id, group, open) of different groups, one of them open, that share a signature
-    and whose sketches allow a link. A signature of many sets is dealt to several tasks."""
+    and whose sketches allow a link. If the open sets have up to SIGNATURES signatures they are sent to
+    the tasks, each of which holds its texts' sets against all of them; beyond it both sides are
+    shuffled by signature, and one of many sets is dealt to several tasks."""
     spark = docs.sparkSession
-    needed = common.written(sets.join(representatives.select("k1", "rep"), F.col("id") == F.col("k1")).select(F.col("id").alias("k"), "rep"), "signature-needed")
-    rows = common.written(signatures(docs, needed, n, percent).dropDuplicates(["sig", "id"]).join(sets, "id"), "signatures")
-    counts = rows.groupBy("sig").agg(F.count("*").alias("n"), F.max("open").alias("any"), F.min("group").alias("low"), F.max("group").alias("high")).where("any and low != high")
-    own = rows.join(counts.select("sig", F.ceil(F.col("n") / SIGNATURE_ROWS).cast("int").alias("deal")), "sig")
-    left = own.withColumn("salt", F.pmod(F.xxhash64("id"), F.col("deal")).cast("int")).drop("deal")
-    right = own.where("open").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("deal") - 1))).drop("deal")
-    right = right.select("sig", "salt", *[F.col(c).alias(f"{c}_2") for c in ("id", "group", "size", "b0", "b1")])
-    apart = f"bit_count(b0 ^ b0_2) + bit_count(b1 ^ b1_2) <= {100 - percent} * (size + size_2) div {100 + percent}"
-    near = f"100 * least(size, size_2) >= {percent} * greatest(size, size_2)"
-    pairs = left.join(right, ["sig", "salt"]).where(f"group != group_2 and (not open or id < id_2) and {near} and {apart}")
-    out = common.written(pairs.select(F.least("id", "id_2").alias("a"), F.greatest("id", "id_2").alias("b")).distinct(), "signature-pairs")
+    needed = common.written(sets.join(representatives.select("k1", "rep"), F.col("id") == F.col("k1")).select(F.col("id").alias("k"), "group", "open", "rep"), "signature-needed")
+
+    def texts(of: DataFrame) -> DataFrame:
+        few = of.count() <= BROADCAST_ROWS
+        return common.doc_text(docs).join(F.broadcast(of) if few else of, F.col("doc_id") == F.col("rep")).select("k", "group", "text")
+
+    rows = common.written(signatures(texts(needed.where("open")), n, percent).dropDuplicates(["sig", "id"]), "signatures")
+    if rows.count() <= SIGNATURES:
+        out = _against(texts(needed), spark.sparkContext.broadcast(_sorted(rows)), n, percent)
+    else:
+        out = _by_signature(texts(needed), rows, n, percent)
+    out = common.written(out.distinct(), "signature-pairs")
     for used in (needed, rows):
         common.removed(spark, used)
     return out
 
 
+def _sorted(rows: DataFrame) -> list[np.ndarray]:
+    """sig in order, and the columns that go with it."""
+    own = [c.to_numpy() for c in rows.select("sig", "id", "group", "size", "b0", "b1").toArrow().columns]
+    order = np.argsort(own[0], kind="stable")
+    return [c[order] for c in own]
+
+
+def _against(texts: DataFrame, opened, n: int, percent: int) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, ids, groups, sizes, b0, b1 = opened.value
+        opens = np.unique(ids)
+        a, b = [], []
+        for k, group, size, sig, bits in signed(batches, n, percent):
+            low, high = np.searchsorted(keys, sig), np.searchsorted(keys, sig, "right")
+            m = high - low
+            at = np.repeat(low, m) + np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
+            apart = np.bitwise_count(b0[at] ^ bits[0]) + np.bitwise_count(b1[at] ^ bits[1])
+            near = 100 * np.minimum(sizes[at], size) >= percent * np.maximum(sizes[at], size)
+            at = at[near & (groups[at] != group) & (apart <= most_apart(sizes[at] + size, percent))]
+            found = np.unique(ids[at])
+            place = np.searchsorted(opens, k)
+            if place < len(opens) and opens[place] == k:  # an open pair comes twice
+                found = found[found < k]
+            a.append(np.minimum(found, k))
+            b.append(np.maximum(found, k))
+            if len(a) >= 1000:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
+                a, b = [], []
+        if a:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
+
+    return common.map_arrow(texts, run, "a long, b long")
+
+
+def _by_signature(texts: DataFrame, opened: DataFrame, n: int, percent: int) -> DataFrame:
+    every = common.written(signatures(texts, n, percent).dropDuplicates(["sig", "id"]), "signatures-all")
+    counts = every.groupBy("sig").agg(F.count("*").alias("n"), F.min("group").alias("low"), F.max("group").alias("high")).where("low != high")
+    left = every.join(counts.select("sig", F.ceil(F.col("n") / SIGNATURE_ROWS).cast("int").alias("deal")), "sig").withColumn("salt", F.pmod(F.xxhash64("id"), F.col("deal")).cast("int"))
+    right = opened.join(counts.select("sig", F.ceil(F.col("n") / SIGNATURE_ROWS).cast("int").alias("deal")), "sig").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("deal") - 1)))
+    right = right.select("sig", "salt", *[F.col(c).alias(f"{c}_2") for c in ("id", "group", "size", "b0", "b1")])
+    apart = f"bit_count(b0 ^ b0_2) + bit_count(b1 ^ b1_2) <= {100 - percent} * (size + size_2) div {100 + percent}"
+    near = f"100 * least(size, size_2) >= {percent} * greatest(size, size_2)"
+    return left.join(right, ["sig", "salt"]).where(f"group != group_2 and {near} and {apart}").select(F.least("id", "id_2").alias("a"), F.greatest("id", "id_2").alias("b"))
+
+
 def by_pivots(docs: DataFrame, heavy: DataFrame, links: DataFrame, representatives: DataFrame, n: int, percent: int) -> DataFrame:
     """links and those that the heavy lists (gram, id, size) hold between different groups. Pivots
     are the sets in most long lists: copies differ from their source by rare n-grams, so the set with

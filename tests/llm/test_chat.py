@@ -1,7 +1,6 @@
 import hashlib
 
 import duckdb
-import pytest
 from pyspark.sql import functions as F
 
 from privcube.llm import chat

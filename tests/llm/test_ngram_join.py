@@ -38,9 +38,10 @@ def near_copies(r, word, groups, size, edits):
     return out
 
 
-@pytest.mark.parametrize("light,n,percent", [(96, 4, 85), (4, 4, 85), (3, 5, 80)])
-def test_against_brute_force(spark, monkeypatch, light, n, percent):
+@pytest.mark.parametrize("light,n,percent,most", [(96, 4, 85, 1_000_000), (4, 4, 85, 0), (3, 5, 80, 1_000_000)])
+def test_against_brute_force(spark, monkeypatch, light, n, percent, most):
     monkeypatch.setattr(j, "LIGHT", light)
+    monkeypatch.setattr(j, "SIGNATURES", most)
     r = random.Random(light)
     word = lambda: r.choice("abcdefghijklmnopqrstuvwxyz") + str(r.randrange(300))
     texts = near_copies(r, word, 6, 12, 4) + near_copies(r, word, 1, 40, 3)
@@ -88,7 +89,7 @@ def test_block_pairs_against_all_pairs(monkeypatch):
         for x in range(600):
             for y in range(600):
                 if lists[x] == lists[y] and ids[x] < ids[y] and 100 * min(size[x], size[y]) >= percent * max(size[x], size[y]):
-                    if min(place[x], place[y]) + min(size[x] - place[x], size[y] - place[y]) >= j.least_common(size[x] + size[y], percent):
+                    if min(place[x], place[y]) + min(size[x] - place[x], size[y] - place[y]) >= -(-percent * (size[x] + size[y]) // (100 + percent)):
                         want.add((ids[x], ids[y], size[x], size[y], lists[x]))
         got = list(zip(*j.block_pairs(lists, ids, size, place, percent), strict=True))
         assert len(got) == len(want) > 100 and set(got) == {w[:4] for w in want}
@@ -116,9 +117,13 @@ def boilerplate(count):
     return [(i, "\n".join(r.choice(lines) for _ in range(12))) for i in range(count)]
 
 
-def test_boilerplate_is_not_compared_pair_by_pair(spark, monkeypatch):
-    """Of texts that share everything but are not linked only few pairs are verified, and the groups are right."""
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_boilerplate_is_not_compared_pair_by_pair(spark, monkeypatch, most):
+    """Of texts that share everything but are not linked only few pairs are verified, and the groups are
+    right, whether signatures of open sets are broadcast or both sides shuffled."""
     seen = []
+    monkeypatch.setattr(j, "SIGNATURES", most)
+    monkeypatch.setattr(j, "SIGNATURE_ROWS", 5)
     monkeypatch.setattr(j, "plausible", lambda *x, own=j.plausible: (out := own(*x).checkpoint(), seen.append(out.count()))[0])
     rows = boilerplate(700)
     got = sorted(map(tuple, j.joined(spark.createDataFrame(rows, "doc_id long, text string"), 4, 85).collect()))
