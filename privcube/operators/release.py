@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import json
 from collections.abc import Iterable
 from dataclasses import dataclass, replace
@@ -14,7 +15,6 @@ from privcube.functions.noise import GRID, Noise, geometric, laplace, on_grid
 from privcube.operators import blocks
 from privcube.operators import cells as C
 from privcube.operators.budget import ADD_REMOVE, BudgetLedger, binding, sensitivity
-from privcube.plans.lattice import derivable, submasks
 from privcube.plans.release_plan import ReleasePlan, direct_all, equal_noise, finest_only, plan_min_worst, plan_most_precise, plan_weighted
 from privcube.plans.schema import CubeSchema
 from privcube.sources.sinks import frozen
@@ -159,8 +159,6 @@ def publish(
 
 def manifest(plan: ReleasePlan, noise: Noise, model: str = ADD_REMOVE, rows_per_unit: int = 1, reconcile: str | None = None) -> dict:
     """All that a reader of a release needs, and never the secret."""
-    import hashlib
-
     schema = [(x.name, x.expr, x.card) for x in plan.schema.dims]
     return {
         "release": noise.release, "noise": noise.mode, "epsilon": plan.epsilon, "neighbours": model, "rows_per_unit": rows_per_unit, "reconcile": reconcile,
@@ -170,14 +168,7 @@ def manifest(plan: ReleasePlan, noise: Noise, model: str = ADD_REMOVE, rows_per_
     }
 
 
-def not_derivable(plan: ReleasePlan) -> list[int]:
-    return sorted(set(plan.schema.masks) - set(derivable(plan.sources)))
-
-
 def prefix_chain(schema: CubeSchema, order: list[int] | None = None) -> list[int]:
     """Masks of a hierarchy: the first 0, 1, ... d dimensions of an order."""
     order = list(range(schema.d)) if order is None else order
     return [sum(1 << i for i in order[:k]) for k in range(schema.d + 1)]
-
-
-__all__ = ["Release", "publish", "released", "release_sum", "release_avg", "weighted_mean", "exact_sources", "noisy_sources", "derived", "equal_noise", "submasks"]

@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from functools import cache
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from privcube.functions.noise import Noise, geometric, laplace, uniform_sql, uniform_table
+from privcube.functions.noise import Noise, geometric, laplace, uniform_table
 from privcube.operators import budget, dense, measures
 from privcube.operators import cells as C
 from privcube.operators import reconcile as R
@@ -440,7 +440,7 @@ query("plan_cost_table", _cost_sql(200.0))(
 
 @query("precise_count", f"select count(*) filter (variance <= 40) as precise from (select child, min(fan_in * 8.0) as variance from ({_edges_sql(T.TOY)}) where parent in (5, 7) group by child)")
 def precise_count(spark, sf):
-    return plan("toy_two").table(spark).agg(F.count_if(F.col("variance") <= 40).alias("precise"))
+    return measures.precise_cuboids(measures.planned_variance(spark, plan("toy_two")), 40.0).agg(F.count("*").alias("precise"))
 
 
 def _small(cards) -> CubeSchema:

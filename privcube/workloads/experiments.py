@@ -22,7 +22,7 @@ from privcube.plans import release_plan as P
 from privcube.sources import tables as T
 from privcube.sources.sinks import frozen
 from privcube.workloads import sqltext as S
-from privcube.workloads.core import CUBES, LI3, ORD4, TOY, noise
+from privcube.workloads.core import CUBES, LI3, noise
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
