@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from privcube.operators.cells import BROADCAST_EDGES
+from privcube.operators.cells import BROADCAST_EDGES, tasks_for
 from privcube.plans.lattice import derivable
 from privcube.plans.schema import CubeSchema
 
@@ -116,7 +116,7 @@ def swept(rows: DataFrame, group: Group, step: Callable[[np.ndarray, np.ndarray]
     context, inner = group.columns()
     schema = group.schema
     names = ["cuboid", "cell", "value"] if decode else ["ext", "value"]
-    dealt = rows.select(F.expr(context).alias("context"), F.expr(inner).cast("int").alias("inner"), "value").repartition("context").sortWithinPartitions("context")
+    dealt = rows.select(F.expr(context).alias("context"), F.expr(inner).cast("int").alias("inner"), "value").repartition(tasks_for(schema.n_cells), "context").sortWithinPartitions("context")
 
     def solved(context: np.ndarray, inner: np.ndarray, value: np.ndarray) -> Iterator[pa.RecordBatch]:
         own, at = np.unique(context, return_inverse=True)

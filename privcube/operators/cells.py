@@ -20,6 +20,8 @@ from privcube.sources.sinks import frozen
 
 #: Cells that one row of a dense domain's first stage stands for.
 CHUNK = 1 << 16
+#: Cells of a task that makes or sweeps dense cells.
+TASK_CELLS = 1 << 19
 #: Edges up to which the edge table is broadcast: 3^13 rows of a few dozen bytes.
 BROADCAST_EDGES = 1_600_000
 #: Cells to be moved from which strategies are weighed, and levels become tables.
@@ -180,6 +182,10 @@ def family_steps(schema: CubeSchema, pairs: Iterable[tuple[int, int]]) -> list[t
     return steps
 
 
+def tasks_for(cells: int) -> int:
+    return max(1, -(-cells // TASK_CELLS))
+
+
 def dense_domain(spark: SparkSession, schema: CubeSchema, masks: Iterable[int]) -> DataFrame:
     """cuboid, cell of every cell of the cuboids, empty ones too: chunks first, then their cells, so
     that a cuboid of 10^9 cells is made by many tasks."""
@@ -187,8 +193,9 @@ def dense_domain(spark: SparkSession, schema: CubeSchema, masks: Iterable[int])
     rows = [(m, schema.cell_count(m)) for m in own]
     nodes = spark.createDataFrame(rows, "cuboid int, n long")
     chunks = nodes.select("cuboid", "n", F.explode(F.expr(f"sequence(0L, (n - 1) div {CHUNK})")).alias("chunk"))
-    if total_cells(schema, own) > 4 * CHUNK:
-        chunks = chunks.repartition("cuboid", "chunk")
+    if (tasks := tasks_for(total_cells(schema, own))) > 1:
+        # a number of tasks by cells: by the bytes of their chunks they would all be one
+        chunks = chunks.repartition(tasks, "cuboid", "chunk")
     return chunks.select("cuboid", F.explode(F.expr(f"sequence(chunk * {CHUNK}, least(n, (chunk + 1) * {CHUNK}) - 1)")).alias("cell"))
 
 
