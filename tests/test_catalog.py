@@ -63,3 +63,12 @@ def test_streams_go_on_after_a_restart(spark, tmp_path):
     with pytest.raises(ReleaseReused):
         SW.tumbling_released(spark, SF, Noise("s", "x"), path=f"file://{tmp_path}/x")
         SW.sliding_released(spark, SF, Noise("s", "x"), path=f"file://{tmp_path}/x")
+
+
+def test_two_sources_where_a_cell_is_halfway(spark):
+    """At sf0.01 a cell is 202.3885 and goes the reference's way."""
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"create view {t} as select * from '/root/testdata/sf0.01/{t}.parquet'")
+    got = catalog.QUERIES["reconcile_two_sources"](spark, "/root/testdata/sf0.01").select("cuboid", "cell", "reconciled").collect()
+    assert listed(map(tuple, got)) == listed(con.execute(f"select cuboid, cell, reconciled from ({catalog.ORACLES['reconcile_two_sources']})").fetchall())
