@@ -18,6 +18,7 @@ def bytes_read(spark) -> int:
 
 @pytest.mark.parametrize("name", [
     "approx_ratio_3d",
+    "base_cells_toy",
     "attack_remaining_count",
 ])
 def test_query_reads_a_table(spark, sf, name):
