@@ -18,6 +18,7 @@ def bytes_read(spark) -> int:
 
 @pytest.mark.parametrize("name", [
     "approx_ratio_3d",
+    "cube_lookup_age_salary",
     "coverage_join",
     "coverage_bitset",
     "coarser_cells_toy",
